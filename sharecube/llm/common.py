@@ -39,15 +39,3 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
 def two_columns(df: DataFrame, key: str, value: str, key_as: str = "doc_id", value_as: str = "text") -> DataFrame:
     """Only the columns an operator reads, so that other columns cannot clash with its own."""
     return df.select(F.col(f"`{key}`").cast("long").alias(key_as), F.col(f"`{value}`").alias(value_as))
-
-
-def by_bytes(texts: list, most: int = 2_000_000):
-    """Slices (start, end) of ``texts`` of about ``most`` characters, one text at least."""
-    start, held = 0, 0
-    for i, text in enumerate(texts):
-        held += len(text or "")
-        if held >= most:
-            yield start, i + 1
-            start, held = i + 1, 0
-    if start < len(texts):
-        yield start, len(texts)
