@@ -23,6 +23,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from sharecube.llm.common import materialize
+
 #: The rules of the contract, (verdict, host, path).
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -69,7 +71,7 @@ def train(labelled: DataFrame, *, order: int = 3, strength: float = 4.0, gram_bi
     )
     total = counts.withColumn("ctx", F.expr("substring(gram, 1, k)"))
     context = total.groupBy("k", "ctx").agg(F.sum("na").alias("ca"), F.sum("nr").alias("cr"))
-    both = total.join(context, ["k", "ctx"])
+    both = materialize(total.join(context, ["k", "ctx"]), "grams")
     level, levels = None, []
     for k in range(order + 1):
         here = both.where(F.col("k") == k)
@@ -123,7 +125,7 @@ def filter_urls(
     )
     texts = base.select("s", (F.col("verdict") == "allow").alias("accepted")).distinct()
     labelled = texts.where(F.col("accepted").isNotNull())
-    model = train(labelled, order=order, strength=strength, gram_bits=gram_bits)
+    model = materialize(train(labelled, order=order, strength=strength, gram_bits=gram_bits), "model")
     scored = score(texts, model, order=order, gram_bits=gram_bits)
     by_class = labelled.join(scored, "s").agg(
         *[
