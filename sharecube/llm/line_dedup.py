@@ -24,12 +24,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sharecube.llm import bloom
 from sharecube.llm.common import materialize, two_columns
 
 #: Fixed value: what is stripped from both ends of a line.
 BLANKS = b" \t\n\x0b\x0c\r"
-SEGMENT_BITS = 1 << 16
-PROBES = 4
 
 
 def line_keys(text: str | None, min_chars: int) -> tuple[list[bytes], list[bytes | None]]:
@@ -44,42 +43,6 @@ def exact(key: bytes) -> bytes:
     return key if len(key) <= 32 else b"\n" + hashlib.sha256(key).digest()
 
 
-def _probes(hashes: np.ndarray) -> np.ndarray:
-    """Bit positions within the segment, a row for each hash."""
-    low = hashes & np.uint64(0xFFFFFFFF)
-    step = (low >> np.uint64(16)) | np.uint64(1)
-    return ((low[:, None] + step[:, None] * np.arange(PROBES, dtype=np.uint64)) & np.uint64(SEGMENT_BITS - 1)).astype(np.int64)
-
-
-def seen_twice(hashes: DataFrame, segments: int) -> np.ndarray:
-    """Bits (segments, SEGMENT_BITS / 8) of the second filter, from rows (segment, h)."""
-
-    def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        filters: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        for batch in batches:
-            segment = batch.column(0).to_numpy()
-            h = batch.column(1).to_numpy().view(np.uint64)
-            order = np.argsort(segment, kind="stable")
-            segment, h = segment[order], h[order]
-            starts = np.flatnonzero(np.diff(segment, prepend=-1))
-            for lo, hi in zip(starts.tolist(), [*starts[1:].tolist(), len(h)], strict=True):
-                once, twice = filters.setdefault(int(segment[lo]), (np.zeros(SEGMENT_BITS, bool), np.zeros(SEGMENT_BITS, bool)))
-                values, count = np.unique(h[lo:hi], return_counts=True)
-                at = _probes(values)
-                again = (count > 1) | once[at].all(axis=1)
-                twice[at[again].ravel()] = True
-                once[at.ravel()] = True
-        for k, (_, twice) in filters.items():
-            if twice.any():
-                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([np.packbits(twice).tobytes()], pa.binary())], ["segment", "bits"])
-
-    found = np.zeros((segments, SEGMENT_BITS // 8), np.uint8)
-    parts = min(segments, int(hashes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    for k, bits in hashes.repartition(parts, "segment").mapInArrow(build, "segment int, bits binary").collect():  # segments * 8 KB at most
-        found[k] = np.frombuffer(bits, np.uint8)
-    return found
-
-
 def dedup_lines(
     docs: DataFrame,
     *,
@@ -100,27 +63,18 @@ def dedup_lines(
         raise ValueError("keep is 'first' or 'none'")
     docs = two_columns(docs, id_col, text_col)
     n_lines = docs.agg(F.sum(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1)).first()[0] or 1
-    segments = 1
-    while segments * SEGMENT_BITS < min(max_bits, bits_per_line * n_lines):
-        segments *= 2
-    shift = np.uint64(64 - segments.bit_length() + 1)
-
-    def segment_of(h: np.ndarray) -> np.ndarray:
-        return (h >> shift).astype(np.int32) if segments > 1 else np.zeros(len(h), np.int32)
+    segments = bloom.segments_for(n_lines, bits_per_line, max_bits)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             of_documents: list[int] = []
             for text in batch.column(0).to_pylist():
                 of_documents += map(xxhash.xxh64_intdigest, {k for k in line_keys(text, min_chars)[1] if k})
-            values, count = np.unique(np.array(of_documents, np.uint64), return_counts=True)
-            h = np.repeat(values, np.minimum(count, 2))
-            yield pa.RecordBatch.from_arrays([pa.array(segment_of(h)), pa.array(h.view(np.int64))], ["segment", "h"])
+            yield bloom.few_of_each(np.array(of_documents, np.uint64), segments)
 
-    bits = docs.sparkSession.sparkContext.broadcast(seen_twice(docs.select("text").mapInArrow(hashed, "segment int, h long"), segments))
+    bits = docs.sparkSession.sparkContext.broadcast(bloom.build(docs.select("text").mapInArrow(hashed, "segment int, h long"), segments, times=2))
 
     def suspects(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flat = bits.value.ravel()
         for batch in batches:
             row: list[int] = []
             line: list[int] = []
@@ -134,8 +88,7 @@ def dedup_lines(
                 line += first.values()
                 found += first.keys()
             h = np.fromiter(map(xxhash.xxh64_intdigest, found), np.uint64, len(found))
-            at = segment_of(h).astype(np.int64)[:, None] * SEGMENT_BITS + _probes(h)
-            hit = np.flatnonzero(((flat[at >> 3] >> (7 - (at & 7))) & 1).all(axis=1))
+            hit = np.flatnonzero(bloom.contains(bits.value, h))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("doc_id").take(pa.array(np.array(row, np.int64)[hit])),

@@ -8,7 +8,7 @@ from sharecube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharecube.llm import bpe, line_dedup, url_filter
+from sharecube.llm import bpe, fm_dedup, line_dedup, suffix_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,14 +24,24 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept.select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.dedup_substrings(_table(spark, sf_dir, "documents"), length=200)
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.filter_urls(_table(spark, sf_dir, "pages"))
 
 
+def op10_fm_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fm_dedup.dedup_passages(_table(spark, sf_dir, "documents"), length=50)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_byte_bpe": op2_byte_bpe,
     "op3_line_dedup": op3_line_dedup,
+    "op7_suffix_dedup": op7_suffix_dedup,
     "op9_url_filter": op9_url_filter,
+    "op10_fm_dedup": op10_fm_dedup,
 }
 
 OP3_SQL = """
@@ -52,4 +62,26 @@ FROM keyed LEFT JOIN common USING (k)
 GROUP BY doc_id
 """
 
-ORACLE_SQL: dict[str, str] = {"op3_line_dedup": OP3_SQL}
+OP10_SQL = """
+WITH words AS (
+    SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+places AS (
+    SELECT doc_id, w, unnest(range(1, greatest(len(w) - 48, 1))) AS i FROM words WHERE len(w) >= 50),
+windows AS (
+    SELECT doc_id, i, array_to_string(w[i:i + 49], chr(32)) AS win FROM places),
+firsts AS (
+    SELECT win, min(doc_id) AS least FROM windows GROUP BY win),
+gone AS (
+    SELECT DISTINCT doc_id, unnest(range(i, i + 50)) AS i FROM windows JOIN firsts USING (win) WHERE doc_id > least),
+each AS (
+    SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS i FROM words),
+kept AS (
+    SELECT doc_id, count(gone.i) AS n_removed,
+           string_agg(word, chr(32) ORDER BY i) FILTER (WHERE gone.i IS NULL) AS kept
+    FROM each LEFT JOIN gone USING (doc_id, i) GROUP BY doc_id)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_removed, 0) AS n_removed,
+       sha256(coalesce(kept, '')) AS kept_sha256
+FROM words LEFT JOIN kept USING (doc_id)
+"""
+
+ORACLE_SQL: dict[str, str] = {"op3_line_dedup": OP3_SQL, "op10_fm_dedup": OP10_SQL}
