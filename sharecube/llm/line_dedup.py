@@ -103,6 +103,7 @@ def dedup_lines(
     held = materialize(placed.mapInArrow(suspects, "doc_id long, digest long, key binary, line int"), "lines")
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "digest", "line")
     repeated = held.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where(F.col("n") >= min_docs)
+    repeated = materialize(repeated, "repeated")  # a table: a join with an aggregate on its key could not split a hot line
     is_first = (place == F.col("first")) & F.lit(keep == "first")
     decided = (
         held.join(repeated, "key")
