@@ -8,7 +8,7 @@ from sharecube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharecube.llm import bpe, fm_dedup, line_dedup, ngram_join, suffix_dedup, url_filter
+from sharecube.llm import bpe, fm_dedup, line_dedup, ngram_join, packing, rabitq, suffix_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,6 +28,14 @@ def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.link_documents(_table(spark, sf_dir, "documents"), n=3, percent=90).drop("digest")
 
 
+def op5_retrieval_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), window=4096, final_id=2)
+
+
+def op6_one_bit_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rabitq.search(_table(spark, sf_dir, "embeddings"), k=20, every=20)
+
+
 def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup_substrings(_table(spark, sf_dir, "documents"), length=200)
 
@@ -44,6 +52,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_byte_bpe": op2_byte_bpe,
     "op3_line_dedup": op3_line_dedup,
     "op4_ngram_join": op4_ngram_join,
+    "op5_retrieval_packing": op5_retrieval_packing,
+    "op6_one_bit_neighbours": op6_one_bit_neighbours,
     "op7_suffix_dedup": op7_suffix_dedup,
     "op9_url_filter": op9_url_filter,
     "op10_fm_dedup": op10_fm_dedup,
