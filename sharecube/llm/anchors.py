@@ -85,9 +85,10 @@ def find(units: np.ndarray, at: np.ndarray, shape: Shape) -> tuple[np.ndarray, n
 
 
 def repeated(docs: DataFrame, shape: Shape) -> DataFrame:
-    """Occurrences (doc_id, digest, pos, before, after, gram, context) of anchors whose gram may repeat.
+    """Occurrences (row, doc, place, gram, context) of anchors whose gram may repeat.
 
-    ``docs`` has doc_id, digest and text; before and after are the context's units around ``pos``.
+    ``docs`` has row, doc_id and text. place packs where the anchor is in its text, and how many units of context
+    stand before it and from it on; see :func:`part`. doc is the id, NO_ID for null.
     """
     size = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     segments = bloom.segments_for(2 * size // (shape.reach * (6 if shape.by_word else 1)) + 1)
@@ -109,78 +110,103 @@ def repeated(docs: DataFrame, shape: Shape) -> DataFrame:
             begin = np.maximum(at[row], place - shape.reach)
             end = np.minimum(at[row + 1], place + shape.length)
             context = textscan.mix(textscan.span_hash(sums, begin, end) + (place - begin).astype(np.uint64))
+            packed = ((place - at[row]) << 24) | ((place - begin) << 12) | (end - place)
             yield pa.RecordBatch.from_arrays(
-                [
-                    batch.column("doc_id").take(pa.array(row)),
-                    batch.column("digest").take(pa.array(row)),
-                    pa.array((place - at[row]).astype(np.int32)),
-                    pa.array((place - begin).astype(np.int16)),
-                    pa.array((end - place).astype(np.int16)),
-                    pa.array(gram.view(np.int64)),
-                    pa.array(context.view(np.int64)),
-                ],
-                ["doc_id", "digest", "pos", "before", "after", "gram", "context"],
+                [batch.column("row").take(pa.array(row)), batch.column("doc_id").fill_null(NO_ID).take(pa.array(row)), pa.array(packed), pa.array(gram.view(np.int64)), pa.array(context.view(np.int64))],
+                ["row", "doc", "place", "gram", "context"],
             )
 
-    schema = "doc_id long, digest long, pos int, before smallint, after smallint, gram long, context long"
-    return materialize(docs.mapInArrow(occurrences, schema), "anchors")
+    return materialize(docs.mapInArrow(occurrences, "row long, doc long, place long, gram long, context long"), "anchors")
 
 
-def with_digest(docs: DataFrame) -> DataFrame:
-    """Rows are told apart by doc_id and the text's hash together."""
-    return docs.withColumn("digest", F.coalesce(F.xxhash64("text"), F.lit(0)))
+def part(name: str):
+    """pos, before or after of the column place."""
+    shift, bits = {"pos": (24, 39), "before": (12, 12), "after": (0, 12)}[name]
+    return F.shiftright("place", shift).bitwiseAND(F.lit((1 << bits) - 1)).cast("int")
+
+
+def contexts_of(found: DataFrame) -> DataFrame:
+    """(gram, context, n, row, place, least): each different context with one of its occurrences and its least doc."""
+    one = (F.count(F.lit(1)).alias("n"), F.first("row").alias("row"), F.first("place").alias("place"), F.min("doc").alias("least"))
+    return materialize(found.groupBy("gram", "context").agg(*one), "contexts")
+
+
+def of_several(contexts: DataFrame) -> DataFrame:
+    """The contexts whose class has more than one."""
+    classes = contexts.groupBy("gram").agg(F.count(F.lit(1)).alias("different")).where("different > 1").select("gram")
+    classes = materialize(classes, "classes")  # a table: a join with an aggregate on its key could not split a hot class
+    return materialize(contexts.join(classes, "gram"), "several")
+
+
+def with_row(docs: DataFrame) -> DataFrame:
+    """Rows are told apart by a hash of doc_id and text."""
+    return docs.withColumn("row", F.xxhash64("doc_id", "text"))
 
 
 def maybe(docs: DataFrame, bits, held: bool) -> DataFrame:
-    """Rows whose digest the broadcast filter may hold, or those that it surely does not."""
+    """Rows that the broadcast filter may hold, or those that it surely does not."""
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = bloom.contains(bits.value, batch.column("digest").to_numpy().view(np.uint64))
+            found = bloom.contains(bits.value, batch.column("row").to_numpy().view(np.uint64))
             yield batch.filter(pa.array(found == held))
 
     return docs.mapInArrow(pick, docs.schema)
 
 
 def fetch(docs: DataFrame, wanted: DataFrame, shape: Shape) -> DataFrame:
-    """``wanted`` (doc_id, digest, pos, before, after, gram, context, rank) with its units as binary."""
-    bits = docs.sparkSession.sparkContext.broadcast(bloom.of_keys(wanted, "digest"))
-    by_doc = wanted.groupBy("doc_id", "digest").agg(F.collect_list(F.struct("pos", "before", "after", "gram", "context", "rank")).alias("at"))
-    some = maybe(docs, bits, True).dropDuplicates(["doc_id", "digest"])
-    match = some["doc_id"].eqNullSafe(by_doc["doc_id"]) & (some["digest"] == by_doc["digest"])
+    """``wanted`` (gram, context, row, place, least) as (gram, context, before, least, units)."""
+    bits = docs.sparkSession.sparkContext.broadcast(bloom.of_keys(wanted, "row"))
+    by_row = wanted.groupBy("row").agg(F.collect_list(F.struct("place", "gram", "context", "least")).alias("at"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):
             units, offset = shape.units(*textscan.utf8(batch.column("text")))
             lists = batch.column("at")
-            flat = pa.Table.from_batches([pa.RecordBatch.from_struct_array(lists.flatten())]).combine_chunks()
-            row = np.repeat(np.arange(batch.num_rows), lists.value_lengths().to_numpy())
-            columns = {n: flat.column(n) for n in flat.column_names}
-            place = offset[row] + flat.column("pos").to_numpy()
-            begin, end = place - flat.column("before").to_numpy(), place + flat.column("after").to_numpy()
-            columns["units"] = pa.array([units[b:e].tobytes() for b, e in zip(begin.tolist(), end.tolist(), strict=True)], pa.binary())
-            yield from pa.table(columns).select(["gram", "context", "before", "rank", "units"]).to_batches()
+            flat = lists.flatten()
+            of = np.repeat(np.arange(batch.num_rows), lists.value_lengths().to_numpy())
+            packed = flat.field("place").to_numpy()
+            before, after = (packed >> 12) & 4095, packed & 4095
+            place = offset[of] + (packed >> 24)
+            pieces = [units[b:e].tobytes() for b, e in zip((place - before).tolist(), (place + after).tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([flat.field("gram"), flat.field("context"), pa.array(before.astype(np.int32)), flat.field("least"), pa.array(pieces, pa.binary())], ["gram", "context", "before", "least", "units"])
+
+    some = maybe(docs.select("row", "text"), bits, True).join(by_row, "row")
+    # copies of a row with one id would send its contexts twice: the operators drop repeats
+    return some.select("text", "at").mapInArrow(cut, "gram long, context long, before int, least long, units binary")
+
 
-    return some.join(by_doc, match).select("text", "at").mapInArrow(cut, "gram long, context long, before smallint, rank long, units binary")
+def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    """All rows of a partition of :func:`fetch`, each context once; None where there are none."""
+    held = [b for b in batches if b.num_rows]
+    if not held:
+        return None
+    table = pa.Table.from_batches(held)
+    first = np.unique(table.column("context").to_numpy() ^ table.column("gram").to_numpy(), return_index=True)[1]
+    return table.take(pa.array(np.sort(first))) if len(first) < table.num_rows else table
 
 
-def remove(docs: DataFrame, spans: DataFrame, cut: Callable[[list[bytes], list], pa.RecordBatch], schema: str) -> DataFrame:
-    """Apply ``cut`` to each row's text and its list of [begin, end) (null where there is none).
+def remove(docs: DataFrame, spans: DataFrame, cut: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str) -> DataFrame:
+    """Apply ``cut`` to batches of doc_id, text and spans: a list of [begin, end), null where there is none.
 
-    ``spans`` is (doc_id, digest, begin, end). Only texts that may have spans are shuffled.
+    ``spans`` is (row, begin, end). Only texts that may have spans are shuffled.
     """
-    bits = docs.sparkSession.sparkContext.broadcast(bloom.of_keys(spans.select("digest").distinct(), "digest"))
-    by_doc = spans.groupBy("doc_id", "digest").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
-    some = maybe(docs, bits, True)
-    match = some["doc_id"].eqNullSafe(by_doc["doc_id"]) & (some["digest"] == by_doc["digest"])
-    joined = some.join(by_doc, match, "left").select(some["doc_id"], "text", "spans")
-    untouched = maybe(docs, bits, False).select("doc_id", "text", F.lit(None).cast("array<struct<begin:int,end:int>>").alias("spans"))
+    bits = docs.sparkSession.sparkContext.broadcast(bloom.of_keys(spans.select("row").distinct(), "row"))
+    by_row = spans.groupBy("row").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
+    joined = maybe(docs, bits, True).join(by_row, "row", "left").select("doc_id", "text", "spans")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):
             yield cut(batch)
 
-    return joined.mapInArrow(run, schema).unionByName(untouched.mapInArrow(run, schema))
+    def untouched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in textscan.slices(batches):
+            rest = batch.filter(pa.array(~bloom.contains(bits.value, batch.column("row").to_numpy().view(np.uint64))))
+            if rest.num_rows:
+                none = pa.nulls(rest.num_rows, pa.list_(pa.struct({"begin": pa.int32(), "end": pa.int32()})))
+                yield cut(pa.RecordBatch.from_arrays([rest.column("doc_id"), rest.column("text"), none], ["doc_id", "text", "spans"]))
+
+    return joined.mapInArrow(run, schema).unionByName(docs.mapInArrow(untouched, schema))
 
 
 def merged(spans: pa.Array, row: int) -> list[tuple[int, int]]:

@@ -139,8 +139,8 @@ def outermost(index: FMIndex, symbols: np.ndarray, start: np.ndarray, size: np.n
     return found[::2], found[1::2]
 
 
-def search_shard(units: list[bytes], document: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Index the contexts (64-bit words) and stream them against the index."""
+def search_shard(units: list[bytes], document: np.ndarray, gram: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Index the contexts (64-bit words) and stream those against the index whose class has a smaller document."""
     n = len(units)
     size = np.array([len(u) // 8 for u in units])
     words, dense = np.unique(np.frombuffer(b"".join(units), np.uint64), return_inverse=True)
@@ -149,47 +149,43 @@ def search_shard(units: list[bytes], document: np.ndarray, length: int) -> tuple
     symbols[start + size] = np.arange(n)  # every context ends in a symbol of its own
     symbols[textscan.expand(start, size)] = dense + n
     rank = np.unique(document, return_inverse=True)[1]
-    return outermost(FMIndex(symbols, np.repeat(rank, size + 1)), symbols, start, size, rank, length)
+    classes = np.unique(gram, return_inverse=True)[1]
+    least = np.full(n, n)
+    np.minimum.at(least, classes, rank)
+    asked = np.flatnonzero((rank > least[classes]) & (size >= length))
+    first, last = np.full(n, -1), np.full(n, -1)
+    index = FMIndex(symbols, np.repeat(rank, size + 1))
+    first[asked], last[asked] = outermost(index, symbols, start[asked], size[asked], rank[asked], length)
+    return first, last
 
 
 def repeated_spans(docs: DataFrame, *, length: int = 50) -> DataFrame:
-    """(doc_id, digest, begin, end) in words: windows of ``length`` that also start in a smaller document."""
-    shape = anchors.Shape(length, max(2, length // 5), True)
-    found = anchors.repeated(docs, shape).withColumn("doc", F.coalesce("doc_id", F.lit(anchors.NO_ID)))
-    place = F.struct("doc", "doc_id", "digest", "pos", "before", "after")
-    contexts = materialize(found.groupBy("gram", "context").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("place")), "contexts")
-    classes = contexts.groupBy("gram").agg(F.count(F.lit(1)).alias("different")).where("different > 1")
-    classes = materialize(classes, "classes")  # a table: a join with an aggregate on its key could not split a hot class
-    several = contexts.join(classes, "gram").select("place.doc_id", "place.digest", "place.pos", "place.before", "place.after", "gram", "context", F.col("place.doc").alias("rank"))
-    texts = materialize(anchors.fetch(docs, several, shape), "passages")
-    rows = texts.count()
+    """(row, begin, end) in words: windows of ``length`` that also start in a smaller document."""
+    shape = anchors.Shape(length, max(2, length // 2), True)
+    found = anchors.repeated(docs, shape)
+    contexts = anchors.contexts_of(found)
+    several = anchors.of_several(contexts)
+    rows = several.count()
 
     def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches))
-        if not table.num_rows:
+        if (table := anchors.whole(batches)) is None:
             return
-        first, last = search_shard(table.column("units").to_pylist(), table.column("rank").to_numpy(), length)
+        first, last = search_shard(table.column("units").to_pylist(), table.column("least").to_numpy(), table.column("gram").to_numpy(), length)
         before = table.column("before").to_numpy().astype(np.int64)
         out = pa.table({"gram": table.column("gram"), "context": table.column("context"), "lo": pa.array((first - before).astype(np.int32)), "hi": pa.array((last + length - before).astype(np.int32))})
         yield from out.filter(pa.array(first >= 0)).to_batches()
 
     schema = "gram long, context long, lo int, hi int"
     if rows:
-        searched = texts.repartition(max(1, -(-rows // SHARD_ROWS)), "gram").mapInArrow(shard, schema)
+        searched = anchors.fetch(docs, several, shape).repartition(-(-rows // SHARD_ROWS), "gram").mapInArrow(shard, schema)
     else:
         searched = docs.sparkSession.createDataFrame([], schema)
     spans = contexts.join(searched, ["gram", "context"], "left").where("n > 1 or lo is not null")
-    spans = materialize(spans.select("gram", "context", F.col("place.doc").alias("least"), "lo", "hi"), "intervals")
+    spans = materialize(spans.select("gram", "context", "least", "lo", "hi"), "intervals")
     later = F.col("doc") > F.col("least")
-    return (
-        found.join(spans, ["gram", "context"])
-        .select(
-            "doc_id", "digest",
-            (F.col("pos") + F.when(later, -F.col("before")).otherwise(F.col("lo"))).alias("begin"),
-            (F.col("pos") + F.when(later, F.col("after")).otherwise(F.col("hi"))).alias("end"),
-        )
-        .where("begin is not null and end - begin >= %d" % length)
-    )
+    begin = anchors.part("pos") + F.when(later, -anchors.part("before")).otherwise(F.col("lo"))
+    end = anchors.part("pos") + F.when(later, anchors.part("after")).otherwise(F.col("hi"))
+    return found.join(spans, ["gram", "context"]).select("row", begin.alias("begin"), end.alias("end")).where(F.col("end") - F.col("begin") >= length)
 
 
 def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
@@ -212,7 +208,7 @@ def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
 
 def dedup_passages(docs: DataFrame, *, length: int = 50, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256[, kept]) of each row."""
-    docs = anchors.with_digest(two_columns(docs, id_col, text_col))
+    docs = anchors.with_row(two_columns(docs, id_col, text_col))
     spans = materialize(repeated_spans(docs, length=length), "spans")
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept string" * with_text
     return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text), schema)

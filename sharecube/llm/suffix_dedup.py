@@ -92,25 +92,18 @@ def repeated_windows(before: np.ndarray, units: list[bytes], shape: anchors.Shap
 
 
 def repeated_spans(docs: DataFrame, *, length: int = 200) -> DataFrame:
-    """(doc_id, digest, begin, end): bytes of windows of ``length`` that also start elsewhere. docs has a digest."""
-    shape = anchors.Shape(length, max(4, length // 5), False)
+    """(row, begin, end): bytes of windows of ``length`` that also start elsewhere. docs has a row number."""
+    shape = anchors.Shape(length, max(4, length // 2), False)
     found = anchors.repeated(docs, shape)
-    place = F.struct("doc_id", "digest", "pos", "before", "after")
-    contexts = found.groupBy("gram", "context").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("place"))
-    contexts = materialize(contexts, "contexts")
-    classes = contexts.groupBy("gram").agg(F.count(F.lit(1)).alias("different")).where("different > 1")
-    classes = materialize(classes, "classes")  # a table: a join with an aggregate on its key could not split a hot class
-    several = contexts.join(classes, "gram").select("place.*", "gram", "context", F.col("n").alias("rank"))
-    texts = materialize(anchors.fetch(docs, several, shape), "suffixes")
-    rows = texts.count()
-    leading = F.substring("units", F.col("before") + 1, F.lit(shape.gram))
+    contexts = anchors.contexts_of(found)
+    several = anchors.of_several(contexts)
+    rows = several.count()
+    leading = F.substring(F.col("units"), F.col("before") + 1, F.lit(shape.gram))
 
     def sort_range(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = pa.Table.from_batches(list(batches))
-        if not table.num_rows:
+        if (table := anchors.whole(batches)) is None:
             return
         first, last = repeated_windows(table.column("before").to_numpy().astype(np.int64), table.column("units").to_pylist(), shape)
-        hit = pa.array(first >= 0)
         out = pa.table(
             {
                 "gram": table.column("gram"),
@@ -118,15 +111,17 @@ def repeated_spans(docs: DataFrame, *, length: int = 200) -> DataFrame:
                 "lo": pa.array((first - shape.reach).astype(np.int32)),
                 "hi": pa.array((last - shape.reach + length).astype(np.int32)),
             }
-        ).filter(hit)
-        yield from out.to_batches()
+        )
+        yield from out.filter(pa.array(first >= 0)).to_batches()
 
-    ranges = texts.select("gram", "context", "before", "units").repartitionByRange(max(1, -(-rows // RANGE_ROWS)), leading)
-    compared = ranges.mapInArrow(sort_range, "gram long, context long, lo int, hi int") if rows else None
-    whole = contexts.where("n > 1").select("gram", "context", (-F.col("place.before")).cast("int").alias("lo"), F.col("place.after").cast("int").alias("hi"))
-    both = whole if compared is None else whole.unionByName(compared)
-    spans = materialize(both.groupBy("gram", "context").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")), "intervals")
-    return found.join(spans, ["gram", "context"]).select("doc_id", "digest", (F.col("pos") + F.col("lo")).alias("begin"), (F.col("pos") + F.col("hi")).alias("end"))
+    ends = contexts.where("n > 1").select("gram", "context", (-anchors.part("before")).alias("lo"), anchors.part("after").alias("hi"))
+    if rows:
+        texts = materialize(anchors.fetch(docs, several, shape), "suffixes")
+        ranges = texts.repartitionByRange(-(-rows // RANGE_ROWS), leading)
+        ends = ends.unionByName(ranges.mapInArrow(sort_range, "gram long, context long, lo int, hi int"))
+    spans = materialize(ends.groupBy("gram", "context").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")), "intervals")
+    pos = anchors.part("pos")
+    return found.join(spans, ["gram", "context"]).select("row", (pos + F.col("lo")).alias("begin"), (pos + F.col("hi")).alias("end"))
 
 
 def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
@@ -153,7 +148,7 @@ def dedup_substrings(docs: DataFrame, *, length: int = 200, id_col: str = "doc_i
 
     ``kept`` is the remaining bytes as text, without what is left of characters that were cut through.
     """
-    docs = anchors.with_digest(two_columns(docs, id_col, text_col))
+    docs = anchors.with_row(two_columns(docs, id_col, text_col))
     spans = materialize(repeated_spans(docs, length=length), "spans")
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text
     return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text), schema)

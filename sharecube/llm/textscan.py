@@ -16,7 +16,7 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """The first n powers of the base and of its inverse modulo 2**64."""
     if len(_powers[0]) < n:
         for i, base in enumerate((_P, pow(_P, -1, 2**64))):
-            x = np.full(max(n, 1 << 21), base, np.uint64)
+            x = np.full(max(n, 1 << 19), base, np.uint64)
             x[0] = 1
             _powers[i] = np.multiply.accumulate(x)
     return _powers[0][:n], _powers[1][:n]
@@ -59,7 +59,7 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw, at - at[0] if len(column) else np.zeros(1, np.int64)
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 500_000) -> Iterator[pa.RecordBatch]:
     """The batches again, cut to about ``most`` bytes of text each (one row at least)."""
     for batch in batches:
         if not batch.num_rows:
