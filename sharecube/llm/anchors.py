@@ -186,14 +186,14 @@ def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
     return table.take(pa.array(np.sort(first))) if len(first) < table.num_rows else table
 
 
-def remove(docs: DataFrame, spans: DataFrame, cut: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str) -> DataFrame:
+def remove(docs: DataFrame, spans: DataFrame, cut: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, keep: tuple[str, ...] = ()) -> DataFrame:
     """Apply ``cut`` to batches of doc_id, text and spans: a list of [begin, end), null where there is none.
 
     ``spans`` is (row, begin, end). Only texts that may have spans are shuffled.
     """
     bits = docs.sparkSession.sparkContext.broadcast(bloom.of_keys(spans.select("row").distinct(), "row"))
     by_row = spans.groupBy("row").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
-    joined = maybe(docs, bits, True).join(by_row, "row", "left").select("doc_id", "text", "spans")
+    joined = maybe(docs, bits, True).join(by_row, "row", "left").select("doc_id", "text", "spans", *keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):
@@ -204,7 +204,7 @@ def remove(docs: DataFrame, spans: DataFrame, cut: Callable[[pa.RecordBatch], pa
             rest = batch.filter(pa.array(~bloom.contains(bits.value, batch.column("row").to_numpy().view(np.uint64))))
             if rest.num_rows:
                 none = pa.nulls(rest.num_rows, pa.list_(pa.struct({"begin": pa.int32(), "end": pa.int32()})))
-                yield cut(pa.RecordBatch.from_arrays([rest.column("doc_id"), rest.column("text"), none], ["doc_id", "text", "spans"]))
+                yield cut(pa.RecordBatch.from_arrays([rest.column("doc_id"), rest.column("text"), none, *[rest.column(c) for c in keep]], ["doc_id", "text", "spans", *keep]))
 
     return joined.mapInArrow(run, schema).unionByName(docs.mapInArrow(untouched, schema))
 

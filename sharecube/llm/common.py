@@ -37,6 +37,9 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def two_columns(df: DataFrame, key: str, value: str, key_as: str = "doc_id", value_as: str = "text") -> DataFrame:
-    """Only the columns an operator reads, so that other columns cannot clash with its own."""
-    return df.select(F.col(f"`{key}`").cast("long").alias(key_as), F.col(f"`{value}`").alias(value_as))
+def two_columns(df: DataFrame, key: str, value: str, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Only the columns that an operator reads, as doc_id and text, so that others cannot clash with its own.
+
+    ``keep`` names string columns that the result carries on; they must not have names of the operator's own.
+    """
+    return df.select(F.col(f"`{key}`").cast("long").alias("doc_id"), F.col(f"`{value}`").alias("text"), *[F.col(f"`{k}`").cast("string").alias(k) for k in keep])

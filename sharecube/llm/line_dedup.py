@@ -53,15 +53,16 @@ def dedup_lines(
     min_chars: int = 1,
     bits_per_line: int = 12,
     max_bits: int = 1 << 28,
+    keep_columns: tuple[str, ...] = (),
 ) -> DataFrame:
-    """(doc_id, n_lines, n_dropped, kept) of each row.
+    """(doc_id, n_lines, n_dropped, kept, *keep_columns) of each row.
 
     Lines whose key occurs in ``min_docs`` documents or more go: in every document (``keep="none"``), or but for
     the first line of the first document that holds it (``keep="first"``).
     """
     if keep not in ("first", "none"):
         raise ValueError("keep is 'first' or 'none'")
-    docs = two_columns(docs, id_col, text_col)
+    docs = two_columns(docs, id_col, text_col, keep_columns)
     n_lines = docs.agg(F.sum(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1)).first()[0] or 1
     segments = bloom.segments_for(n_lines, bits_per_line, max_bits)
 
@@ -100,7 +101,7 @@ def dedup_lines(
             )
 
     placed = docs.withColumn("digest", F.xxhash64("text"))
-    held = materialize(placed.mapInArrow(suspects, "doc_id long, digest long, key binary, line int"), "lines")
+    held = materialize(placed.select("doc_id", "digest", "text").mapInArrow(suspects, "doc_id long, digest long, key binary, line int"), "lines")
     place = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "digest", "line")
     repeated = held.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).where(F.col("n") >= min_docs)
     repeated = materialize(repeated, "repeated")  # a table: a join with an aggregate on its key could not split a hot line
@@ -111,7 +112,7 @@ def dedup_lines(
         .agg(F.collect_set(F.when(~F.coalesce(is_first, F.lit(False)), F.col("key"))).alias("gone"), F.collect_set(F.when(F.coalesce(is_first, F.lit(False)), F.col("key"))).alias("but_first"))
     )
     match = placed["doc_id"].eqNullSafe(decided["doc_id"]) & placed["digest"].eqNullSafe(decided["digest"])
-    joined = placed.join(decided, match, "left").select(placed["doc_id"], "text", "gone", "but_first")
+    joined = placed.join(decided, match, "left").select(placed["doc_id"], "text", "gone", "but_first", *keep_columns)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -134,6 +135,6 @@ def dedup_lines(
                         later.add(e)
                 dropped.append(len(lines) - len(left))
                 kept.append(b"\n".join(left).decode())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(total, pa.int64()), pa.array(dropped, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_lines", "n_dropped", "kept"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(total, pa.int64()), pa.array(dropped, pa.int64()), pa.array(kept, pa.string()), *[batch.column(c) for c in keep_columns]], ["doc_id", "n_lines", "n_dropped", "kept", *keep_columns])
 
-    return joined.mapInArrow(cut, "doc_id long, n_lines long, n_dropped long, kept string")
+    return joined.mapInArrow(cut, "doc_id long, n_lines long, n_dropped long, kept string" + "".join(f", `{c}` string" for c in keep_columns))

@@ -132,8 +132,11 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, digest, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100."""
-    docs = two_columns(docs, id_col, text_col).withColumn("digest", F.xxhash64("text")).withColumn("row", F.xxhash64("doc_id", "digest"))
+    """(doc_id, row, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100.
+
+    row is a hash of the id and the text's hash.
+    """
+    docs = two_columns(docs, id_col, text_col).withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
 
     def node_of(sets: np.ndarray, offset: np.ndarray) -> np.ndarray:
         """A set's number: an order-free sum of its hashes; the sets are large and the numbers 64 bits wide."""
@@ -149,9 +152,9 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     def members_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, _, offset, node in read(batches):
             size = np.diff(offset)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("digest"), batch.column("row"), pa.array(size), pa.array(node, mask=size == 0)], ["doc_id", "digest", "row", "n_shingles", "node"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), pa.array(size), pa.array(node, mask=size == 0)], ["doc_id", "row", "n_shingles", "node"])
 
-    members = materialize(docs.mapInArrow(members_of, "doc_id long, digest long, row long, n_shingles long, node long"), "members")
+    members = materialize(docs.mapInArrow(members_of, "doc_id long, row long, n_shingles long, node long"), "members")
     nodes = materialize(members.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("least"), F.min("row").alias("row")), "nodes")
     context = docs.sparkSession.sparkContext
     chosen = context.broadcast(bloom.of_keys(nodes, "row"))
@@ -235,4 +238,4 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     name = placed.groupBy("root").agg(F.min("least").alias("component_id"))
     named = materialize(materialize(placed, "placed").join(materialize(name, "names"), "root").select("node", "component_id"), "named")
     out = members.join(named, "node", "left")
-    return out.select("doc_id", "digest", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    return out.select("doc_id", "row", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))

@@ -8,13 +8,18 @@ from sharecube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharecube.llm import bpe, fm_dedup, line_dedup, ngram_join, packing, rabitq, suffix_dedup, url_filter
+from sharecube.llm import bpe, fm_dedup, langid, line_dedup, ngram_join, packing, rabitq, suffix_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = langid.identify(_table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.coalesce(langid.fold() == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
+
+
 def op2_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
 
@@ -25,7 +30,7 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_join.link_documents(_table(spark, sf_dir, "documents"), n=3, percent=90).drop("digest")
+    return ngram_join.link_documents(_table(spark, sf_dir, "documents"), n=3, percent=90).drop("row")
 
 
 def op5_retrieval_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -49,6 +54,7 @@ def op10_fm_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_language_id": op1_language_id,
     "op2_byte_bpe": op2_byte_bpe,
     "op3_line_dedup": op3_line_dedup,
     "op4_ngram_join": op4_ngram_join,

@@ -124,7 +124,7 @@ def repeated_spans(docs: DataFrame, *, length: int = 200) -> DataFrame:
     return found.join(spans, ["gram", "context"]).select("row", (pos + F.col("lo")).alias("begin"), (pos + F.col("hi")).alias("end"))
 
 
-def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
+def _cut(batch: pa.RecordBatch, with_text: bool, keep: tuple[str, ...]) -> pa.RecordBatch:
     raw, at = textscan.utf8(batch.column("text"))
     lists = batch.column("spans")
     removed, runs, digests, texts = [], [], [], []
@@ -140,15 +140,16 @@ def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
             texts.append(kept.decode("utf-8", "ignore"))
     columns = [batch.column("doc_id"), pa.array(np.diff(at), pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(digests, pa.string())]
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
-    return pa.RecordBatch.from_arrays(columns + [pa.array(texts, pa.string())] * with_text, names + ["kept"] * with_text)
+    columns += [pa.array(texts, pa.string())] * with_text + [batch.column(c) for c in keep]
+    return pa.RecordBatch.from_arrays(columns, names + ["kept"] * with_text + list(keep))
 
 
-def dedup_substrings(docs: DataFrame, *, length: int = 200, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) of each row.
+def dedup_substrings(docs: DataFrame, *, length: int = 200, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False, keep_columns: tuple[str, ...] = ()) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept], *keep_columns) of each row.
 
     ``kept`` is the remaining bytes as text, without what is left of characters that were cut through.
     """
-    docs = anchors.with_row(two_columns(docs, id_col, text_col))
+    docs = anchors.with_row(two_columns(docs, id_col, text_col, keep_columns))
     spans = materialize(repeated_spans(docs, length=length), "spans")
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text
-    return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text), schema)
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text + "".join(f", `{c}` string" for c in keep_columns)
+    return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text, keep_columns), schema, keep_columns)
