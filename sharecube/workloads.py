@@ -1,4 +1,544 @@
-"""Named queries over the given tables."""
+"""Named queries over the given tables, each with the SQL that a second engine can run for comparison."""
 
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+from __future__ import annotations
+
+import tempfile
+from collections.abc import Callable, Sequence
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from sharecube.functions import codes, udfs
+from sharecube.functions.quotient import ratio
+from sharecube.operators import cuboids, explore, metrics, prune, shares
+from sharecube.operators.cube import percentage_cube
+from sharecube.plans import sql as front
+from sharecube.plans.model import CubeSpec, ShareSpec, Threshold
+from sharecube.sources import store
+from sharecube.sources.fact import fact_sales, table
+from sharecube.streaming import stream
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+QUERIES: dict[str, Query] = {}
+ORACLE_SQL: dict[str, str] = {}
+
+#: Dimensions of the cube workloads, in order.
+DIMS = ("nation", "brand", "yr", "mon", "shipmode7", "mfgr")
+
+FACT_SQL = """fact AS (
+    SELECT n_name AS nation, p_brand AS brand, CAST(year(l_shipdate) AS INTEGER) AS yr,
+           CAST(month(l_shipdate) AS INTEGER) AS mon, CAST(quarter(l_shipdate) AS INTEGER) AS qtr,
+           CAST(dayofweek(l_shipdate) + 1 AS INTEGER) AS dweek, l_linenumber AS shipmode7,
+           CAST((CAST(regexp_extract(p_brand, '([0-9]+)$', 1) AS INTEGER) - 1) // 5 + 1 AS VARCHAR) AS mfgr,
+           l_suppkey AS clerk1k, o_custkey AS custkey, l_quantity AS qty,
+           CAST(CAST(l_extendedprice AS DECIMAL(12,2)) * (1 - CAST(l_discount AS DECIMAL(4,2))) AS DECIMAL(16,4)) AS revenue,
+           l_returnflag AS flag, l_linestatus AS status, o_orderpriority AS priority,
+           c_mktsegment AS segment, p_type AS ptype, r_name AS region
+    FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey
+    JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
+    JOIN part ON l_partkey = p_partkey)"""
+
+
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    QUERIES[name] = query
+    if sql is not None:
+        ORACLE_SQL[name] = sql
+
+
+def win_sql(total: Sequence[str], rest: Sequence[str], measure: str = "sum(qty)", source: str = FACT_SQL, extra: str = "") -> str:
+    """A share by a windowed sum over the parts."""
+    keys = ", ".join((*total, *rest))
+    over = f"PARTITION BY {', '.join(total)}" if total else ""
+    return f"""WITH {source},
+parts AS (SELECT {keys}, {measure} AS a FROM fact GROUP BY {keys})
+SELECT {keys}{extra}, CAST(a AS DOUBLE) / NULLIF(CAST(sum(a) OVER ({over}) AS DOUBLE), 0) AS pct FROM parts"""
+
+
+def on(name: str, source: str = "") -> str:
+    return f"fact AS (SELECT {source or '*'} FROM {name})"
+
+
+def cells_sql(dims: Sequence[str], measure: str = "sum(qty)", source: str = FACT_SQL) -> str:
+    d = len(dims)
+    return f"""WITH {source},
+cells AS (
+    SELECT CAST({2**d - 1} - GROUPING({", ".join(dims[::-1])}) AS INTEGER) AS code, {", ".join(dims)},
+           {measure} AS amount, count(*) AS cnt
+    FROM fact GROUP BY CUBE ({", ".join(dims)}))"""
+
+
+def cube_sql(dims: Sequence[str], keep: str = "true", pairs: Sequence[tuple[int, int]] | None = None, measure: str = "sum(qty)", source: str = FACT_SQL, summary: bool = False) -> str:
+    """A percentage cube: cells joined with their wholes by code and masked keys; ``keep`` is on w."""
+    pairs = list(codes.enumerate_pairs(len(dims))) if pairs is None else pairs
+    values = ", ".join(f"({g}, {l}, '{','.join(codes.decode(l, dims))}', '{','.join(codes.decode(g & ~l, dims))}')" for g, l in pairs)
+    match = " AND ".join(f"(CASE WHEN (l & {1 << i}) <> 0 THEN c.{n} END) IS NOT DISTINCT FROM w.{n}" for i, n in enumerate(dims))
+    body = f"""{cells_sql(dims, measure, source)},
+pairs(g, l, t, b) AS (VALUES {values}),
+cube AS (
+    SELECT CAST(g AS INTEGER) AS g_code, CAST(l AS INTEGER) AS l_code, t AS total_by, b AS break_down_by,
+           {", ".join("c." + n for n in dims)}, c.amount, w.amount AS whole_amount, w.cnt AS whole_cnt,
+           CAST(c.amount AS DOUBLE) / NULLIF(CAST(w.amount AS DOUBLE), 0) AS pct
+    FROM cells c JOIN pairs ON c.code = g JOIN cells w ON w.code = l AND {match}
+    WHERE {keep})"""
+    if not summary:
+        return f"{body}\nSELECT * FROM cube"
+    return f"""{body}
+SELECT g_code, l_code, count(*) AS n_rows, CAST(sum(amount) AS DOUBLE) AS amount_sum, min(pct) AS min_pct, max(pct) AS max_pct,
+       max(CAST(whole_amount AS DOUBLE)) AS max_whole, min(whole_cnt) AS min_whole_cnt
+FROM cube GROUP BY g_code, l_code"""
+
+
+def above(fraction: float) -> str:
+    return f"w.cnt > (SELECT cnt FROM cells WHERE code = 0) * CAST({fraction} AS DOUBLE)"
+
+
+# single shares: methods, keys and options
+
+METHODS = {
+    "groupby_indv": {"method": "groupby", "total_source": "indv"},
+    "groupby_fact": {"method": "groupby", "total_source": "fact"},
+    "window_distinct": {"method": "window", "dedup": "distinct"},
+    "window_rownum": {"method": "window", "dedup": "row_number"},
+    "aggwindow": {"method": "aggwindow"},
+}
+
+
+def share_query(total: Sequence[str], rest: Sequence[str], measure: str = "qty", **options) -> Query:
+    return lambda s, d: shares.share(fact_sales(s, d), measure, total, rest, **options)
+
+
+for _name, _options in METHODS.items():
+    add(f"pct_{_name}", share_query(["brand"], ["qtr"], **_options), win_sql(["brand"], ["qtr"]))
+for _whole, _rest in (("brand", ("qtr", "dweek", "mon")), ("clerk1k", ("dweek", "mon", "brand")), ("custkey", ("dweek", "mon", "brand"))):
+    for _part in _rest:
+        for _name in ("groupby_indv", "groupby_fact", "window_distinct", "window_rownum"):
+            add(f"w8_{_whole}_{_part}_{_name}", share_query([_whole], [_part], **METHODS[_name]), win_sql([_whole], [_part]))
+for _hint in ("broadcast", "merge", "shuffle_hash"):
+    add(f"pct_hint_{_hint}", share_query(["brand"], ["qtr"], join_hint=_hint), win_sql(["brand"], ["qtr"]))
+add("pct_auto_source", share_query(["custkey"], ["brand"], method="auto"), win_sql(["custkey"], ["brand"]))
+add("pct_grand_total", share_query([], ["region", "segment"]), win_sql([], ["region", "segment"]))
+add("pct_expr_measure", share_query(["brand"], ["yr"], "revenue"), win_sql(["brand"], ["yr"], "sum(revenue)"))
+add(
+    "pct_inplace",
+    share_query(["yr"], ["mon"], keep_amounts=True),
+    win_sql(["yr"], ["mon"], extra=", a AS amount, sum(a) OVER (PARTITION BY yr) AS whole_amount"),
+)
+add("pct_scaled", share_query(["yr"], ["mon"], scale=100, order=True), f"SELECT yr, mon, pct * 100.0::DOUBLE AS pct FROM ({win_sql(['yr'], ['mon'])})")
+add("pct_by_quarter", share_query(["yr"], ["qtr"]), win_sql(["yr"], ["qtr"]))
+add("pct_manufacturer", share_query(["mfgr"], ["brand"]), win_sql(["mfgr"], ["brand"]))
+add("fact_sales_rows", lambda s, d: fact_sales(s, d).groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.sum("qty").alias("qty")), f"WITH {FACT_SQL} SELECT region, count(*) AS n, sum(qty) AS qty FROM fact GROUP BY region")
+
+
+def _raw_window(s: SparkSession, d: str) -> DataFrame:
+    raw = shares.share(table(s, d, "lineitem"), "l_quantity", ["l_returnflag"], ["l_linestatus"], method="window", dedup="none")
+    return raw.groupBy("l_returnflag", "l_linestatus", "pct").agg(F.count(F.lit(1)).alias("copies"))
+
+
+add(
+    "pct_window_raw", _raw_window,
+    """WITH p AS (SELECT l_returnflag, l_linestatus, sum(l_quantity) AS a, count(*) AS copies FROM lineitem GROUP BY 1, 2)
+SELECT l_returnflag, l_linestatus, a / NULLIF(sum(a) OVER (PARTITION BY l_returnflag), 0) AS pct, copies FROM p""",
+)
+
+
+def _many(s: SparkSession, d: str) -> DataFrame:
+    specs = [ShareSpec("qty", ("nation",), ("segment",), "of_nation"), ShareSpec("qty", ("segment",), ("nation",), "of_segment"), ShareSpec("qty", (), ("nation", "segment"), "of_all")]
+    return shares.share_many(fact_sales(s, d), specs, ["nation", "segment"])
+
+
+add(
+    "pct_multi", _many,
+    f"""WITH {FACT_SQL}, p AS (SELECT nation, segment, sum(qty) AS a FROM fact GROUP BY 1, 2)
+SELECT nation, segment, a / NULLIF(sum(a) OVER (PARTITION BY nation), 0) AS of_nation,
+       a / NULLIF(sum(a) OVER (PARTITION BY segment), 0) AS of_segment, a / NULLIF(sum(a) OVER (), 0) AS of_all FROM p""",
+)
+add(
+    "pct_partial_group",
+    lambda s, d: shares.share_many(fact_sales(s, d), [ShareSpec("qty", ("region",), ("segment",))], ["region", "segment", "priority"]),
+    f"""WITH {FACT_SQL}, p AS (SELECT region, segment, priority, sum(qty) AS a FROM fact GROUP BY 1, 2, 3)
+SELECT region, segment, priority, sum(a) OVER (PARTITION BY region, segment) / NULLIF(sum(a) OVER (PARTITION BY region), 0) AS pct FROM p""",
+)
+add(
+    "pct_with_aggs",
+    lambda s, d: shares.share_many(
+        fact_sales(s, d), [ShareSpec("qty", ("brand",), ("yr",))], ["brand", "yr"],
+        {"total": F.sum("qty"), "mean": F.avg("qty"), "least": F.min("qty"), "most": F.max("qty"), "n": F.count(F.lit(1))},
+    ),
+    f"""WITH {FACT_SQL}, p AS (SELECT brand, yr, sum(qty) AS total, avg(qty) AS mean, min(qty) AS least, max(qty) AS most, count(*) AS n FROM fact GROUP BY 1, 2)
+SELECT *, total / NULLIF(sum(total) OVER (PARTITION BY brand), 0) AS pct FROM p""",
+)
+EVENTS_SQL = "fact AS (SELECT *, CAST(dayofweek(ts) + 1 AS INTEGER) AS dweek, CAST(hour(ts) AS INTEGER) AS hr, CAST(json_extract_string(props, '$.k') AS INTEGER) % 10 AS k10 FROM events)"
+
+
+def events(s: SparkSession, d: str) -> DataFrame:
+    k = F.get_json_object("props", "$.k").cast("int") % 10
+    return table(s, d, "events").withColumns({"dweek": F.dayofweek("ts"), "hr": F.hour("ts"), "k10": k})
+
+
+add("pct_count_measure", lambda s, d: shares.share(events(s, d), "1", ["event_type"], ["dweek"]), win_sql(["event_type"], ["dweek"], "count(*)", EVENTS_SQL))
+add("pct_json_dim", lambda s, d: shares.share(events(s, d), "value", ["event_type"], ["k10"], exact=2), win_sql(["event_type"], ["k10"], "sum(CAST(value AS DECIMAL(18,2)))", EVENTS_SQL))
+add(
+    "pct_distinct_users",
+    lambda s, d: shares.share_distinct(events(s, d), "user_id", ["event_type"], ["hr"]),
+    f"""WITH {EVENTS_SQL}, p AS (SELECT event_type, hr, count(DISTINCT user_id) AS a FROM fact GROUP BY 1, 2),
+w AS (SELECT event_type, count(DISTINCT user_id) AS b FROM fact GROUP BY 1)
+SELECT event_type, hr, CAST(a AS DOUBLE) / CAST(b AS DOUBLE) AS pct FROM p JOIN w USING (event_type)""",
+)
+add("pct_distinct_sketch", lambda s, d: shares.share_distinct(events(s, d), "user_id", ["event_type"], ["hr"], approx=True))
+CUSTOMER_SQL = "fact AS (SELECT * FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"
+
+
+def customers(s: SparkSession, d: str) -> DataFrame:
+    return table(s, d, "customer").join(table(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+
+
+add("pct_signed_measure", lambda s, d: shares.share(customers(s, d), "c_acctbal", ["n_name"], ["c_mktsegment"], exact=2), win_sql(["n_name"], ["c_mktsegment"], "sum(CAST(c_acctbal AS DECIMAL(18,2)))", CUSTOMER_SQL))
+_EDGE = {
+    "pct_zero_whole": ("r_name", "CASE WHEN n_regionkey = 0 THEN (CASE WHEN n_nationkey % 2 = 0 THEN 3 ELSE -2 END) ELSE n_nationkey END"),
+    "pct_null_measure": ("r_name", "CASE WHEN n_regionkey = 1 THEN NULL WHEN n_nationkey % 3 = 0 THEN NULL ELSE n_nationkey END"),
+    "pct_null_dim": ("CASE WHEN n_regionkey < 2 THEN NULL ELSE r_name END", "n_nationkey"),
+    "pct_literal_all": ("CASE WHEN n_regionkey = 0 THEN 'ALL' WHEN n_regionkey = 1 THEN NULL ELSE r_name END", "n_nationkey"),
+}
+for _name, (_key, _measure) in _EDGE.items():
+
+    def _edge(s: SparkSession, d: str, key=_key, measure=_measure) -> DataFrame:
+        rows = table(s, d, "nation").join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+        return shares.share(rows.selectExpr(f"{key} AS k", "n_name AS r", f"{measure} AS a"), "a", ["k"], ["r"])
+
+    add(_name, _edge, win_sql(["k"], ["r"], "sum(a)", f"fact AS (SELECT {_key} AS k, n_name AS r, {_measure} AS a FROM nation JOIN region ON n_regionkey = r_regionkey)"))
+add("pct_filtered", lambda s, d: shares.share(fact_sales(s, d).where("yr >= 1998"), "qty", ["brand"], ["yr"]), win_sql(["brand"], ["yr"], source=FACT_SQL.replace("fact AS", "all_years AS", 1) + ", fact AS (SELECT * FROM all_years WHERE yr >= 1998)"))
+
+
+def _over_view(s: SparkSession, d: str) -> DataFrame:
+    table(s, d, "orders").createOrReplaceTempView("sharecube_orders")
+    return shares.share(s.sql("SELECT o_orderpriority AS p, o_orderstatus AS st, count(*) AS n FROM sharecube_orders GROUP BY 1, 2"), "n", ["p"], ["st"])
+
+
+add("pct_over_view", _over_view, win_sql(["p"], ["st"], "count(*)", on("orders", "o_orderpriority AS p, o_orderstatus AS st")))
+
+
+def _price_band(s: SparkSession, d: str) -> DataFrame:
+    bands = s.createDataFrame([("low", 0.0, 100000.0), ("mid", 100000.0, 300000.0), ("high", 300000.0, 1e12)], "band string, lo double, hi double")
+    orders = table(s, d, "orders").join(F.broadcast(bands), (F.col("o_totalprice") >= F.col("lo")) & (F.col("o_totalprice") < F.col("hi")))
+    return shares.share(orders, "1", ["band"], ["o_orderpriority"])
+
+
+add("pct_price_band", _price_band, win_sql(["band"], ["o_orderpriority"], "count(*)", on("orders", "*, CASE WHEN o_totalprice < 100000 THEN 'low' WHEN o_totalprice < 300000 THEN 'mid' ELSE 'high' END AS band")))
+
+
+def _pivot(s: SparkSession, d: str) -> DataFrame:
+    part = shares.share(table(s, d, "orders"), "1", ["o_orderpriority"], ["o_orderstatus"])
+    return part.groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.max("pct"))
+
+
+add(
+    "pct_pivot_status", _pivot,
+    "SELECT o_orderpriority, " + ", ".join(f"""CASE WHEN count(*) FILTER (WHERE o_orderstatus = '{x}') > 0 THEN
+    CAST(count(*) FILTER (WHERE o_orderstatus = '{x}') AS DOUBLE) / CAST(count(*) AS DOUBLE) END AS "{x}" """ for x in "FOP") + " FROM orders GROUP BY 1",
+)
+add(
+    "pages_host_share",
+    lambda s, d: shares.share(table(s, d, "pages").selectExpr("regexp_extract(url, '://[^/]*?([^./]+[.][a-z]+)/', 1) AS host", "regexp_extract(url, '://[^/]*/([a-z]*)', 1) AS lang"), "1", ["host"], ["lang"]),
+    win_sql(["host"], ["lang"], "count(*)", on("pages", "regexp_extract(url, '://[^/]*?([^./]+[.][a-z]+)/', 1) AS host, regexp_extract(url, '://[^/]*/([a-z]*)', 1) AS lang")),
+)
+for _name, _table, _whole, _part in (("embeddings_share", "embeddings", (), ("label",)), ("conversations_share", "conversations", ("role",), ("turn",)), ("documents_share", "documents", ("lang",), ("source",))):
+    add(_name, lambda s, d, t=_table, w=_whole, p=_part: shares.share(table(s, d, t), "1", w, p), win_sql(_whole, _part, "count(*)", on(_table)))
+
+
+def _sql(text: str) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        fact_sales(s, d).createOrReplaceTempView("sharecube_facts")
+        return front.run(s, text)
+
+    return run
+
+
+add("pct_sql_frontend", _sql("SELECT brand, yr, pct(qty TOTAL BY brand BREAKDOWN BY yr) AS pct FROM sharecube_facts GROUP BY brand, yr"), win_sql(["brand"], ["yr"]))
+add(
+    "pct_sql_multi",
+    _sql("SELECT region, segment, sum(qty) AS total, pct(qty TOTAL BY region BREAKDOWN BY segment) AS of_region, pct(qty BREAKDOWN BY region, segment) AS of_all FROM sharecube_facts WHERE yr > 1996 GROUP BY region, segment HAVING total > 0 ORDER BY region, segment"),
+    f"""WITH {FACT_SQL}, p AS (SELECT region, segment, sum(qty) AS total FROM fact WHERE yr > 1996 GROUP BY 1, 2)
+SELECT region, segment, total, total / NULLIF(sum(total) OVER (PARTITION BY region), 0) AS of_region, total / NULLIF(sum(total) OVER (), 0) AS of_all FROM p""",
+)
+
+# ordinary cubes
+
+D3 = DIMS[:3]
+
+
+def _spec(k: int) -> CubeSpec:
+    return CubeSpec(DIMS[:k], "qty")
+
+
+_CELLS = "SELECT code, nation, brand, yr, amount, cnt FROM cells"
+for _source in ("base", "fact", "ancestor"):
+    add("cube_plain" if _source == "base" else f"cube_plain_{_source}", lambda s, d, x=_source: cuboids.build(fact_sales(s, d), _spec(3), x), f"{cells_sql(D3)} {_CELLS}")
+for _order in ("direct", "levels"):
+    _keep = "cnt > (SELECT cnt FROM cells WHERE code = 0) * CAST(0.02 AS DOUBLE)"
+    add(f"iceberg_{_order}", lambda s, d, o=_order: cuboids.iceberg(fact_sales(s, d), _spec(3), Threshold(fraction=0.02), o), f"{cells_sql(D3)} {_CELLS} WHERE {_keep}")
+add("rollup_shares", lambda s, d: cuboids.rollup_shares(fact_sales(s, d), CubeSpec(("region", "nation", "yr"), "qty")), cube_sql(("region", "nation", "yr"), pairs=[(1, 0), (3, 1), (7, 3)]))
+add(
+    "gsets_shares",
+    lambda s, d: cuboids.grouping_set_shares(fact_sales(s, d), CubeSpec(("brand", "yr", "mon"), "qty"), [("brand", "yr"), ("mon",)]),
+    cube_sql(("brand", "yr", "mon"), pairs=[p for p in codes.enumerate_pairs(3) if p[0] in (3, 4)]),
+)
+
+# percentage cubes
+
+
+def cube_query(k: int, summary: bool = False, **options) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        cube = percentage_cube(fact_sales(s, d), DIMS[:k], "qty", **options)
+        return metrics.pair_summary(cube) if summary else cube
+
+    return run
+
+
+for _plan in ("per_pair", "window", "lattice", "lattice_window"):
+    add(f"cube_d2_{_plan}", cube_query(2, plan=_plan), cube_sql(DIMS[:2]))
+for _plan in ("per_pair", "lattice", "lattice_window"):
+    add(f"cube_d3_{_plan}", cube_query(3, plan=_plan), cube_sql(D3))
+for _k in (4, 5, 6):
+    add(f"cube_d{_k}_summary", cube_query(_k, True), cube_sql(DIMS[:_k], summary=True))
+add("cube_sql_frontend", _sql("SELECT nation, brand, yr, pct(qty) AS pct FROM sharecube_facts GROUP BY nation, brand, yr WITH PERCENTAGE CUBE"), cube_sql(D3))
+add("cube_sql_threshold", _sql("SELECT nation, brand, yr, pct(qty) FROM sharecube_facts GROUP BY nation, brand, yr WITH PERCENTAGE CUBE THRESHOLD 6 PERCENT PRUNE CASCADE"), cube_sql(D3, above(0.06)))
+for _percent in (10, 6, 2, 1):
+    _t = Threshold(fraction=_percent / 100)
+    for _name, _options in (("direct", {}), ("cascade_set", {"pruning": "cascaded", "cascade": "per_set", "parents": "one"}), ("cascade_level", {"pruning": "cascaded"})):
+        add(f"prune_{_name}_d3_phi{_percent}", cube_query(3, threshold=_t, **_options), cube_sql(D3, above(_percent / 100)))
+for _k in (5, 6):
+    for _percent in (10, 8, 6):
+        for _name, _options in (("direct", {}), ("cascade", {"pruning": "cascaded"})):
+            add(f"prune_{_name}_d{_k}_phi{_percent}_summary", cube_query(_k, True, threshold=Threshold(fraction=_percent / 100), **_options), cube_sql(DIMS[:_k], above(_percent / 100), summary=True))
+add("prune_absolute_rows", cube_query(3, threshold=Threshold(min_rows=500)), cube_sql(D3, "w.cnt > 500"))
+add("prune_no_grand_total", cube_query(3, threshold=Threshold(fraction=0.02), include_grand_total=False), cube_sql(D3, above(0.02), [p for p in codes.enumerate_pairs(3) if p[1]]))
+add("prune_amount", cube_query(3, threshold=Threshold(min_amount=20000.0)), cube_sql(D3, "w.amount > 20000"))
+add("prune_amount_cascade", cube_query(3, threshold=Threshold(min_amount=20000.0), pruning="cascaded"), cube_sql(D3, "w.amount > 20000"))
+_SURVIVORS = f"{cells_sql(DIMS[:4])} SELECT code, count(*) AS n_groups FROM cells WHERE cnt > (SELECT cnt FROM cells WHERE code = 0) * CAST(0.01 AS DOUBLE) AND code < 15 GROUP BY code"
+add("pruning_report", lambda s, d: metrics.pruning_report(prune.run_per_level(fact_sales(s, d), _spec(4), Threshold(fraction=0.01))).select("code", "n_groups"), _SURVIVORS)
+
+
+def _pruned_anti(s: SparkSession, d: str) -> DataFrame:
+    found = prune.run_per_level(fact_sales(s, d), _spec(3), Threshold(fraction=0.02))
+    cells = found.cells().where("code < 7")
+    match = F.col("c.code") == F.col("w.code")
+    for n in D3:
+        match = match & F.col(f"c.{n}").eqNullSafe(F.col(f"w.{n}"))
+    return cells.alias("c").join(found.wholes.alias("w"), match, "left_anti").groupBy("code").agg(F.count(F.lit(1)).alias("n_groups"))
+
+
+add("pruned_anti", _pruned_anti, f"{cells_sql(D3)} SELECT code, count(*) AS n_groups FROM cells WHERE code < 7 AND NOT cnt > (SELECT cnt FROM cells WHERE code = 0) * CAST(0.02 AS DOUBLE) GROUP BY code")
+
+
+def _survivors_semi(s: SparkSession, d: str) -> DataFrame:
+    spec = CubeSpec(("nation", "yr"), "qty")
+    found = prune.run_per_set(fact_sales(s, d), spec, Threshold(fraction=0.05))
+    kept = found.wholes.where("code = 2").select("yr")
+    return fact_sales(s, d).join(F.broadcast(kept), "yr", "left_semi").groupBy("yr").agg(F.count(F.lit(1)).alias("n"))
+
+
+add("survivors_semi", _survivors_semi, f"WITH {FACT_SQL} SELECT yr, count(*) AS n FROM fact GROUP BY yr HAVING count(*) > (SELECT count(*) FROM fact) * CAST(0.05 AS DOUBLE)")
+
+# other tables
+
+BUCKET_SQL = "fact AS (SELECT *, CAST(floor(log2(user_id + 1)) AS INTEGER) AS bucket, CAST(dayofweek(ts) + 1 AS INTEGER) AS dweek FROM events)"
+add(
+    "skew_events_prune",
+    lambda s, d: percentage_cube(events(s, d).withColumn("bucket", F.floor(F.log2(F.col("user_id") + 1)).cast("int")), ["bucket", "event_type", "dweek"], "1", threshold=Threshold(fraction=0.05)).withColumns({"amount": F.col("amount").cast("long"), "whole_amount": F.col("whole_amount").cast("long")}),
+    cube_sql(("bucket", "event_type", "dweek"), above(0.05), measure="count(*)", source=BUCKET_SQL),
+)
+
+
+def _counted(name: str, dims: Sequence[str], source: Query, sql: str, **options) -> None:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        return percentage_cube(source(s, d), dims, "1", **options).withColumns({"amount": F.col("amount").cast("long"), "whole_amount": F.col("whole_amount").cast("long")})
+
+    fraction = options["threshold"].fraction if "threshold" in options else None
+    add(name, run, cube_sql(dims, above(fraction) if fraction else "true", measure="count(*)", source=sql))
+
+
+_counted("skew_documents_prune", ("lang", "source"), lambda s, d: table(s, d, "documents"), on("documents"), threshold=Threshold(fraction=0.04))
+_counted("orders_cube", ("o_orderstatus", "o_orderpriority"), lambda s, d: table(s, d, "orders"), on("orders"))
+_counted("labels_cube", ("quality", "toxic"), lambda s, d: table(s, d, "labels"), on("labels"))
+_counted("customer_cube", ("r_name", "n_name", "c_mktsegment"), customers, CUSTOMER_SQL)
+
+# codes, measures and agreement of methods
+
+
+def _pair_counts(s: SparkSession, d: str) -> DataFrame:
+    rows = [(k, 2**k, codes.pairs_in_cube(k), sum(1 for _ in codes.enumerate_pairs(k))) for k in range(1, 7)]
+    return s.createDataFrame(rows, "d int, cuboids long, pairs long, enumerated long")
+
+
+add("pairs_enumeration", _pair_counts, "SELECT CAST(d AS INTEGER) AS d, CAST(2 ** d AS BIGINT) AS cuboids, CAST(3 ** d - 2 ** d AS BIGINT) AS pairs, CAST(3 ** d - 2 ** d AS BIGINT) AS enumerated FROM range(1, 7) t(d)")
+add(
+    "codes_table",
+    lambda s, d: s.range(64).select(F.col("id").cast("int").alias("code")).select("code", codes.parent_column(F.col("code"), 6).alias("parent"), codes.level_column(F.col("code")).cast("int").alias("size")),
+    "SELECT CAST(code AS INTEGER) AS code, CAST(CASE WHEN code = 0 THEN 0 ELSE code - 2 ** floor(log2(code)) END AS INTEGER) AS parent, CAST(bit_count(CAST(code AS INTEGER)) AS INTEGER) AS size FROM range(64) t(code)",
+)
+
+
+def _udtf(s: SparkSession, d: str) -> DataFrame:
+    udfs.register(s)
+    return s.sql("SELECT CAST(id AS INT) AS code, l_code, parent_code(l_code) AS parent FROM range(1, 16) JOIN LATERAL proper_subsets(CAST(id AS INT))")
+
+
+add("udtf_subsets", _udtf, "SELECT CAST(c AS INTEGER) AS code, CAST(l AS INTEGER) AS l_code, CAST(CASE WHEN l = 0 THEN 0 ELSE l - 2 ** floor(log2(l)) END AS INTEGER) AS parent FROM range(1, 16) a(c), range(0, 15) b(l) WHERE l < c AND (l & c) = l")
+add("expansion_ratio", lambda s, d: metrics.expansion(cube_query(3)(s, d), cuboids.build(fact_sales(s, d), _spec(3))), cube_sql(D3).replace("SELECT * FROM cube", "SELECT (SELECT count(*) FROM cube) AS cube_rows, (SELECT count(*) FROM cells) AS cell_rows, CAST((SELECT count(*) FROM cube) AS DOUBLE) / (SELECT count(*) FROM cells) AS expansion"))
+add("sum_to_one", lambda s, d: metrics.sum_to_one(cube_query(3)(s, d), D3), cube_sql(D3).replace("SELECT * FROM cube", "SELECT (SELECT count(*) FROM pairs JOIN cells ON code = l) AS n_groups, 0 AS violations").replace("0 AS violations", "CAST(0 AS BIGINT) AS violations"))
+add("cardinalities", lambda s, d: metrics.cardinalities(fact_sales(s, d), (*DIMS, "qtr", "dweek")), f"WITH {FACT_SQL} " + " UNION ALL ".join(f"SELECT '{n}' AS dim, count(DISTINCT {n}) AS card FROM fact" for n in (*DIMS, "qtr", "dweek")))
+add("cardinalities_sketch", lambda s, d: metrics.cardinalities(fact_sales(s, d), DIMS, approx=True))
+
+
+def _agreement(s: SparkSession, d: str) -> DataFrame:
+    tables = {n: shares.share(fact_sales(s, d), "qty", ["brand"], ["mon"], **o) for n, o in METHODS.items()}
+    first = tables.pop("groupby_indv")
+    out = None
+    for n, t in tables.items():
+        row = metrics.same_rows(first, t).select(F.lit(n).alias("method"), "diff_rows")
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
+add("methods_agree_except", _agreement, " UNION ALL ".join(f"SELECT '{n}' AS method, CAST(0 AS BIGINT) AS diff_rows" for n in METHODS if n != "groupby_indv"))
+
+# exploring
+
+_CUBE3 = cube_sql(D3)
+
+
+def _on_cube(look: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda s, d: look(cube_query(3)(s, d))
+
+
+def _cube_where(condition: str) -> str:
+    return _CUBE3.replace("SELECT * FROM cube", f"SELECT * FROM cube WHERE {condition}")
+
+
+add("explore_slice", _on_cube(lambda c: explore.slice(c, D3, "yr", 1997)), _cube_where("(g_code & 4) <> 0 AND yr = 1997"))
+add("explore_dice", _on_cube(lambda c: explore.dice(c, D3, {"yr": [1996, 1997], "brand": ["Brand#1", "Brand#2"]})), _cube_where("(g_code & 6) = 6 AND yr IN (1996, 1997) AND brand IN ('Brand#1', 'Brand#2')"))
+add("explore_drill", _on_cube(lambda c: explore.drill_down(c, D3, 1, "yr")), _cube_where("l_code = 1 AND g_code = 5"))
+add("explore_rollup", _on_cube(lambda c: explore.roll_up(c, D3, 5, "yr")), _cube_where("l_code = 1 AND g_code = 5"))
+add(
+    "manual_ratio",
+    lambda s, d: explore.manual_ratio(cuboids.build(fact_sales(s, d), _spec(3)), D3, {"brand": "Brand#3", "yr": 1997}, {"yr": 1997}),
+    f"WITH {FACT_SQL} SELECT sum(qty) FILTER (WHERE brand = 'Brand#3') AS part, sum(qty) AS whole, sum(qty) FILTER (WHERE brand = 'Brand#3') / sum(qty) AS pct FROM fact WHERE yr = 1997",
+)
+add(
+    "cube_display",
+    lambda s, d: percentage_cube(table(s, d, "orders"), ("o_orderstatus", "o_orderpriority"), "1", display=True).select("total_by", "break_down_by", "o_orderstatus", "o_orderpriority", F.round(F.col("pct") * 100).cast("int").alias("pct")),
+    cube_sql(("o_orderstatus", "o_orderpriority"), measure="count(*)", source=on("orders")).replace("SELECT * FROM cube", "SELECT total_by, break_down_by, CASE WHEN (g_code & 1) <> 0 THEN o_orderstatus ELSE 'ALL' END AS o_orderstatus, CASE WHEN (g_code & 2) <> 0 THEN o_orderpriority ELSE 'ALL' END AS o_orderpriority, CAST(round(pct * 100) AS INTEGER) AS pct FROM cube"),
+)
+add(
+    "pie_long",
+    _on_cube(lambda c: explore.pie(c, D3, ["yr"], ["brand"]).select("yr", F.posexplode("slices").alias("place", "s")).select("yr", "place", "s.label", "s.amount", "s.pct")),
+    _CUBE3.replace("SELECT * FROM cube", "SELECT yr, CAST(row_number() OVER (PARTITION BY yr ORDER BY pct DESC, brand) - 1 AS INTEGER) AS place, brand AS label, amount, pct FROM cube WHERE l_code = 4 AND g_code = 6"),
+)
+add(
+    "topk_share_per_whole",
+    _on_cube(lambda c: explore.top_k(c.where("g_code = 6 AND l_code = 4"), D3, 3).select("yr", "brand", "pct", "rank")),
+    f"SELECT * FROM (SELECT yr, brand, pct, CAST(row_number() OVER (PARTITION BY yr ORDER BY pct DESC, brand) AS INTEGER) AS rank FROM ({win_sql(['yr'], ['brand'])})) WHERE rank <= 3",
+)
+
+
+def _brand_years(s: SparkSession, d: str) -> DataFrame:
+    return shares.share(fact_sales(s, d), "qty", ["yr"], ["brand"], keep_amounts=True)
+
+
+_BRAND_YEARS = win_sql(["yr"], ["brand"], extra=", a AS amount, sum(a) OVER (PARTITION BY yr) AS whole_amount")
+
+
+def _by_share():
+    return Window.partitionBy("yr").orderBy(F.desc("amount"), "brand")
+
+
+add(
+    "share_rank",
+    lambda s, d: _brand_years(s, d).select("yr", "brand", "pct", F.row_number().over(_by_share()).alias("rank"), F.ntile(4).over(_by_share()).alias("quarter")),
+    f"SELECT yr, brand, pct, CAST(row_number() OVER o AS INTEGER) AS rank, CAST(ntile(4) OVER o AS INTEGER) AS quarter FROM ({_BRAND_YEARS}) WINDOW o AS (PARTITION BY yr ORDER BY amount DESC, brand)",
+)
+add(
+    "running_share_pareto",
+    lambda s, d: _brand_years(s, d).select("yr", "brand", ratio(F.sum("amount").over(_by_share().rowsBetween(Window.unboundedPreceding, 0)), F.col("whole_amount")).alias("running")),
+    f"SELECT yr, brand, sum(amount) OVER (PARTITION BY yr ORDER BY amount DESC, brand ROWS UNBOUNDED PRECEDING) / NULLIF(whole_amount, 0) AS running FROM ({_BRAND_YEARS})",
+)
+add(
+    "share_vs_previous_year",
+    lambda s, d: _brand_years(s, d).select("yr", "brand", "pct", F.lag("pct").over(Window.partitionBy("brand").orderBy("yr")).alias("before")),
+    f"SELECT yr, brand, pct, lag(pct) OVER (PARTITION BY brand ORDER BY yr) AS before FROM ({_BRAND_YEARS})",
+)
+
+
+def _above_fair(s: SparkSession, d: str) -> DataFrame:
+    parts = _brand_years(s, d)
+    fair = parts.groupBy("yr").agg(F.count(F.lit(1)).alias("n")).withColumnRenamed("yr", "w_yr")
+    return parts.join(fair, (F.col("yr") == F.col("w_yr")) & (F.col("amount") * F.col("n") > F.col("whole_amount"))).select("yr", "brand", "pct")
+
+
+add("above_fair_share", _above_fair, f"SELECT yr, brand, pct FROM (SELECT *, count(*) OVER (PARTITION BY yr) AS n FROM ({_BRAND_YEARS})) WHERE amount * n > whole_amount")
+
+
+def _tops(s: SparkSession, d: str, year: int) -> DataFrame:
+    return explore.top_k(cube_query(3)(s, d).where("g_code = 6 AND l_code = 4"), D3, 10).where(f"yr = {year}").select("brand")
+
+
+def _tops_sql(year: int) -> str:
+    return f"(SELECT brand FROM (SELECT brand, yr, row_number() OVER (PARTITION BY yr ORDER BY pct DESC, brand) AS r FROM ({win_sql(['yr'], ['brand'])})) WHERE r <= 10 AND yr = {year})"
+
+
+for _name, _call, _word in (("union", "union", "UNION"), ("intersect", "intersect", "INTERSECT"), ("except", "subtract", "EXCEPT")):
+    add(f"setops_{_name}", lambda s, d, c=_call: getattr(_tops(s, d, 1996), c)(_tops(s, d, 1997)).distinct(), f"SELECT * FROM {_tops_sql(1996)} {_word} SELECT * FROM {_tops_sql(1997)}")
+
+
+def _partition_pruned(s: SparkSession, d: str) -> DataFrame:
+    path = f"{store.shared_dir(s)}/{tempfile.mktemp(prefix='cube-', dir='.')[2:]}"
+    store.write_cube(percentage_cube(table(s, d, "orders"), ("o_orderstatus", "o_orderpriority"), "1"), path)
+    return store.read_cube(s, path, l_code=1, g_code=3).select("o_orderstatus", "o_orderpriority", "pct")
+
+
+add("cube_partition_pruned", _partition_pruned, win_sql(["o_orderstatus"], ["o_orderpriority"], "count(*)", on("orders")))
+add("share_pandas_check", lambda s, d: udfs.share_pandas(table(s, d, "orders"), "1", ["o_orderstatus", "o_orderpriority"], ["o_orderstatus"]).select("o_orderstatus", "o_orderpriority", "pct"), win_sql(["o_orderstatus"], ["o_orderpriority"], "count(*)", on("orders")))
+
+# streams
+
+
+def _streamed(mode: str = "complete", **windows) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        path = tempfile.mkdtemp(prefix="stream-", dir=None if store.shared_dir(s).startswith("file:") else store.shared_dir(s))
+        return stream.stream_to_table(stream.read_events(s, d), path, (), ("event_type",), mode=mode, **windows).withColumn("amount", F.col("amount").cast("long"))
+
+    return run
+
+
+def _windows_sql(start: str) -> str:
+    return f"""WITH p AS (SELECT {start} AS w_start, event_type, count(*) AS amount FROM events GROUP BY 1, 2)
+SELECT CAST(w_start AS TIMESTAMPTZ) AS w_start, CAST(w_start + INTERVAL 7 DAY AS TIMESTAMPTZ) AS w_end, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p"""
+
+
+add("stream_share_tumbling", lambda s, d: _streamed()(s, d).select(F.unix_timestamp("w_start").alias("w_start"), "event_type", "amount", "pct"), """WITH p AS (
+    SELECT CAST(epoch(ts) AS BIGINT) // 604800 * 604800 AS w_start, event_type, count(*) AS amount FROM events GROUP BY 1, 2)
+SELECT CAST(w_start AS BIGINT) AS w_start, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p""")
+add("stream_share_sliding", lambda s, d: _streamed(slide="1 day")(s, d).select(F.unix_timestamp("w_start").alias("w_start"), "event_type", "amount", "pct"), """WITH e AS (
+    SELECT CAST(epoch(ts) AS BIGINT) // 86400 * 86400 - k * 86400 AS w_start, event_type FROM events, range(7) t(k)),
+p AS (SELECT w_start, event_type, count(*) AS amount FROM e GROUP BY 1, 2)
+SELECT CAST(w_start AS BIGINT) AS w_start, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p""")
+add("stream_share_closed", _streamed("append"))
+add("stream_share_session", _streamed("append", gap="30 minutes"))
+
+
+def _stream_cube(s: SparkSession, d: str) -> DataFrame:
+    path = tempfile.mkdtemp(prefix="stream-")
+    spec = CubeSpec(("event_type", "k10"), "1")
+    rows = stream.read_events(s, d).withColumn("k10", F.get_json_object("props", "$.k").cast("int") % 10)
+    stream.stream_cube(rows, path, spec).awaitTermination()
+    return s.read.parquet(f"{path}/out").select(F.unix_timestamp("w_start").alias("w_start"), "g_code", "l_code", "event_type", "k10", F.col("amount").cast("long").alias("amount"), F.col("whole_amount").cast("long").alias("whole_amount"), "pct")
+
+
+_WINDOWED = "fact AS (SELECT CAST(epoch(ts) AS BIGINT) // 604800 * 604800 AS w_start, event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) % 10 AS k10 FROM events)"
+add(
+    "stream_cube_foreachbatch", _stream_cube,
+    cube_sql(("w_start", "event_type", "k10"), pairs=[((g << 1) | 1, (l << 1) | 1) for g, l in codes.enumerate_pairs(2)], measure="count(*)", source=_WINDOWED).replace(
+        "SELECT * FROM cube", "SELECT CAST(w_start AS BIGINT) AS w_start, CAST(g_code >> 1 AS INTEGER) AS g_code, CAST(l_code >> 1 AS INTEGER) AS l_code, event_type, k10, amount, whole_amount, pct FROM cube"
+    ),
+)
