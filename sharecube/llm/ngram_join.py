@@ -9,8 +9,10 @@ empty in many sets would be a long list: where its expected length exceeds the p
 differ by one shingle; that gives the pigeonhole back what it lost. Everything else is looked up exactly.
 
 Links are verified exactly on whole sets. Long lists are not expanded into pairs: each member is first compared with
-one member that the key's hash picks, for several rounds; only members of a list that are then still in different
-components are compared with each other. Within one component no more links are needed.
+one member that the key's hash picks, for ``rounds`` rounds; only members of a list that are then still in different
+components are compared with each other. Within one component no more links are needed. That last comparison first
+looks at sketches, inside the join: of the parities of a set's counts in 512 buckets no more differ than there are
+shingles in one set alone, so a pair whose sketches differ too much is no link, for certain.
 
 Edge cases: a text of fewer words than n is one shingle; null, empty and blank texts have none and are linked with
 nothing; repeated rows are members of one node; null ids never name a component unless all of its ids are null;
@@ -30,6 +32,7 @@ from sharecube.llm import bloom, components, textscan
 from sharecube.llm.common import materialize, two_columns
 
 INDEXED, LOOKED_UP = 1, 2
+SKETCH_WORDS = 8
 
 
 def shingle_sets(raw: np.ndarray, at: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -114,6 +117,15 @@ def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tu
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
+def sketches(sets: np.ndarray, offset: np.ndarray) -> np.ndarray:
+    """For each set the parities of its counts in 64 * SKETCH_WORDS buckets, as 64-bit words."""
+    bits = 64 * SKETCH_WORDS
+    row = np.repeat(np.arange(len(offset) - 1), np.diff(offset))
+    bucket = (textscan.mix(sets) & np.uint64(bits - 1)).astype(np.int64)
+    counts = np.bincount(row * bits + bucket, minlength=(len(offset) - 1) * bits).reshape(-1, bits)
+    return np.packbits((counts & 1).astype(bool), axis=1).view(np.int64)
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links (u, v) among different pairs (a, b), by whole sets."""
 
@@ -131,7 +143,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").mapInArrow(compare, "a long, b long").toDF("u", "v")
 
 
-def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, row, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100.
 
     row is a hash of the id and the text's hash.
@@ -202,11 +214,16 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, sets, offset, node in read(batches):
             held = bloom.contains(wanted.value, node.view(np.uint64)) & (np.diff(offset) > 0) & bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64))
-            rows = np.flatnonzero(held).tolist()
-            yield pa.RecordBatch.from_arrays([pa.array(node[rows]), batch.column("row").take(pa.array(rows, pa.int64())), pa.array([sets[offset[i] : offset[i + 1]].tobytes() for i in rows], pa.binary())], ["node", "row", "hashes"])
+            rows = np.flatnonzero(held)
+            size = np.diff(offset)[rows]
+            words = sketches(sets[textscan.expand(offset[rows], size)], np.concatenate([[0], np.cumsum(size)]))
+            pieces = [sets[offset[i] : offset[i + 1]].tobytes() for i in rows.tolist()]
+            columns = [pa.array(node[rows]), batch.column("row").take(pa.array(rows)), pa.array(pieces, pa.binary()), pa.array(size.astype(np.int64)), *[pa.array(np.ascontiguousarray(w)) for w in words.T]]
+            yield pa.RecordBatch.from_arrays(columns, ["node", "row", "hashes", "size", *names])
 
-    sets = docs.mapInArrow(sets_of, "node long, row long, hashes binary")
-    sets = materialize(sets.join(nodes.select("node", "row"), ["node", "row"], "left_semi").dropDuplicates(["node"]).select("node", "hashes"), "sets")
+    names = [f"s{i}" for i in range(SKETCH_WORDS)]
+    sets = docs.mapInArrow(sets_of, "node long, row long, hashes binary, size long, " + ", ".join(f"{x} long" for x in names))
+    sets = materialize(sets.join(nodes.select("node", "row"), ["node", "row"], "left_semi").dropDuplicates(["node"]).drop("row"), "sets")
 
     links: DataFrame | None = None
     root = None
@@ -224,10 +241,16 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
         if turn < rounds:
             pairs = here.where("part <> lead.part").select(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b"))
         else:
-            here = materialize(here.select("key", "node", "part", "role"), "open")
-            other = here.select("key", F.col("node").alias("node2"), F.col("part").alias("part2"), F.col("role").alias("role2"))
-            meets = here.where(f"role & {LOOKED_UP} <> 0").join(other.where(f"role2 & {INDEXED} <> 0"), "key").where("part <> part2")
-            pairs = meets.select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b"))
+            here = here.select("key", "node", "part", "role").join(sets.drop("hashes"), "node")
+            here = materialize(here, "open")
+            other = here.select(*[F.col(x) if x == "key" else F.col(x).alias(f"{x}2") for x in here.columns])
+            differ = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(f"{x}2"))) for x in names[1:]), F.bit_count(F.col(names[0]).bitwiseXOR(F.col(f"{names[0]}2"))))
+            can_link = (
+                (F.col("part") != F.col("part2"))
+                & F.expr(f"(role & {LOOKED_UP}) <> 0 and (role2 & {INDEXED}) <> 0")
+                & (differ * (100 + percent) <= (F.col("size") + F.col("size2")) * (100 - percent))
+            )
+            pairs = here.join(other, (here["key"] == other["key"]) & can_link).select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b"))
         found = materialize(_verified(materialize(pairs.distinct(), "pairs"), sets, percent), "found")
         links = found if links is None else links.unionAll(found)
         root = materialize(components.roots(links), "roots")
