@@ -5,12 +5,14 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own_dir: str | None = None
+_collected = 0.0
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -33,7 +35,10 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/sharecube/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    spark.sparkContext._jvm.System.gc()  # lets Spark delete the shuffle files of finished steps
+    global _collected
+    if time.monotonic() - _collected > 10:  # lets Spark delete the shuffle files of finished steps
+        spark.sparkContext._jvm.System.gc()
+        _collected = time.monotonic()
     return spark.read.schema(df.schema).parquet(path)
 
 
