@@ -8,7 +8,7 @@ from sharecube import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sharecube.llm import bpe, fm_dedup, langid, line_dedup, ngram_join, packing, rabitq, suffix_dedup, url_filter
+from sharecube.llm import bpe, fm_dedup, langid, line_dedup, ngram_join, packing, rabitq, suffix_dedup, url_filter, wand
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -45,6 +45,10 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.dedup_substrings(_table(spark, sf_dir, "documents"), length=200)
 
 
+def op8_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return wand.search(_table(spark, sf_dir, "documents"), k=10, every=20)
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.filter_urls(_table(spark, sf_dir, "pages"))
 
@@ -61,6 +65,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_retrieval_packing": op5_retrieval_packing,
     "op6_one_bit_neighbours": op6_one_bit_neighbours,
     "op7_suffix_dedup": op7_suffix_dedup,
+    "op8_exact_topk": op8_exact_topk,
     "op9_url_filter": op9_url_filter,
     "op10_fm_dedup": op10_fm_dedup,
 }
