@@ -54,7 +54,7 @@ def search(
     id_col: str = "vec_id",
     vector_col: str = "embedding",
     seed: int = 7,
-    epsilon: float = 4.0,
+    epsilon: float = 2.5,
     block: int = 8192,
     query_block: int = 512,
 ) -> DataFrame:
@@ -136,25 +136,22 @@ def _best(pair: dict, dim: int, centre: np.ndarray, turn: np.ndarray, k: int, ep
     sign = (bits.astype(np.float32) * 2 - 1) / np.float32(np.sqrt(dim))
     norm, own, with_centre = np.frombuffer(pair["scalars"], np.float64).reshape(3, -1)[:, rows]
     own = np.maximum(own, 1e-9)
-    slack = np.sqrt(np.maximum(1 - own**2, 0)) / own * epsilon / np.sqrt(max(dim - 1, 1))
+    slack = (norm * np.sqrt(np.maximum(1 - own**2, 0)) / own * epsilon / np.sqrt(max(dim - 1, 1))).astype(np.float32)
     q_ids = np.frombuffer(pair["q_ids"], np.int64)
     q = np.frombuffer(pair["q_vectors"], np.float64).reshape(-1, dim)
     away = q - centre
-    q_norm = np.sqrt((away**2).sum(axis=1))
-    turned = (away @ turn).astype(np.float32)
-    constant = (q @ centre)[:, None] + with_centre - centre @ centre
-    estimate = (turned @ sign.T) / own * norm + constant
-    bound = estimate + q_norm[:, None] * (norm * slack) + 1e-6 * (1 + np.abs(estimate))
+    q_norm = np.sqrt((away**2).sum(axis=1)).astype(np.float32)
+    estimate = (away @ turn).astype(np.float32) @ (sign * (norm / own)[:, None].astype(np.float32)).T
+    estimate += with_centre.astype(np.float32)
+    estimate += ((q @ centre) - centre @ centre).astype(np.float32)[:, None]
     out_q, out_v, out_s = [], [], []
-    least = min(k + 1, len(rows))
+    least = min(k + 1, len(rows))  # of k+1 vectors one may be the query itself
+    first_scored = min(8 * least, len(rows))
+    probes = np.argpartition(-estimate, first_scored - 1, axis=1)[:, :first_scored]
+    margin = 1e-5 * (1 + np.abs(estimate).max(initial=0))
     for i, query in enumerate(q_ids.tolist()):
-        probe = np.argpartition(-estimate[i], least - 1)[:least]
-        exact = (v[group[probe]] * q[i]).sum(axis=1)
-        limit = np.sort(exact)[0]
-        if least == k + 1:  # of k+1 vectors one may be the query itself
-            some = np.flatnonzero(bound[i] >= limit)
-        else:
-            some = np.arange(len(rows))
+        limit = np.partition((v[group[probes[i]]] * q[i]).sum(axis=1), first_scored - least)[first_scored - least]
+        some = np.flatnonzero(estimate[i] + q_norm[i] * slack >= limit - margin) if least == k + 1 else np.arange(len(rows))
         score = (v[group[some]] * q[i]).sum(axis=1)
         at = np.repeat(group[some], copies[some]) + _within(copies[some])
         score = np.repeat(score, copies[some])
