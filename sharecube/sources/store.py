@@ -24,12 +24,17 @@ def shared_dir(spark: SparkSession) -> str:
     return _own
 
 
+def fresh_path(spark: SparkSession, kind: str) -> str:
+    """A place of its own in the shared folder."""
+    return f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
 class CuboidStore:
     """Parts and wholes by kind and code, written once, so that a lost executor loses nothing."""
 
     def __init__(self, spark: SparkSession, path: str | None = None):
         self.spark = spark
-        self.path = path or f"{shared_dir(spark)}/cuboids-{uuid.uuid4().hex}"
+        self.path = path or fresh_path(spark, "cuboids")
         self.tables: dict[tuple[str, int], DataFrame] = {}
 
     def put(self, kind: str, code: int, df: DataFrame) -> DataFrame:

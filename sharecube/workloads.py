@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -72,14 +71,16 @@ def cube_sql(dims: Sequence[str], keep: str = "true", pairs: Sequence[tuple[int,
     """A percentage cube: cells joined with their wholes by code and masked keys; ``keep`` is on w."""
     pairs = list(codes.enumerate_pairs(len(dims))) if pairs is None else pairs
     values = ", ".join(f"({g}, {l}, '{','.join(codes.decode(l, dims))}', '{','.join(codes.decode(g & ~l, dims))}')" for g, l in pairs)
-    match = " AND ".join(f"(CASE WHEN (l & {1 << i}) <> 0 THEN c.{n} END) IS NOT DISTINCT FROM w.{n}" for i, n in enumerate(dims))
+    masked = ", ".join(f"CASE WHEN (l & {1 << i}) <> 0 THEN {n} END AS k{i}" for i, n in enumerate(dims))
+    match = " AND ".join(f"c.k{i} IS NOT DISTINCT FROM w.{n}" for i, n in enumerate(dims))
     body = f"""{cells_sql(dims, measure, source)},
 pairs(g, l, t, b) AS (VALUES {values}),
+parts AS MATERIALIZED (SELECT g, l, t, b, {", ".join(dims)}, amount, {masked} FROM cells JOIN pairs ON code = g),
 cube AS (
     SELECT CAST(g AS INTEGER) AS g_code, CAST(l AS INTEGER) AS l_code, t AS total_by, b AS break_down_by,
            {", ".join("c." + n for n in dims)}, c.amount, w.amount AS whole_amount, w.cnt AS whole_cnt,
            CAST(c.amount AS DOUBLE) / NULLIF(CAST(w.amount AS DOUBLE), 0) AS pct
-    FROM cells c JOIN pairs ON c.code = g JOIN cells w ON w.code = l AND {match}
+    FROM parts c JOIN cells w ON w.code = l AND {match}
     WHERE {keep})"""
     if not summary:
         return f"{body}\nSELECT * FROM cube"
@@ -492,7 +493,7 @@ for _name, _call, _word in (("union", "union", "UNION"), ("intersect", "intersec
 
 
 def _partition_pruned(s: SparkSession, d: str) -> DataFrame:
-    path = f"{store.shared_dir(s)}/{tempfile.mktemp(prefix='cube-', dir='.')[2:]}"
+    path = store.fresh_path(s, "cube")
     store.write_cube(percentage_cube(table(s, d, "orders"), ("o_orderstatus", "o_orderpriority"), "1"), path)
     return store.read_cube(s, path, l_code=1, g_code=3).select("o_orderstatus", "o_orderpriority", "pct")
 
@@ -505,17 +506,12 @@ add("share_pandas_check", lambda s, d: udfs.share_pandas(table(s, d, "orders"),
 
 def _streamed(mode: str = "complete", **windows) -> Query:
     def run(s: SparkSession, d: str) -> DataFrame:
-        path = tempfile.mkdtemp(prefix="stream-", dir=None if store.shared_dir(s).startswith("file:") else store.shared_dir(s))
+        path = store.fresh_path(s, "stream")
         return stream.stream_to_table(stream.read_events(s, d), path, (), ("event_type",), mode=mode, **windows).withColumn("amount", F.col("amount").cast("long"))
 
     return run
 
 
-def _windows_sql(start: str) -> str:
-    return f"""WITH p AS (SELECT {start} AS w_start, event_type, count(*) AS amount FROM events GROUP BY 1, 2)
-SELECT CAST(w_start AS TIMESTAMPTZ) AS w_start, CAST(w_start + INTERVAL 7 DAY AS TIMESTAMPTZ) AS w_end, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p"""
-
-
 add("stream_share_tumbling", lambda s, d: _streamed()(s, d).select(F.unix_timestamp("w_start").alias("w_start"), "event_type", "amount", "pct"), """WITH p AS (
     SELECT CAST(epoch(ts) AS BIGINT) // 604800 * 604800 AS w_start, event_type, count(*) AS amount FROM events GROUP BY 1, 2)
 SELECT CAST(w_start AS BIGINT) AS w_start, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p""")
@@ -528,7 +524,7 @@ add("stream_share_session", _streamed("append", gap="30 minutes"))
 
 
 def _stream_cube(s: SparkSession, d: str) -> DataFrame:
-    path = tempfile.mkdtemp(prefix="stream-")
+    path = store.fresh_path(s, "stream")
     spec = CubeSpec(("event_type", "k10"), "1")
     rows = stream.read_events(s, d).withColumn("k10", F.get_json_object("props", "$.k").cast("int") % 10)
     stream.stream_cube(rows, path, spec).awaitTermination()
