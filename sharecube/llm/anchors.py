@@ -94,11 +94,10 @@ def repeated(docs: DataFrame, shape: Shape) -> DataFrame:
     segments = bloom.segments_for(2 * size // (shape.reach * (6 if shape.by_word else 1)) + 1)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in textscan.slices(batches):
-            units, at = shape.units(*textscan.utf8(batch.column("text")))
-            yield bloom.few_of_each(find(units, at, shape)[1], segments)
+        texts = (shape.units(*textscan.utf8(batch.column("text"))) for batch in textscan.slices(batches))
+        yield from bloom.packed((find(units, at, shape)[1] for units, at in texts), segments)
 
-    bits = docs.sparkSession.sparkContext.broadcast(bloom.build(docs.select("text").mapInArrow(hashed, "segment int, h long"), segments, times=2))
+    bits = docs.sparkSession.sparkContext.broadcast(bloom.build(docs.select("text").mapInArrow(hashed, bloom.PACKED), segments, times=2))
 
     def occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):

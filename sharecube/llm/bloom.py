@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 
 SEGMENT_BITS = 1 << 16
 PROBES = 4
+PACKED = "part int, hashes binary"
 
 
 def segments_for(n: int, bits_each: int = 12, max_bits: int = 1 << 28) -> int:
@@ -39,26 +40,43 @@ def contains(bits: np.ndarray, h: np.ndarray) -> np.ndarray:
     return ((bits.ravel()[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).all(axis=1)
 
 
-def few_of_each(h: np.ndarray, segments: int, most: int = 2) -> pa.RecordBatch:
-    """Rows (segment, h) to build a filter from: each hash ``most`` times at most."""
+#: Into how many parts, at most, hashes are dealt to build a filter, and how many a task holds before it sends them.
+PARTS, HELD = 1024, 500_000
+
+
+def packed(arrays: Iterator[np.ndarray], segments: int, most: int = 2) -> Iterator[pa.RecordBatch]:
+    """Rows (part, hashes): ascending hashes as bytes, each ``most`` times at most, by part of the segments."""
+    held: list[np.ndarray] = []
+    for h in arrays:
+        held.append(h)
+        if sum(map(len, held)) >= HELD:
+            yield _pack(np.concatenate(held), segments, most)
+            held = []
+    if held:
+        yield _pack(np.concatenate(held), segments, most)
+
+
+def _pack(h: np.ndarray, segments: int, most: int) -> pa.RecordBatch:
     values, count = np.unique(h, return_counts=True)
     values = np.repeat(values, np.minimum(count, most))
-    return pa.RecordBatch.from_arrays([pa.array(segment_of(values, segments)), pa.array(values.view(np.int64))], ["segment", "h"])
+    parts = min(segments, PARTS)
+    edges = np.searchsorted(segment_of(values, segments).astype(np.int64) * parts // segments, np.arange(parts + 1))
+    some = np.flatnonzero(np.diff(edges))
+    pieces = [values[edges[i] : edges[i + 1]].tobytes() for i in some.tolist()]
+    return pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(pieces, pa.binary())], ["part", "hashes"])
 
 
 def build(hashes: DataFrame, segments: int, times: int) -> np.ndarray:
-    """Filter (segments, SEGMENT_BITS / 8) of the hashes seen ``times`` times (1 or 2), from rows (segment, h).
+    """Filter (segments, SEGMENT_BITS / 8) of the hashes seen ``times`` times (1 or 2), from rows of :func:`packed`.
 
     For 2 a segment has two filters, of those seen once and of those seen again.
     """
 
     def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         filters: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        for batch in batches:
-            segment = batch.column(0).to_numpy()
-            h = batch.column(1).to_numpy().view(np.uint64)
-            order = np.argsort(segment, kind="stable")
-            segment, h = segment[order], h[order]
+        for piece in (x.as_buffer() for batch in batches for x in batch.column("hashes")):
+            h = np.frombuffer(piece, np.uint64)
+            segment = segment_of(h, segments)
             starts = np.flatnonzero(np.diff(segment, prepend=-1))
             for lo, hi in zip(starts.tolist(), [*starts[1:].tolist(), len(h)], strict=True):
                 once, twice = filters.setdefault(int(segment[lo]), (np.zeros(SEGMENT_BITS, bool), np.zeros(SEGMENT_BITS, bool)))
@@ -72,7 +90,7 @@ def build(hashes: DataFrame, segments: int, times: int) -> np.ndarray:
 
     found = np.zeros((segments, SEGMENT_BITS // 8), np.uint8)
     parts = min(segments, int(hashes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    for k, bits in hashes.repartition(parts, "segment").mapInArrow(fill, "segment int, bits binary").collect():  # segments * 8 KB at most
+    for k, bits in hashes.repartition(parts, "part").mapInArrow(fill, "segment int, bits binary").collect():  # segments * 8 KB at most
         found[k] = np.frombuffer(bits, np.uint8)
     return found
 
@@ -83,7 +101,6 @@ def of_keys(keys: DataFrame, column: str) -> np.ndarray:
     segments = segments_for(keys.count())
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield few_of_each(batch.column(0).to_numpy().view(np.uint64), segments, 1)
+        yield from packed((batch.column(0).to_numpy().view(np.uint64) for batch in batches), segments, 1)
 
-    return build(keys.mapInArrow(rows, "segment int, h long"), segments, 1)
+    return build(keys.mapInArrow(rows, PACKED), segments, 1)

@@ -67,13 +67,15 @@ def dedup_lines(
     segments = bloom.segments_for(n_lines, bits_per_line, max_bits)
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            of_documents: list[int] = []
+        def of_documents(batch: pa.RecordBatch) -> np.ndarray:
+            found: list[int] = []
             for text in batch.column(0).to_pylist():
-                of_documents += map(xxhash.xxh64_intdigest, {k for k in line_keys(text, min_chars)[1] if k})
-            yield bloom.few_of_each(np.array(of_documents, np.uint64), segments)
+                found += map(xxhash.xxh64_intdigest, {k for k in line_keys(text, min_chars)[1] if k})
+            return np.array(found, np.uint64)
+
+        yield from bloom.packed(map(of_documents, batches), segments)
 
-    bits = docs.sparkSession.sparkContext.broadcast(bloom.build(docs.select("text").mapInArrow(hashed, "segment int, h long"), segments, times=2))
+    bits = docs.sparkSession.sparkContext.broadcast(bloom.build(docs.select("text").mapInArrow(hashed, bloom.PACKED), segments, times=2))
 
     def suspects(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

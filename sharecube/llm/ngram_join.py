@@ -187,20 +187,20 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             key, row, role = keys(some, np.concatenate([[0], np.cumsum(size)]), percent, n_nodes)
             yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[rows][row]), pa.array(role)], ["key", "node", "role"])
 
-    signatures = materialize(docs.mapInArrow(keys_of, "key long, node long, role tinyint"), "signatures")
-    segments = bloom.segments_for(signatures.count())
+    shingles = members.where("node is not null").agg(F.sum("n_shingles")).first()[0] or 0
+    segments = bloom.segments_for(2 * n_nodes + 5 * shingles * (100 - percent) // (100 + percent))
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield bloom.few_of_each(batch.column("key").to_numpy().view(np.uint64), segments)
+        yield from bloom.packed((batch.column("key").to_numpy().view(np.uint64) for batch in keys_of(batches)), segments)
 
-    twice = context.broadcast(bloom.build(signatures.select("key").mapInArrow(hashed, "segment int, h long"), segments, times=2))
+    twice = context.broadcast(bloom.build(docs.mapInArrow(hashed, bloom.PACKED), segments, times=2))
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in keys_of(batches):
             yield batch.filter(pa.array(bloom.contains(twice.value, batch.column("key").to_numpy().view(np.uint64))))
 
-    lists = signatures.mapInArrow(shared, signatures.schema).groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"))
+    # signatures are made a second time here: to write them all would cost more than to find them again
+    lists = docs.mapInArrow(shared, "key long, node long, role tinyint").groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"))
     lists = materialize(lists, "lists")
     several = (
         lists.groupBy("key")
