@@ -32,22 +32,29 @@ LANES = 1 << 14
 
 
 def suffix_order(symbols: np.ndarray) -> np.ndarray:
-    """Suffix array by doubling; ``symbols`` are dense and the last one is unique."""
+    """Suffix array by prefix tripling (or doubling, if three ranks do not fit a key); the last symbol is unique."""
     n, k = len(symbols), 1
-    rank = symbols.astype(np.int64)
+    bits = int(n + 1).bit_length()
+    together = 3 if 3 * bits <= 63 else 2
+    rank = symbols.astype(np.int64) + 1
     while True:
-        key = rank * (n + 1)
-        key[: n - k] += rank[k:] + 1
-        order = np.argsort(key, kind="stable")
+        key = rank << (bits * (together - 1))
+        for j in range(1, together):
+            key[: max(n - k * j, 0)] |= rank[k * j :] << (bits * (together - 1 - j))
+        order = np.argsort(key)
         key = key[order]
-        fresh = np.cumsum(np.concatenate([[0], key[1:] != key[:-1]]))
+        fresh = np.cumsum(np.concatenate([[1], key[1:] != key[:-1]]))
         rank = np.empty(n, np.int64)
         rank[order] = fresh
-        k *= 2
-        if fresh[-1] == n - 1 or k >= n:
+        k *= together
+        if fresh[-1] == n or k >= n:
             return order
 
 
+#: The bits below each place of a word.
+BELOW = np.array([(1 << i) - 1 for i in range(64)], np.uint64)
+
+
 class WaveletMatrix:
     """Ranks of symbols in a sequence, by one packed bit vector a level."""
 
@@ -62,15 +69,16 @@ class WaveletMatrix:
             words.view(np.uint8)[: len(packed)] = packed
             self.bits.append(words)
             self.counts.append(np.concatenate([[0], np.cumsum(np.bitwise_count(words), dtype=np.int64)]).astype(np.int32))
-            self.zeros.append(int(len(now) - bit.sum()))
+            self.zeros.append(np.int32(len(now) - bit.sum()))
             now = np.concatenate([now[~bit], now[bit]])
-        self.first = self._descend(np.arange(n_symbols), np.zeros(n_symbols, np.int64))
+        self.first = self._descend(np.arange(n_symbols, dtype=np.int32), np.zeros(n_symbols, np.int32))
 
     def _descend(self, symbol: np.ndarray, at: np.ndarray) -> np.ndarray:
         for j, level in enumerate(range(self.levels - 1, -1, -1)):
-            block, inside = at >> 6, (at & 63).astype(np.uint64)
-            ones = self.counts[j][block] + np.bitwise_count(self.bits[j][block] & ((np.uint64(1) << inside) - np.uint64(1)))
-            at = np.where((symbol >> level) & 1, self.zeros[j] + ones, at - ones)
+            block = at >> 6
+            ones = np.bitwise_count(self.bits[j][block] & BELOW[at & 63]).astype(np.int32)
+            ones += self.counts[j][block]
+            at = np.where(symbol & (1 << level), ones + self.zeros[j], at - ones)
         return at
 
     def rank(self, symbol: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -93,8 +101,10 @@ class FMIndex:
             self.least.append(np.minimum(last[:-step], last[step:]))
 
     def extend(self, symbol: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        symbol = symbol.astype(np.int32)
+        ranks = self.wavelet.rank(np.concatenate([symbol, symbol]), np.concatenate([lo, hi]).astype(np.int32))
         base = self.before[symbol]
-        return base + self.wavelet.rank(symbol, lo), base + self.wavelet.rank(symbol, hi)
+        return base + ranks[: len(symbol)], base + ranks[len(symbol) :]
 
     def smallest(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
         """Smallest document in [lo, hi), none empty."""
@@ -109,34 +119,43 @@ class FMIndex:
 def outermost(index: FMIndex, symbols: np.ndarray, start: np.ndarray, size: np.ndarray, document: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     """First and last offset, in each context, of a window that a smaller document holds (-1: none).
 
-    Two lanes a context: one moves its window's end from the right, one its begin from the left.
+    The first is looked for from the left, and the last, only where there is a first, from the right.
+    """
+    first, last = np.full(len(start), -1), np.full(len(start), -1)
+    for from_right, found in ((False, first), (True, last)):
+        rows = np.flatnonzero((size >= length) if not from_right else (first >= 0))
+        for lo in range(0, len(rows), LANES):
+            some = rows[lo : lo + LANES]
+            found[some] = _search(index, symbols, start[some], size[some], document[some], length, from_right)
+    return first, last
+
+
+def _search(index: FMIndex, symbols: np.ndarray, start: np.ndarray, size: np.ndarray, document: np.ndarray, length: int, from_right: bool) -> np.ndarray:
+    """One lane a context: match backwards from the end of a window; where that fails, go on to the next window.
+
+    Past the place of failure from the left: every window up to there holds what was not found. One down from the right.
     """
-    n = len(start)
-    found = np.full(2 * n, -1)
-    for lo_lane in range(0, 2 * n, LANES):
-        lane = np.arange(lo_lane, min(2 * n, lo_lane + LANES))
-        of, from_right = lane >> 1, (lane & 1).astype(bool)
-        end = np.where(from_right, size[of], length)
-        at, lo, hi = end.copy(), np.zeros(len(lane), np.int64), np.full(len(lane), index.n)
-        live = np.flatnonzero(size[of] >= length)
-        while len(live):
-            c = of[live]
-            new_lo, new_hi = index.extend(symbols[start[c] + at[live] - 1], lo[live], hi[live])
-            some = new_hi > new_lo
-            good = some.copy()
-            good[some] = index.smallest(new_lo[some], new_hi[some]) < document[c[some]]
-            went, stuck = live[good], live[~good]
-            lo[went], hi[went] = new_lo[good], new_hi[good]
-            at[went] -= 1
-            done = went[end[went] - at[went] == length]
-            found[lane[done]] = at[done]
-            end[stuck] = np.where(from_right[stuck], end[stuck] - 1, at[stuck] + length)
-            at[stuck], lo[stuck], hi[stuck] = end[stuck], 0, index.n
-            over = stuck[(end[stuck] < length) | (end[stuck] > size[of[stuck]])]
-            closed = np.zeros(len(lane), bool)
-            closed[done] = closed[over] = True
-            live = live[~closed[live]]
-    return found[::2], found[1::2]
+    found = np.full(len(start), -1)
+    end = size.copy() if from_right else np.full(len(start), length)
+    at, lo, hi = end.copy(), np.zeros(len(start), np.int64), np.full(len(start), index.n)
+    live = np.arange(len(start))
+    while len(live):
+        new_lo, new_hi = index.extend(symbols[start[live] + at[live] - 1], lo[live], hi[live])
+        some = new_hi > new_lo
+        good = some.copy()
+        good[some] = index.smallest(new_lo[some], new_hi[some]) < document[live[some]]
+        went, stuck = live[good], live[~good]
+        lo[went], hi[went] = new_lo[good], new_hi[good]
+        at[went] -= 1
+        done = went[end[went] - at[went] == length]
+        found[done] = at[done]
+        end[stuck] = end[stuck] - 1 if from_right else at[stuck] + length
+        at[stuck], lo[stuck], hi[stuck] = end[stuck], 0, index.n
+        closed = np.zeros(len(start), bool)
+        closed[done] = True
+        closed[stuck[(end[stuck] < length) | (end[stuck] > size[stuck])]] = True
+        live = live[~closed[live]]
+    return found
 
 
 def search_shard(units: list[bytes], document: np.ndarray, gram: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
