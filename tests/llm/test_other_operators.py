@@ -26,7 +26,7 @@ def test_language_of_odd_texts(spark, docs, rows, empty):
     assert len(found) == len(rows)
     texts = dict(rows)
     for r in found:
-        lettered = r["doc_id"] is not None and bool(re.search(r"[^\W\d_]", texts[r["doc_id"]] or ""))
+        lettered = r["doc_id"] is not None and any(c.isalpha() for c in texts[r["doc_id"]] or "")
         if r["doc_id"] is not None:
             assert r["lang_pred"] == ("en" if lettered else "und")
     assert langid.identify(empty).count() == 0
