@@ -25,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import bloom, components, textscan
@@ -138,9 +138,29 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * common >= percent * (len(x) + len(y) - common))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    left = sets.select(F.col("node").alias("a"), F.col("hashes").alias("x"))
-    right = sets.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
-    return pairs.join(left, "a").join(right, "b").mapInArrow(compare, "a long, b long").toDF("u", "v")
+    light = sets.drop("hashes")
+    one = light.select(*[F.col(c).alias("a" if c == "node" else c) for c in light.columns])
+    other = light.select(*[F.col(c).alias("b" if c == "node" else f"{c}2") for c in light.columns])
+    near = materialize(pairs.join(one, "a").join(other, "b").where(_can_link(percent)).select("a", "b"), "near")
+    ends = near.select(F.col("a").alias("node")).unionAll(near.select(F.col("b").alias("node")))
+    held = sets.sparkSession.sparkContext.broadcast(bloom.of_keys(ends.distinct(), "node"))
+
+    def needed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(bloom.contains(held.value, batch.column("node").to_numpy().view(np.uint64))))
+
+    some = sets.select("node", "hashes").mapInArrow(needed, "node long, hashes binary")
+    left = some.select(F.col("node").alias("a"), F.col("hashes").alias("x"))
+    right = some.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
+    return near.join(left, "a").join(right, "b").mapInArrow(compare, "a long, b long").toDF("u", "v")
+
+
+def _can_link(percent: int) -> Column:
+    """Whether sizes and sketches (size, s0.. and size2, s02..) leave a link possible."""
+    differ = F.lit(0)
+    for i in range(SKETCH_WORDS):
+        differ = differ + F.bit_count(F.col(f"s{i}").bitwiseXOR(F.col(f"s{i}2")))
+    return differ * (100 + percent) <= (F.col("size") + F.col("size2")) * (100 - percent)
 
 
 def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -176,10 +196,9 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
         seen: set[int] = set()
         for batch, sets, offset, node in read(batches):
             held = bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64)) & (np.diff(offset) > 0)
-            first = np.zeros(len(held), bool)
-            first[np.unique(node, return_index=True)[1]] = True
-            rows = np.flatnonzero(held & first)
-            rows = rows[[x not in seen for x in node[rows].tolist()]] if len(rows) else rows
+            rows = np.flatnonzero(held)
+            rows = rows[np.unique(node[rows], return_index=True)[1]]
+            rows = rows[np.array([x not in seen for x in node[rows].tolist()], bool)]
             if len(seen) < 1_000_000:
                 seen.update(node[rows].tolist())
             size = np.diff(offset)[rows]
@@ -212,18 +231,20 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     wanted = context.broadcast(bloom.of_keys(lists.select("node").distinct(), "node"))
 
     def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A set of each wanted node; a few may come twice, from rows that the filters let through by chance."""
         for batch, sets, offset, node in read(batches):
             held = bloom.contains(wanted.value, node.view(np.uint64)) & (np.diff(offset) > 0) & bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64))
             rows = np.flatnonzero(held)
+            rows = rows[np.unique(node[rows], return_index=True)[1]]
             size = np.diff(offset)[rows]
             words = sketches(sets[textscan.expand(offset[rows], size)], np.concatenate([[0], np.cumsum(size)]))
             pieces = [sets[offset[i] : offset[i + 1]].tobytes() for i in rows.tolist()]
-            columns = [pa.array(node[rows]), batch.column("row").take(pa.array(rows)), pa.array(pieces, pa.binary()), pa.array(size.astype(np.int64)), *[pa.array(np.ascontiguousarray(w)) for w in words.T]]
-            yield pa.RecordBatch.from_arrays(columns, ["node", "row", "hashes", "size", *names])
+            columns = [pa.array(node[rows]), pa.array(pieces, pa.binary()), pa.array(size.astype(np.int64)), *[pa.array(np.ascontiguousarray(w)) for w in words.T]]
+            yield pa.RecordBatch.from_arrays(columns, ["node", "hashes", "size", *names])
 
     names = [f"s{i}" for i in range(SKETCH_WORDS)]
-    sets = docs.mapInArrow(sets_of, "node long, row long, hashes binary, size long, " + ", ".join(f"{x} long" for x in names))
-    sets = materialize(sets.join(nodes.select("node", "row"), ["node", "row"], "left_semi").dropDuplicates(["node"]).drop("row"), "sets")
+    sets = docs.mapInArrow(sets_of, "node long, hashes binary, size long, " + ", ".join(f"{x} long" for x in names))
+    sets = materialize(sets, "sets")
 
     links: DataFrame | None = None
     root = None
@@ -244,11 +265,10 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             here = here.select("key", "node", "part", "role").join(sets.drop("hashes"), "node")
             here = materialize(here, "open")
             other = here.select(*[F.col(x) if x == "key" else F.col(x).alias(f"{x}2") for x in here.columns])
-            differ = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(f"{x}2"))) for x in names[1:]), F.bit_count(F.col(names[0]).bitwiseXOR(F.col(f"{names[0]}2"))))
             can_link = (
                 (F.col("part") != F.col("part2"))
                 & F.expr(f"(role & {LOOKED_UP}) <> 0 and (role2 & {INDEXED}) <> 0")
-                & (differ * (100 + percent) <= (F.col("size") + F.col("size2")) * (100 - percent))
+                & _can_link(percent)
             )
             pairs = here.join(other, (here["key"] == other["key"]) & can_link).select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b"))
         found = materialize(_verified(materialize(pairs.distinct(), "pairs"), sets, percent), "found")
