@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import shutil
 import tempfile
 import time
@@ -42,6 +43,13 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def collect_garbage(spark: SparkSession) -> None:
+    """Let Spark delete the shuffle files of finished steps now, before a step that needs much disk."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+    time.sleep(1)
+
+
 def two_columns(df: DataFrame, key: str, value: str, keep: tuple[str, ...] = ()) -> DataFrame:
     """Only the columns that an operator reads, as doc_id and text, so that others cannot clash with its own.
 

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import bloom, components, textscan
-from sharecube.llm.common import materialize, two_columns
+from sharecube.llm.common import collect_garbage, materialize, two_columns
 
 INDEXED, LOOKED_UP = 1, 2
 SKETCH_WORDS = 8
@@ -149,6 +149,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         for batch in batches:
             yield batch.filter(pa.array(bloom.contains(held.value, batch.column("node").to_numpy().view(np.uint64))))
 
+    collect_garbage(sets.sparkSession)
     some = sets.select("node", "hashes").mapInArrow(needed, "node long, hashes binary")
     left = some.select(F.col("node").alias("a"), F.col("hashes").alias("x"))
     right = some.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
