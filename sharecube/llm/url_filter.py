@@ -7,8 +7,8 @@ divided by its length; it is compared with a threshold calibrated on the ruled U
 
 Everything is DataFrame expressions. The difference at order k is stored as the step from order k-1, so a
 URL's score is one sum over the grams found, without a choice of the longest gram by place. Steps are whole
-micro-units, so sums don't depend on order. Grams are keyed by a hash of ``gram_bits`` bits, which bounds the
-model that is broadcast: 2**gram_bits rows at most, whatever the input.
+micro-units, so sums don't depend on order. The model has a row for every gram of the ruled URLs and grows with
+them; it meets the grams of the URLs, counted by URL, in an ordinary join on the gram itself.
 
 Edge cases: a null URL, or one without ``://``, has empty host and path, fits no rule and is scored on its
 whole text (null: empty). An empty text, or no ruled URLs of one of the classes, gives ``allow``.
@@ -62,8 +62,8 @@ def _grams(df: DataFrame, order: int, *keep: str) -> DataFrame:
     )
 
 
-def train(labelled: DataFrame, *, order: int = 3, strength: float = 4.0, gram_bits: int = 17) -> DataFrame:
-    """Model (h, step) from distinct rows (s, accepted): step in micro-units, by hash of the gram."""
+def train(labelled: DataFrame, *, order: int = 3, strength: float = 4.0) -> DataFrame:
+    """Model (gram, step) from distinct rows (s, accepted): step in micro-units; a gram's length tells its order."""
     counts = (
         _grams(labelled, order, "accepted")
         .groupBy("k", "gram")
@@ -88,21 +88,15 @@ def train(labelled: DataFrame, *, order: int = 3, strength: float = 4.0, gram_bi
             "below",
         ).select("gram", "pa", "pr", "below", F.log(F.col("pa") / F.col("pr")).alias("ratio"))
         levels.append(level.select("gram", F.round((F.col("ratio") - F.col("below")) * MICRO).cast("long").alias("step")))
-    return (
-        reduce(DataFrame.unionAll, levels)
-        .groupBy(gram_hash(gram_bits).alias("h"))
-        .agg(F.max_by("step", F.struct(F.length("gram"), "gram")).alias("step"))
-    )
-
-
-def gram_hash(gram_bits: int) -> Column:
-    return F.pmod(F.xxhash64("gram"), F.lit(1 << gram_bits))
+    return reduce(DataFrame.unionAll, levels)
 
 
-def score(texts: DataFrame, model: DataFrame, *, order: int = 3, gram_bits: int = 17) -> DataFrame:
-    """(s, score) for distinct rows (s, ...): mean micro-units a character; ``s`` without a known gram is left out."""
-    found = _grams(texts.select("s"), order, "s").withColumn("h", gram_hash(gram_bits)).join(F.broadcast(model), "h")
-    return found.groupBy("s").agg((F.sum("step") / F.length("s")).alias("score"))
+def score(texts: DataFrame, model: DataFrame, *, order: int = 3) -> DataFrame:
+    """(s, score) for each distinct ``s``: mean micro-units a character; ``s`` without a known gram is left out."""
+    named = materialize(texts.select("s").distinct().withColumn("u", F.monotonically_increasing_id()), "texts")
+    found = _grams(named, order, "u").groupBy("u", "gram").agg(F.count("*").alias("times")).join(model, "gram")
+    total = found.groupBy("u").agg(F.sum(F.col("times") * F.col("step")).alias("total"))
+    return named.join(total, "u").select("s", (F.col("total") / F.length("s")).alias("score"))
 
 
 def filter_urls(
@@ -113,7 +107,6 @@ def filter_urls(
     rules: Sequence[tuple[str, str, str]] = RULES,
     order: int = 3,
     strength: float = 4.0,
-    gram_bits: int = 17,
 ) -> DataFrame:
     """(page_id, host, path, rule, verdict, score): the rule's verdict, else that of the model ratio."""
     text, host, path = url_parts(F.col("url"))
@@ -125,8 +118,8 @@ def filter_urls(
     )
     texts = base.select("s", (F.col("verdict") == "allow").alias("accepted")).distinct()
     labelled = texts.where(F.col("accepted").isNotNull())
-    model = materialize(train(labelled, order=order, strength=strength, gram_bits=gram_bits), "model")
-    scored = score(texts, model, order=order, gram_bits=gram_bits)
+    model = materialize(train(labelled, order=order, strength=strength), "model")
+    scored = materialize(score(texts, model, order=order), "scored")
     by_class = labelled.join(scored, "s").agg(
         *[
             F.coalesce(f(F.when(c, F.col("score"))), F.lit(0.0)).alias(n)

@@ -87,6 +87,16 @@ def test_url_model_equals_loops(spark):
         assert got[s] / url_filter.MICRO == pytest.approx(total / len(s), abs=1e-4)
 
 
+def test_url_model_keeps_every_gram(spark):
+    rng = np.random.default_rng(1)
+    texts = ["".join(chr(0x4E00 + c) for c in rng.integers(0, 20000, 60)) for _ in range(1000)]
+    model = url_filter.train(spark.createDataFrame([(s, i % 2 == 0) for i, s in enumerate(texts)], "s string, accepted boolean"))
+    grams = {("\x02" * 3 + s)[i + 3 - k : i + 4] for s in texts for i in range(len(s)) for k in range(4)}
+    assert len(grams) > 2**17 and {r["gram"] for r in model.select("gram").collect()} == grams
+    unseen = spark.createDataFrame([("\u0400" * 50,)], "s string")
+    assert url_filter.score(unseen, model).count() == 0
+
+
 def vectors(spark, rows):
     return spark.createDataFrame(rows, "vec_id long, embedding array<float>")
 
