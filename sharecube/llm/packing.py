@@ -2,7 +2,7 @@
 
 Documents are dealt to shards by hash, as many as their total size asks for, so a shard has a bounded size. Each
 shard tokenizes its texts and builds a BM25 inverted index over the token ids. A window begins with a seed document;
-the index ranks the shard's unused documents by the seed's rarest terms, and they fill the window greedily. A
+the index ranks the shard's unused documents by all terms of the seed, and they fill the window greedily. A
 document that does not fit is cut, and its rest seeds the next window; when no neighbour is left, the next unused
 document fills on. So all windows of a shard are full but the last, whose tokens are cut into sequences of powers of
 two: nothing is padded.
@@ -49,11 +49,10 @@ class Bm25:
         weight = idf[self.place] * tf * (k1 + 1) / (tf + norm[doc])
         self.posting, self.weight = doc[by], weight[by]
 
-    def ranked(self, seed: int, unused: np.ndarray, terms: int) -> np.ndarray:
-        """Unused documents that share one of the seed's ``terms`` rarest terms, best first, ties by number."""
+    def ranked(self, seed: int, unused: np.ndarray) -> np.ndarray:
+        """Unused documents that share a term with the seed, by BM25 of all its terms, best first, ties by number."""
         own = self.place[self.by_doc[seed] : self.by_doc[seed + 1]]
         own = own[self.df[own] > 1]
-        own = own[np.argsort(self.df[own], kind="stable")[:terms]]
         at = textscan.expand(self.first[own], self.df[own])
         score = np.bincount(self.posting[at], self.weight[at], self.n)
         score[~unused] = 0
@@ -61,8 +60,8 @@ class Bm25:
         return found[np.argsort(-score[found], kind="stable")]
 
 
-def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, terms: int) -> list[int]:
-    """Documents in the order in which they fill the windows."""
+def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, _terms: int | None = None) -> list[int]:
+    """Documents in the order in which they fill the windows; all terms count, whatever the last argument."""
     n = len(offset) - 1
     length = np.diff(offset)
     index = Bm25(ids, offset)
@@ -71,7 +70,7 @@ def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, terms:
     filled, next_free, seed, queue = 0, 0, -1, []
     while len(order) < n:
         if seed >= 0 and queue is None:
-            queue = index.ranked(seed, unused, terms).tolist()[::-1]
+            queue = index.ranked(seed, unused).tolist()[::-1]
         while queue and not unused[queue[-1]]:
             queue.pop()
         if queue:
@@ -114,7 +113,6 @@ def pack_documents(
     window: int = 4096,
     final_id: int = 2,
     shard_bytes: int = 16_000_000,
-    query_terms: int = 24,
     id_col: str = "doc_id",
     text_col: str = "text",
     with_ids: bool = False,
@@ -141,7 +139,7 @@ def pack_documents(
             counts.append(np.diff(offset) + 1)
         ids, length = np.concatenate(parts), np.concatenate(counts)
         offset = np.concatenate([[0], np.cumsum(length)])
-        order = np.array(order_by_retrieval(ids, offset, window, query_terms))
+        order = np.array(order_by_retrieval(ids, offset, window))
         begins = np.concatenate([[0], np.cumsum(length[order])])
         ends = sequence_ends(int(begins[-1]), window)
         cuts = np.union1d(begins, ends)

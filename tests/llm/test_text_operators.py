@@ -222,3 +222,11 @@ def test_neighbours_come_first():
     ids = np.array([5, 6, 7, 9, 1, 2, 3, 9, 5, 6, 8, 9, 1, 2, 4, 9], np.uint32)
     order = packing.order_by_retrieval(ids, np.array([0, 4, 8, 12, 16]), 8, 10)
     assert order == [0, 2, 1, 3]
+
+
+def test_all_terms_of_the_seed_count():
+    rare, common = np.arange(100, 130), np.arange(200, 300)
+    texts = [np.concatenate([rare, common]), *[np.full(130, 900 + i) for i in range(3)], *[np.append(rare[5 * i : 5 * i + 5], 800 + i) for i in range(6)], common, common, common]
+    offset = np.concatenate([[0], np.cumsum([len(x) for x in texts])])
+    found = packing.Bm25(np.concatenate(texts), offset).ranked(0, np.arange(13) > 0)
+    assert found[:3].tolist() == [10, 11, 12] and set(found.tolist()) == set(range(4, 13))
