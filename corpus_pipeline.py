@@ -2,12 +2,12 @@
 
 1. Language identification: texts without a letter, or of no learned language with any confidence, go.
 2. Line deduplication: of a line that stands in ten documents or more, the first occurrence stays.
-3. N-gram Jaccard join (five words, similarity 0.8): of each group of near copies the smallest id stays.
+3. N-gram Jaccard join (five words, similarity 0.8): of each group of near copies one row stays, of the smallest id.
 4. Suffix-array deduplication: bytes of 200-byte passages that stand elsewhere too go.
 5. Packing into sequences of 4096 tokens.
 
 Every stage but the last returns the columns of ``documents``; n_chars follows the text. A document whose text
-has become empty stays as a row. Rows with a null id count as their own groups.
+has become empty stays as a row. Null ids come after all others; rows without an id and without a word all stay.
 """
 
 from __future__ import annotations
@@ -37,9 +37,15 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def join_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     found = ngram_join.link_documents(docs, n=5, percent=80)
-    first = found.where((F.col("doc_id") == F.col("component_id")) | F.col("component_id").isNull()).select(F.col("row").alias("stays")).distinct()
-    placed = docs.withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
-    return placed.join(materialize(first, "stays"), F.col("row") == F.col("stays"), "left_semi").select(docs.columns)
+    rows = materialize(found.groupBy("root", "doc_id", "row").agg(F.count("*").alias("times")), "rows")
+    least = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
+    linked = rows.where("root is not null").groupBy("root").agg(F.min_by(F.struct("row", "times"), least).alias("r"))
+    apart = rows.where("root is null").select("row", F.when(F.col("doc_id").isNull(), 1).otherwise(F.col("times")).alias("times"))
+    stays = materialize(linked.select("r.row", "r.times").unionAll(apart), "stays").withColumnRenamed("row", "stays")
+    placed = docs.withColumn("row", F.xxhash64("doc_id", F.xxhash64("text"))).join(stays, F.col("row") == F.col("stays"))
+    rest = [c for c in docs.columns if c not in ("doc_id", "text")]
+    one = placed.where("times > 1").groupBy("doc_id", "text").agg(F.min(F.struct(*rest)).alias("r"))  # of repeated rows only
+    return placed.where("times = 1").select(docs.columns).unionAll(one.select("doc_id", "text", "r.*").select(docs.columns))
 
 
 def drop_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

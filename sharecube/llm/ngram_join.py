@@ -165,9 +165,10 @@ def _can_link(percent: int) -> Column:
 
 
 def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, row, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100.
+    """(doc_id, row, root, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100.
 
-    row is a hash of the id and the text's hash.
+    row is a hash of the id and the text's hash; root tells components apart where ids are null or repeat, and is
+    null for a text without shingles.
     """
     docs = two_columns(docs, id_col, text_col).withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
 
@@ -280,6 +281,6 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     root = root.withColumnRenamed("node", "in_node")
     placed = nodes.join(root, nodes["node"] == root["in_node"], "left").select("node", "least", F.coalesce("root", "node").alias("root"))
     name = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = materialize(materialize(placed, "placed").join(materialize(name, "names"), "root").select("node", "component_id"), "named")
+    named = materialize(materialize(placed, "placed").join(materialize(name, "names"), "root").select("node", "root", "component_id"), "named")
     out = members.join(named, "node", "left")
-    return out.select("doc_id", "row", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    return out.select("doc_id", "row", "root", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))

@@ -30,7 +30,7 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_join.link_documents(_table(spark, sf_dir, "documents"), n=3, percent=90).drop("row")
+    return ngram_join.link_documents(_table(spark, sf_dir, "documents"), n=3, percent=90).drop("row", "root")
 
 
 def op5_retrieval_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
