@@ -1,11 +1,15 @@
 """Packing documents into sequences by lexical retrieval.
 
 Documents are dealt to shards by hash, as many as their total size asks for, so a shard has a bounded size. Each
-shard tokenizes its texts and builds a BM25 inverted index over the token ids. A window begins with a seed document;
-the index ranks the shard's unused documents by all terms of the seed, and they fill the window greedily. A
-document that does not fit is cut, and its rest seeds the next window; when no neighbour is left, the next unused
-document fills on. So all windows of a shard are full but the last, whose tokens are cut into sequences of powers of
-two: nothing is padded.
+shard tokenizes its texts and keeps an inverted index over the token ids. A window begins with a seed document; every
+shard ranks its unused documents by BM25 of all the seed's terms, with statistics of the whole corpus, and the best
+of all shards fill the window. Several windows are filled at once, one by each chain: of all pairs of a seed and an
+unused document the best is taken first. A shard returns a prefix of its ranking, and is asked again where that was
+used up. A document that does not fit is cut, and its rest seeds the chain's next window; when no neighbour is left,
+the next unused document fills on. What the chains have left at the end is joined, and the last tokens are cut into
+sequences of powers of two: nothing is padded.
+
+Work grows with the number of windows times documents. The driver holds lengths and places of all documents.
 
 Edge cases: null and empty texts are the final id alone; documents may be longer than a window; repeated rows are
 packed each; null ids come last in a shard; an empty table gives an empty result.
@@ -13,6 +17,7 @@ packed each; null ids come last in a shard; an empty table gives an empty result
 
 from __future__ import annotations
 
+import heapq
 import zlib
 from collections.abc import Iterator
 
@@ -23,7 +28,7 @@ from pyspark.sql import functions as F
 
 from sharecube.llm import textscan
 from sharecube.llm.bpe import LowerCasedWords, loaded
-from sharecube.llm.common import two_columns
+from sharecube.llm.common import materialize, two_columns
 
 
 class Bm25:
@@ -106,6 +111,138 @@ def sequence_ends(total: int, window: int) -> np.ndarray:
     return np.array(ends, np.int64)
 
 
+ARRAYS = ("length", "tokens", "terms", "first", "doc", "tf")
+INDEX_SCHEMA = "shard long, doc_ids array<long>, " + ", ".join(f"{x} binary" for x in ARRAYS)
+
+
+def score_shard(row: dict, idf: np.ndarray, mean: float, unused: np.ndarray, seeds: list[np.ndarray], most: int, k1: float = 1.2, b: float = 0.75) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(seed, documents, scores): for each seed's terms the ``most`` best unused documents of the shard."""
+    length = np.frombuffer(row["length"], np.int64) - 1
+    terms, first = np.frombuffer(row["terms"], np.int64), np.frombuffer(row["first"], np.int64)
+    doc, tf = np.frombuffer(row["doc"], np.int32), np.frombuffer(row["tf"], np.int32)
+    n, df = len(length), np.diff(first)
+    weight = np.repeat(idf[terms], df) * tf * (k1 + 1) / (tf + k1 * (1 - b + b * length / max(mean, 1e-9))[doc])
+    dense = np.flatnonzero(df > max(n / 16, 8))  # terms of many documents are summed as a matrix product
+    column = np.full(len(terms), -1)
+    column[dense] = np.arange(len(dense))
+    table = np.zeros((len(dense), n))
+    for i, term in enumerate(dense.tolist()):
+        at = slice(first[term], first[term + 1])
+        table[i, doc[at]] = weight[at]
+    for begin in range(0, len(seeds), 128):
+        some = seeds[begin : begin + 128]
+        has, score = np.zeros((len(some), len(dense))), np.zeros((len(some), n))
+        for i, asked in enumerate(some):
+            at = np.searchsorted(terms, asked)
+            own = at[at < len(terms)]
+            own = own[terms[own] == asked[at < len(terms)]]
+            has[i, column[own][column[own] >= 0]] = 1
+            rare = own[column[own] < 0]
+            at = textscan.expand(first[rare], df[rare])
+            score[i] = np.bincount(doc[at], weight[at], n)
+        score += has @ table
+        score[:, ~unused] = 0
+        best = np.argpartition(-score, most - 1, axis=1)[:, :most] if most < n else np.broadcast_to(np.arange(n), score.shape)
+        for i in range(len(some)):
+            found = best[i][score[i, best[i]] > 0]
+            yield begin + i, found, score[i, found]
+
+
+def rankings(found: pa.Table, base: np.ndarray, most: int) -> dict[int, list[tuple[float, int]]]:
+    """For each seed the (-score, document) that are certain to be its best, worst first.
+
+    A shard that returned ``most`` documents may have more, none better than its last.
+    """
+    seed, doc, score = (found.column(c).to_numpy() for c in ("seed", "doc", "score"))
+    shard = np.searchsorted(base, doc, "right")
+    by = np.lexsort((doc, -score, seed))
+    limit: dict[int, float] = {}
+    group = np.lexsort((score, shard, seed))
+    starts = np.flatnonzero(np.diff(seed[group], prepend=-1) | np.diff(shard[group], prepend=-1))
+    sizes = np.diff(np.append(starts, len(group)))
+    for at in group[starts[sizes >= most]].tolist():
+        limit[int(seed[at])] = max(limit.get(int(seed[at]), 0.0), float(score[at]))
+    out: dict[int, list[tuple[float, int]]] = {}
+    for s, d, x in zip(seed[by].tolist(), doc[by].tolist(), score[by].tolist(), strict=True):
+        if x >= limit.get(s, 0.0):
+            out.setdefault(s, []).append((-x, d))
+    return {s: x[::-1] for s, x in out.items()}
+
+
+class Chains:
+    """Streams of documents that are cut into windows."""
+
+    def __init__(self, length: np.ndarray, number: int, window: int):
+        self.length, self.window = length, window
+        self.unused = np.ones(len(length), bool)
+        self.left, self.next_free = len(length), 0
+        self.order: list[list[int]] = [[] for _ in range(number)]
+        self.filled, self.seed = [0] * number, [-1] * number
+
+    def take(self, c: int, doc: int) -> bool:
+        """Append a document; true where it ends a window: its rest, if any, is the next seed."""
+        self.unused[doc] = False
+        self.left -= 1
+        self.order[c].append(doc)
+        self.filled[c] += int(self.length[doc])
+        if self.filled[c] < self.window:
+            return False
+        self.filled[c] %= self.window
+        self.seed[c] = doc if self.filled[c] else -1
+        return True
+
+    def take_next(self, c: int) -> bool:
+        """The next unused document fills on and is the seed; one without a term has no neighbours."""
+        while self.left:
+            while not self.unused[self.next_free]:
+                self.next_free += 1
+            self.seed[c] = self.next_free
+            if self.take(c, self.next_free):
+                return True
+            if self.length[self.seed[c]] > 1:
+                return False
+        return True
+
+    def fill(self, ask, shards: int, cap: int = 4_000_000) -> None:
+        """``ask(seeds, most)`` gives the rankings of unused documents."""
+        while self.left:
+            waiting = [c for c in range(len(self.order)) if self.left and not (self.seed[c] < 0 and self.take_next(c))]
+            most = max(4, -(-128 // shards))
+            while waiting and self.left:
+                now = waiting[: max(1, cap // (shards * most))]
+                lists = ask([self.seed[c] for c in now], most)
+                still, heap = waiting[len(now) :], []
+                for i, c in enumerate(now):
+                    if lists.get(i):
+                        heap.append((*lists[i].pop(), i))
+                    elif self.left and not self.take_next(c):
+                        still.append(c)
+                heapq.heapify(heap)
+                while heap:
+                    _, doc, i = heapq.heappop(heap)
+                    if self.unused[doc] and self.take(now[i], doc):
+                        continue
+                    if lists[i]:
+                        heapq.heappush(heap, (*lists[i].pop(), i))
+                    else:
+                        still.append(now[i])
+                waiting, most = still, most * 4
+
+    def places(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of each document: place of its first part, that part's length, place of the rest, which ends its chain."""
+        place, part, rest = (np.zeros(len(self.length), np.int64) for _ in range(3))
+        totals = [int(self.length[x].sum()) for x in self.order]
+        full = [x - x % self.window for x in totals]
+        at, tail = 0, sum(full)
+        for docs, total, whole in zip(self.order, totals, full, strict=True):
+            docs = np.array(docs, np.int64)
+            begin = np.cumsum(self.length[docs]) - self.length[docs]
+            place[docs], part[docs] = at + begin, np.clip(whole - begin, 0, self.length[docs])
+            rest[docs] = tail + np.maximum(begin - whole, 0)
+            at, tail = at + whole, tail + total - whole
+        return place, part, rest
+
+
 def pack_documents(
     docs: DataFrame,
     path: str,
@@ -113,56 +250,123 @@ def pack_documents(
     window: int = 4096,
     final_id: int = 2,
     shard_bytes: int = 16_000_000,
+    chains: int = 4096,
     id_col: str = "doc_id",
     text_col: str = "text",
     with_ids: bool = False,
 ) -> DataFrame:
     """(doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset[, ids]) of each piece of a document."""
     docs = two_columns(docs, id_col, text_col)
+    context = docs.sparkSession.sparkContext
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     shards = max(1, -(-size // shard_bytes))
     dealt = docs.withColumn("shard", F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)))
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids binary" * with_ids
 
-    def pack(table: pa.Table) -> pa.Table:
-        table = table.sort_by([("doc_id", "ascending")])
-        shard = table.column("shard")[0].as_py()
+    def build(table: pa.Table) -> pa.Table:
+        table = table.sort_by([("doc_id", "ascending"), ("text", "ascending")])
         coder = loaded(LowerCasedWords, path)
-        parts: list[np.ndarray] = []
-        counts: list[np.ndarray] = []
+        parts, counts = [], []
         for batch in textscan.slices(iter(table.combine_chunks().to_batches())):
             ids, offset = coder.encode(*textscan.utf8(batch.column("text")))
-            n = batch.num_rows
-            out = np.full(len(ids) + n, final_id, np.uint32)
-            out[np.arange(len(ids)) + np.repeat(np.arange(n), np.diff(offset))] = ids
-            parts.append(out)
-            counts.append(np.diff(offset) + 1)
-        ids, length = np.concatenate(parts), np.concatenate(counts)
-        offset = np.concatenate([[0], np.cumsum(length)])
-        order = np.array(order_by_retrieval(ids, offset, window))
-        begins = np.concatenate([[0], np.cumsum(length[order])])
-        ends = sequence_ends(int(begins[-1]), window)
-        cuts = np.union1d(begins, ends)
-        lo, hi = cuts[:-1], cuts[1:]
-        which = np.searchsorted(begins, lo, "right") - 1
-        doc = order[which]
-        start = lo - begins[which]
-        sequence = np.searchsorted(ends, lo, "right")
-        offset_in = lo - np.concatenate([[0], ends])[sequence]
-        raw = memoryview(ids.astype("<u4").tobytes())
-        at = (offset[doc] + start) * 4
-        pieces = [raw[a:b] for a, b in zip(at.tolist(), (at + (hi - lo) * 4).tolist(), strict=True)]
+            parts.append(np.asarray(ids, np.uint32))
+            counts.append(np.diff(offset))
+        ids, length = np.concatenate(parts), np.concatenate(counts).astype(np.int64)
+        n = len(length)
+        row = np.repeat(np.arange(n), length)
+        tokens = np.full(len(ids) + n, final_id, np.uint32)
+        tokens[np.arange(len(ids)) + row] = ids
+        pair, tf = np.unique(ids.astype(np.int64) * n + row, return_counts=True)
+        terms, first = np.unique(pair // n, return_index=True)
+        first = np.append(first, len(pair)).astype(np.int64)
+        arrays = (length + 1, tokens, terms.astype(np.int64), first, (pair % n).astype(np.int32), tf.astype(np.int32))
+        columns = {"shard": pa.array([table.column("shard")[0].as_py()], pa.int64()), "doc_ids": pa.ListArray.from_arrays(pa.array([0, n], pa.int32()), table.column("doc_id").combine_chunks())}
+        return pa.table(columns | {k: pa.array([v.tobytes()], pa.binary()) for k, v in zip(ARRAYS, arrays, strict=True)})
+
+    def by_row(function):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for i in range(batch.num_rows):
+                    yield from function({c: batch.column(c)[i].as_py() for c in batch.schema.names})
+
+        return run
+
+    def frequencies(row: dict) -> Iterator[pa.RecordBatch]:
+        yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(row["terms"], np.int64)), pa.array(np.diff(np.frombuffer(row["first"], np.int64)))], ["term", "df"])
+
+    index = materialize(dealt.groupBy("shard").applyInArrow(build, INDEX_SCHEMA), "shards")
+    known = sorted(index.select("shard", "length").collect(), key=lambda r: r["shard"])
+    if not known:
+        return docs.sparkSession.createDataFrame([], schema)
+    lengths = [np.frombuffer(r["length"], np.int64) for r in known]
+    ends_of = np.cumsum([len(x) for x in lengths])
+    base = {r["shard"]: int(e) - len(x) for r, e, x in zip(known, ends_of, lengths, strict=True)}
+    length = np.concatenate(lengths)
+    n, mean = len(length), float(length.mean() - 1)
+    counted = index.select("terms", "first").mapInArrow(by_row(frequencies), "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).toArrow()
+    term, df = counted.column("term").to_numpy(), counted.column("df").to_numpy()
+    idf = np.zeros(int(term.max(initial=0)) + 1)
+    idf[term] = np.log1p((n - df + 0.5) / (df + 0.5))
+    state = Chains(length, min(chains, max(1, int(length.sum()) // (8 * window))), window)
+
+    def ask(seeds: list[int], most: int) -> dict[int, list[tuple[float, int]]]:
+        wanted = np.array(seeds)
+
+        def terms_of(row: dict) -> Iterator[pa.RecordBatch]:
+            ends = np.cumsum(np.frombuffer(row["length"], np.int64))
+            at, tokens = base[row["shard"]], np.frombuffer(row["tokens"], np.uint32)
+            here = [(i, s - at) for i, s in enumerate(wanted.tolist()) if at <= s < at + len(ends)]
+            lists = [np.unique(tokens[(ends[d - 1] if d else 0) : ends[d] - 1]).tobytes() for _, d in here]
+            yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in here], pa.int64()), pa.array(lists, pa.binary())], ["seed", "terms"])
+
+        rows = index.select("shard", "length", "tokens").mapInArrow(by_row(terms_of), "seed long, terms binary").collect()
+        lists = {r["seed"]: np.frombuffer(r["terms"], np.uint32).astype(np.int64) for r in rows}
+        sent = context.broadcast((idf, np.packbits(state.unused), [lists[i] for i in range(len(seeds))]))
+
+        def scored(row: dict) -> Iterator[pa.RecordBatch]:
+            idf, bits, asked = sent.value
+            at, count = base[row["shard"]], len(row["length"]) // 8
+            unused = np.unpackbits(bits, count=n)[at : at + count].astype(bool)
+            for seed, found, score in score_shard(row, idf, mean, unused, asked, most):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(found), seed)), pa.array(at + found.astype(np.int64)), pa.array(score)], ["seed", "doc", "score"])
+
+        found = index.select("shard", "length", "terms", "first", "doc", "tf").mapInArrow(by_row(scored), "seed long, doc long, score double").toArrow()
+        sent.destroy()
+        return rankings(found, ends_of, most)
+
+    state.fill(ask, len(known))
+    ends = sequence_ends(int(length.sum()), window)
+    sent = context.broadcast((*state.places(), ends))
+
+    def pieces(row: dict) -> Iterator[pa.RecordBatch]:
+        size = np.frombuffer(row["length"], np.int64)
+        at = slice(base[row["shard"]], base[row["shard"]] + len(size))
+        place, part, rest, ends = sent.value
+        doc = np.tile(np.arange(len(size)), 2)
+        begin, long = np.concatenate([place[at], rest[at]]), np.concatenate([part[at], size - part[at]])
+        start = np.concatenate([np.zeros(len(size), np.int64), part[at]])
+        keep = long > 0
+        doc, begin, long, start = doc[keep], begin[keep], long[keep], start[keep]
+        first = np.searchsorted(ends, begin, "right")
+        count = np.searchsorted(ends, begin + long, "left") - first + 1
+        of, sequence = np.repeat(np.arange(len(doc)), count), textscan.expand(first, count)
+        opens = np.concatenate([[0], ends])[sequence]
+        lo, hi = np.maximum(begin[of], opens), np.minimum(begin[of] + long[of], ends[sequence])
+        start, doc = start[of] + lo - begin[of], doc[of]
+        raw = memoryview(row["tokens"])
+        byte = ((np.cumsum(size) - size)[doc] + start) * 4
+        parts = [raw[a:b] for a, b in zip(byte.tolist(), (byte + (hi - lo) * 4).tolist(), strict=True)]
         columns = {
-            "doc_id": table.column("doc_id").take(pa.array(doc)),
+            "doc_id": pa.array(row["doc_ids"], pa.int64()).take(pa.array(doc)),
             "start": pa.array(start, pa.int64()),
             "length": pa.array(hi - lo, pa.int64()),
-            "ids_crc32": pa.array([zlib.crc32(p) for p in pieces], pa.int64()),
-            "doc_tokens": pa.array(length[doc], pa.int64()),
-            "sequence_id": pa.array((shard << 32) + sequence, pa.int64()),
-            "offset": pa.array(offset_in, pa.int64()),
+            "ids_crc32": pa.array([zlib.crc32(p) for p in parts], pa.int64()),
+            "doc_tokens": pa.array(size[doc], pa.int64()),
+            "sequence_id": pa.array(sequence, pa.int64()),
+            "offset": pa.array(lo - opens, pa.int64()),
         }
         if with_ids:
-            columns["ids"] = pa.array([bytes(p) for p in pieces], pa.binary())
-        return pa.table(columns)
+            columns["ids"] = pa.array([bytes(p) for p in parts], pa.binary())
+        yield pa.RecordBatch.from_pydict(columns)
 
-    return dealt.groupBy("shard").applyInArrow(pack, schema)
+    return index.select("shard", "doc_ids", "length", "tokens").mapInArrow(by_row(pieces), schema)

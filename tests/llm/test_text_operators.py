@@ -230,3 +230,13 @@ def test_all_terms_of_the_seed_count():
     offset = np.concatenate([[0], np.cumsum([len(x) for x in texts])])
     found = packing.Bm25(np.concatenate(texts), offset).ranked(0, np.arange(13) > 0)
     assert found[:3].tolist() == [10, 11, 12] and set(found.tolist()) == set(range(4, 13))
+
+
+def test_neighbours_come_from_every_shard(spark):
+    rng = np.random.default_rng(4)
+    texts = [" ".join("".join(map(chr, rng.integers(97, 123, 6))) for _ in range(30)) for _ in range(24)]
+    twins = spark.createDataFrame([(i, texts[i % 24]) for i in range(48)], "doc_id long, text string")
+    of = {}
+    for r in packing.pack_documents(twins, WORDS, window=100, shard_bytes=1300, chains=1).collect():
+        of.setdefault(r["doc_id"], set()).add(r["sequence_id"])
+    assert sum(any(a == b or abs(a - b) == 1 for a in of[i] for b in of[i + 24]) for i in range(24)) >= 22
