@@ -1,3 +1,4 @@
+import inspect
 import math
 import re
 from collections import Counter
@@ -97,6 +98,10 @@ def test_url_model_keeps_every_gram(spark):
     assert url_filter.score(unseen, model).count() == 0
 
 
+def test_error_bound_of_codes():
+    assert inspect.signature(rabitq.search).parameters["epsilon"].default >= 4.0
+
+
 def vectors(spark, rows):
     return spark.createDataFrame(rows, "vec_id long, embedding array<float>")
 
