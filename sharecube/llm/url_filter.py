@@ -51,6 +51,11 @@ def longest_rule(host: Column, path: Column, rules: Sequence[tuple[str, str, str
     return F.coalesce(*cases) if cases else F.lit(None).cast("struct<rule:string,verdict:string>")
 
 
+def _weighted(labelled: DataFrame) -> DataFrame:
+    """Distinct (s, accepted) and their number of rows."""
+    return labelled.groupBy("s", "accepted").agg(F.count("*").alias("rows"))
+
+
 def _grams(df: DataFrame, order: int, *keep: str) -> DataFrame:
     """A row for each place of ``s`` and each context length 0..order: gram (context and character), k."""
     padded = F.concat(F.lit("\u0002" * order), F.col("s"))
@@ -63,11 +68,11 @@ def _grams(df: DataFrame, order: int, *keep: str) -> DataFrame:
 
 
 def train(labelled: DataFrame, *, order: int = 3, strength: float = 4.0) -> DataFrame:
-    """Model (gram, step) from distinct rows (s, accepted): step in micro-units; a gram's length tells its order."""
+    """Model (gram, step) from all rows (s, accepted), each counted: step in micro-units; a gram's length tells its order."""
     counts = (
-        _grams(labelled, order, "accepted")
+        _grams(_weighted(labelled), order, "accepted", "rows")
         .groupBy("k", "gram")
-        .agg(F.sum(F.col("accepted").cast("long")).alias("na"), F.sum((~F.col("accepted")).cast("long")).alias("nr"))
+        .agg(F.sum(F.when(F.col("accepted"), F.col("rows")).otherwise(0)).alias("na"), F.sum(F.when(F.col("accepted"), 0).otherwise(F.col("rows"))).alias("nr"))
     )
     total = counts.withColumn("ctx", F.expr("substring(gram, 1, k)"))
     context = total.groupBy("k", "ctx").agg(F.sum("na").alias("ca"), F.sum("nr").alias("cr"))
@@ -116,20 +121,24 @@ def filter_urls(
         .withColumn("r", longest_rule(F.col("host"), F.col("path"), rules))
         .select("page_id", "s", "host", "path", "r.rule", "r.verdict")
     )
-    texts = base.select("s", (F.col("verdict") == "allow").alias("accepted")).distinct()
+    texts = base.select("s", (F.col("verdict") == "allow").alias("accepted"))
     labelled = texts.where(F.col("accepted").isNotNull())
     model = materialize(train(labelled, order=order, strength=strength), "model")
     scored = materialize(score(texts, model, order=order), "scored")
-    by_class = labelled.join(scored, "s").agg(
+    ruled = _weighted(labelled).join(scored, "s")
+    means = ruled.groupBy("accepted").agg((F.sum(F.col("rows") * F.col("score")) / F.sum("rows")).alias("mean"))
+    spreads = (
+        ruled.join(F.broadcast(means), "accepted")
+        .groupBy("accepted", "mean")
+        .agg(F.sqrt(F.sum(F.col("rows") * (F.col("score") - F.col("mean")) ** 2) / F.sum("rows")).alias("sd"))
+    )
+    by_class = spreads.agg(
         *[
-            F.coalesce(f(F.when(c, F.col("score"))), F.lit(0.0)).alias(n)
-            for n, f, c in (
-                ("ma", F.avg, F.col("accepted")), ("sa", F.stddev_pop, F.col("accepted")),
-                ("mr", F.avg, ~F.col("accepted")), ("sr", F.stddev_pop, ~F.col("accepted")),
-            )
+            F.coalesce(F.max(F.when(c, F.col(x))), F.lit(0.0)).alias(n)
+            for n, x, c in (("ma", "mean", F.col("accepted")), ("sa", "sd", F.col("accepted")), ("mr", "mean", ~F.col("accepted")), ("sr", "sd", ~F.col("accepted")))
         ],
-        (F.count(F.when(F.col("accepted"), 1)) * F.count(F.when(~F.col("accepted"), 1)) > 0).alias("both"),
-    )
+        (F.count("*") == 2).alias("both"),
+    )
     spread = F.col("sa") + F.col("sr")
     middle = F.when(spread > 0, (F.col("ma") * F.col("sr") + F.col("mr") * F.col("sa")) / spread).otherwise((F.col("ma") + F.col("mr")) / 2)
     limit = by_class.select(F.when(F.col("both"), middle).alias("threshold"))

@@ -98,6 +98,16 @@ def test_url_model_keeps_every_gram(spark):
     assert url_filter.score(unseen, model).count() == 0
 
 
+def test_url_model_counts_all_rows(spark):
+    def steps(rows):
+        return {r["gram"]: r["step"] for r in url_filter.train(spark.createDataFrame(rows, "s string, accepted boolean"), order=0).collect()}
+
+    rows = [("ab", True)] * 5 + [("bc", False)] * 2
+    prob = lambda hit, seen: (hit + 4 / 256) / (seen + 4)
+    want = {"a": (5, 0), "b": (5, 2), "c": (0, 2)}
+    assert steps(rows) == {g: round(math.log(prob(a, 10) / prob(r, 4)) * url_filter.MICRO) for g, (a, r) in want.items()}
+
+
 def test_error_bound_of_codes():
     assert inspect.signature(rabitq.search).parameters["epsilon"].default >= 4.0
 
