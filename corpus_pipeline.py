@@ -36,7 +36,7 @@ def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def join_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    found = ngram_join.link_documents(docs, n=5, percent=80)
+    found = ngram_join.link_documents(docs, n=5, percent=80, with_root=True)
     rows = materialize(found.groupBy("root", "doc_id", "row").agg(F.count("*").alias("times")), "rows")
     least = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
     linked = rows.where("root is not null").groupBy("root").agg(F.min_by(F.struct("row", "times"), least).alias("r"))

@@ -164,8 +164,8 @@ def _can_link(percent: int) -> Column:
     return differ * (100 + percent) <= (F.col("size") + F.col("size2")) * (100 - percent)
 
 
-def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, row, root, n_shingles, component_id): components of links of Jaccard similarity >= percent / 100.
+def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text", with_root: bool = False) -> DataFrame:
+    """(doc_id, row, n_shingles, component_id[, root]): components of links of Jaccard similarity >= percent / 100.
 
     row is a hash of the id and the text's hash; root tells components apart where ids are null or repeat, and is
     null for a text without shingles.
@@ -283,4 +283,4 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     name = placed.groupBy("root").agg(F.min("least").alias("component_id"))
     named = materialize(materialize(placed, "placed").join(materialize(name, "names"), "root").select("node", "root", "component_id"), "named")
     out = members.join(named, "node", "left")
-    return out.select("doc_id", "row", "root", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    return out.select("doc_id", "row", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), *["root"] * with_root)
