@@ -3,21 +3,21 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import shutil
 import tempfile
-import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own_dir: str | None = None
-_collected = 0.0
+
+#: Spark deletes the shuffle files of a query at its end where this is set.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir``, or our own where it is unset."""
+    """Folder that driver and executors share: ``spark.checkpoint.dir``; on one machine our own where it is unset."""
     global _own_dir
     set_dir = spark.conf.get("spark.checkpoint.dir", None)
     if not set_dir:
@@ -25,6 +25,8 @@ def shared_dir(spark: SparkSession) -> str:
         set_dir = found.get() if found.isDefined() else None
     if set_dir:
         return set_dir.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
     if _own_dir is None:
         _own_dir = tempfile.mkdtemp(prefix="sharecube-")
         atexit.register(shutil.rmtree, _own_dir, True)
@@ -32,22 +34,30 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back: cuts lineage, survives lost executors."""
+    """Write ``df`` once to the shared folder and read it back: cuts lineage, survives lost executors.
+
+    The shuffle files of the write are deleted at its end: what follows reads the table.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/sharecube/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    global _collected
-    if time.monotonic() - _collected > 10:  # lets Spark delete the shuffle files of finished steps
-        spark.sparkContext._jvm.System.gc()
-        _collected = time.monotonic()
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def collect_garbage(spark: SparkSession) -> None:
-    """Let Spark delete the shuffle files of finished steps now, before a step that needs much disk."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-    time.sleep(1)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def release(*tables: DataFrame | None) -> None:
+    """Delete tables that :func:`materialize` returned and nothing reads any more."""
+    for table in tables:
+        if table is not None:
+            spark = table.sparkSession
+            path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(table._written_at)
+            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def two_columns(df: DataFrame, key: str, value: str, keep: tuple[str, ...] = ()) -> DataFrame:

@@ -1,17 +1,19 @@
 """Nearest neighbours by inner product with randomly rotated one-bit codes.
 
-Vectors are centred on the mean, normed and rotated at random; the signs are the code. With the code's own inner
-product with its vector as a correction, a query's inner product is estimated from the bits alone, within a bound
-that holds with high probability (``epsilon`` standard errors of a random rotation). In a block only vectors whose
-upper bound reaches the k-th best of the first exact scores are scored again, exactly; so recall falls short of 1
-only where the bound fails.
+Vectors are centred on the mean, normed and rotated at random; the signs are the code, packed to 64-bit words. A
+query is rotated too, and its components rounded to ``QUERY_BITS`` bits, a bit plane each. The inner product of a code
+and a query is a weighted sum of the counts of common bits; divided by the code's own inner product with its vector
+it estimates the query's, within ``epsilon`` standard errors of a random rotation (which holds with high probability)
+plus the greatest error that rounding can make. Only vectors whose upper bound reaches the k-th best exact score so
+far are scored again, exactly; so recall falls short of 1 only where the bound fails.
 
-Queries and vectors meet block by block; equal vectors of a block are scored once, and of each the smallest ids
-stay that a list of k can hold. Lists are merged by a limited window.
+Equal vectors are one entry of the index, with the smallest ids that a list of k can hold. Queries are dealt to
+blocks, entries to ``RANGES`` ranges: a task folds all entries of a range into one list for each query of a block, so
+lists are merged from ``RANGES`` ones whatever the number of partitions.
 
 Edge cases: vectors that are null, zero, of another length than most, or with null or non-finite components take no
 part; with fewer than k candidates all are found; ties go to smaller ids; rows that repeat an id are one candidate,
-with the least of their vectors; an empty table gives an empty result.
+with the least of their vectors; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -25,6 +27,11 @@ from pyspark.sql import functions as F
 
 from sharecube.llm.common import materialize
 
+#: Bits that a component of a query is rounded to, and ranges of the index that are folded apart.
+QUERY_BITS, RANGES = 6, 8
+#: Queries that are estimated at once against a batch of codes.
+SLAB = 128
+
 
 def rotation(dim: int, seed: int) -> np.ndarray:
     q, r = np.linalg.qr(np.random.default_rng(seed).standard_normal((dim, dim)))
@@ -42,10 +49,123 @@ def usable(vectors: DataFrame, id_col: str, vector_col: str) -> tuple[DataFrame,
     return rows.where(F.size(v) == dim).groupBy("id").agg(F.min("v").alias("v")), dim
 
 
+def distinct_vectors(rows: DataFrame, most: int) -> DataFrame:
+    """(ids, v): each different vector with its ``most`` smallest ids, cut down before they are shuffled."""
+    order = Window.partitionBy("v").orderBy("id")
+    few = rows.withColumn("n", F.row_number().over(order)).where(F.col("n") <= most)
+    return few.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")).select("ids", "v")
+
+
 def _matrix(column: pa.Array, dim: int) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
 
 
+def _words(bits: np.ndarray) -> np.ndarray:
+    """Rows of bits as rows of 64-bit words."""
+    packed = np.packbits(bits, axis=1, bitorder="little")
+    out = np.zeros((len(bits), -(-bits.shape[1] // 64) * 8), np.uint8)
+    out[:, : packed.shape[1]] = packed
+    return out.view(np.uint64)
+
+
+class Coder:
+    """Codes of vectors, and estimates with bounds for queries."""
+
+    def __init__(self, centre: np.ndarray, seed: int, epsilon: float):
+        self.dim, self.centre, self.epsilon = len(centre), centre, epsilon
+        self.turn = rotation(self.dim, seed)
+
+    def encode(self, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(words, (norm, own inner product, inner product with the centre)) of each vector."""
+        away = v - self.centre
+        norm = np.sqrt((away**2).sum(axis=1))
+        turned = (away / np.maximum(norm, 1e-300)[:, None]) @ self.turn
+        return _words(turned > 0), np.stack([norm, np.abs(turned).sum(axis=1) / np.sqrt(self.dim), v @ self.centre], axis=1)
+
+    def prepare(self, q: np.ndarray) -> dict[str, np.ndarray]:
+        """Bit planes of the queries, and what turns counts into estimates."""
+        away = q - self.centre
+        turned = away @ self.turn
+        low = turned.min(axis=1, keepdims=True)
+        step = np.maximum((turned.max(axis=1, keepdims=True) - low) / (2**QUERY_BITS - 1), 1e-300)
+        level = np.rint((turned - low) / step).astype(np.int64)
+        rounded = low + step * level
+        return {
+            "planes": np.stack([_words(((level >> j) & 1).astype(bool)) for j in range(QUERY_BITS)]),
+            "low": low[:, 0], "step": step[:, 0], "sum": rounded.sum(axis=1),
+            "norm": np.sqrt((away**2).sum(axis=1)), "lost": np.sqrt(((turned - rounded) ** 2).sum(axis=1)),
+            "rest": q @ self.centre - self.centre @ self.centre,
+        }
+
+    def bounds(self, p: dict[str, np.ndarray], some: slice, words: np.ndarray, scalars: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(estimates, upper bounds) of the inner products of some queries with the coded vectors."""
+        common = np.zeros((len(p["low"][some]), len(words)), np.int32)
+        for j in range(QUERY_BITS):
+            for w in range(words.shape[1]):
+                common += np.bitwise_count(words[None, :, w] & p["planes"][j][some, None, w]).astype(np.int32) << j
+        ones = np.bitwise_count(words).sum(axis=1, dtype=np.int64)
+        norm, own, with_centre = scalars.T
+        own = np.maximum(own, 1e-9)
+        dot = 2 * (p["low"][some, None] * ones + p["step"][some, None] * common) - p["sum"][some, None]
+        estimate = dot * (norm / own / np.sqrt(self.dim)) + with_centre + p["rest"][some, None]
+        noise = np.sqrt(np.maximum(1 - own**2, 0)) * self.epsilon / np.sqrt(max(self.dim - 1, 1))
+        upper = estimate + (p["norm"][some, None] * noise + p["lost"][some, None]) * (norm / own)
+        return estimate, upper + 1e-9 * (1 + np.abs(upper))
+
+
+class Fold:
+    """The best entries of a stream for each query of a block."""
+
+    def __init__(self, coder: Coder, k: int, ids: np.ndarray, q: np.ndarray):
+        self.coder, self.k, self.ids, self.q = coder, k, ids, q
+        self.prepared = coder.prepare(q)
+        self.limit = np.full(len(ids), -np.inf)
+        self.best = [(np.zeros(0), np.zeros(0, np.int64)) for _ in range(len(ids))]
+        self.of_limit = [np.zeros(0) for _ in range(len(ids))]
+
+    def _score(self, i: int, rows: np.ndarray, v: np.ndarray, start: np.ndarray, count: np.ndarray, flat: np.ndarray) -> None:
+        """Score entries exactly and keep the k best ids; the limit is that of k+1 entries, as one may be the query."""
+        score = (v[rows] * self.q[i]).sum(axis=1)
+        top = np.concatenate([self.of_limit[i], score])
+        if len(top) > self.k:
+            top = np.partition(top, len(top) - self.k - 1)[len(top) - self.k - 1 :]
+            self.limit[i] = top[0]
+        self.of_limit[i] = top
+        good = score >= self.limit[i]
+        rows, score = rows[good], score[good]
+        at = _spread(start[rows], count[rows])
+        ids, score = flat[at], np.repeat(score, count[rows])
+        other = ids != self.ids[i]
+        score, ids = np.concatenate([self.best[i][0], score[other]]), np.concatenate([self.best[i][1], ids[other]])
+        order = np.lexsort((ids, -score))[: self.k]
+        self.best[i] = score[order], ids[order]
+
+    def add(self, v: np.ndarray, words: np.ndarray, scalars: np.ndarray, count: np.ndarray, flat: np.ndarray) -> None:
+        start = np.cumsum(count) - count
+        first = min(8 * (self.k + 1), len(v))
+        for lo in range(0, len(self.ids), SLAB):
+            some = slice(lo, lo + SLAB)
+            estimate, upper = self.coder.bounds(self.prepared, some, words, scalars)
+            for j, i in enumerate(range(lo, min(lo + SLAB, len(self.ids)))):
+                rest = np.ones(len(v), bool)
+                if not np.isfinite(self.limit[i]):
+                    likely = np.argpartition(-estimate[j], first - 1)[:first]
+                    self._score(i, likely, v, start, count, flat)
+                    rest[likely] = False
+                rows = np.flatnonzero(rest & (upper[j] >= self.limit[i]))
+                if len(rows):
+                    self._score(i, rows, v, start, count, flat)
+
+    def found(self) -> pa.RecordBatch:
+        size = [len(s) for s, _ in self.best]
+        columns = [pa.array(np.repeat(self.ids, size)), pa.array(np.concatenate([x for _, x in self.best])), pa.array(np.concatenate([s for s, _ in self.best]))]
+        return pa.RecordBatch.from_arrays(columns, ["query_id", "vec_id", "score"])
+
+
+def _spread(start: np.ndarray, count: np.ndarray) -> np.ndarray:
+    return np.arange(count.sum()) - np.repeat(np.cumsum(count) - count - start, count)
+
+
 def search(
     vectors: DataFrame,
     *,
@@ -55,114 +175,76 @@ def search(
     vector_col: str = "embedding",
     seed: int = 7,
     epsilon: float = 4.0,
-    block: int = 8192,
-    query_block: int = 512,
+    query_block: int = 4096,
 ) -> DataFrame:
     """(query_id, rank, vec_id, score): for ids divisible by ``every`` the k best of all other vectors."""
     rows, dim = usable(vectors, id_col, vector_col)
     spark = vectors.sparkSession
+    rows = materialize(rows, "vectors")
 
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total, n = np.zeros(dim), 0
         for batch in batches:
-            total = _matrix(batch.column("v"), dim).sum(axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(dim)), pa.array(total), pa.array(np.full(dim, batch.num_rows))], ["i", "total", "n"])
+            total, n = total + _matrix(batch.column("v"), dim).sum(axis=0), n + batch.num_rows
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(dim)), pa.array(total), pa.array(np.full(dim, n))], ["i", "total", "n"])
 
     parts = rows.mapInArrow(sums, "i long, total double, n long").groupBy("i").agg(F.sum("total").alias("total"), F.sum("n").alias("n")).orderBy("i").collect()
-    if not parts:
+    if not parts or not parts[0]["n"]:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    n = parts[0]["n"]
-    centre = np.array([p["total"] / n for p in parts])
-    turn = rotation(dim, seed)
-
-    def blocks_of(size: int, encoded: bool):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for table in _whole_blocks(batches, size):
-                ids, v = table.column("id").to_numpy(), _matrix(table.column("v").combine_chunks(), dim)
-                columns = {"ids": ids.astype(np.int64).tobytes(), "vectors": v.tobytes()}
-                if encoded:
-                    away = v - centre
-                    norm = np.sqrt((away**2).sum(axis=1))
-                    turned = (away / np.maximum(norm, 1e-300)[:, None]) @ turn
-                    columns["codes"] = np.packbits(turned > 0, axis=1).tobytes()
-                    columns["scalars"] = np.stack([norm, np.abs(turned).sum(axis=1) / np.sqrt(dim), v @ centre]).tobytes()
-                yield pa.RecordBatch.from_pylist([columns])
-
-        return run
-
-    n_blocks = -(-n // block)
-    index = rows.repartition(n_blocks, "id").mapInArrow(blocks_of(block, True), "ids binary, vectors binary, codes binary, scalars binary")
-    index = materialize(index.withColumn("b", F.monotonically_increasing_id()), "codes")
-    queries = rows.where(F.pmod("id", F.lit(every)) == 0)
-    queries = queries.repartition(max(1, -(-n // (every * query_block))), "id").mapInArrow(blocks_of(query_block, False), "ids binary, vectors binary")
-    numbers = [r[0] for r in index.select("b").collect()]  # one for each block of vectors
-    asked = queries.select(F.col("ids").alias("q_ids"), F.col("vectors").alias("q_vectors"), F.explode(F.array(*[F.lit(b) for b in numbers])).alias("b"))
+    coder = Coder(np.array([p["total"] / p["n"] for p in parts]), seed, epsilon)
 
-    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for pair in batch.to_pylist():
-                yield _best(pair, dim, centre, turn, k, epsilon)
+            words, scalars = coder.encode(_matrix(batch.column("v"), dim))
+            columns = [batch.column("ids"), batch.column("v"), _lists(words.view(np.int64)), _lists(scalars)]
+            yield pa.RecordBatch.from_arrays(columns, ["ids", "v", "code", "scalars"])
 
-    found = asked.join(index, "b").mapInArrow(scan, "query_id long, vec_id long, score double")
+    index = distinct_vectors(rows, k + 1).mapInArrow(encode, "ids array<long>, v array<double>, code array<long>, scalars array<double>")
+    index = materialize(index, "codes")
+    queries = rows.where(F.pmod("id", F.lit(every)) == 0)
+    blocks = max(1, -(-queries.count() // query_block))
+    none = F.lit(None)
+    asked = queries.select(
+        F.pmod(F.xxhash64("id"), F.lit(blocks)).alias("block"), F.explode(F.sequence(F.lit(0), F.lit(RANGES - 1))).alias("range"), F.lit(0).alias("kind"),
+        F.array("id").alias("ids"), "v", none.cast("array<long>").alias("code"), none.cast("array<double>").alias("scalars"),
+    )
+    met = index.select(
+        F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("block"), F.pmod(F.xxhash64(F.col("ids")[0]), F.lit(RANGES)).cast("int").alias("range"), F.lit(1).alias("kind"),
+        "ids", "v", "code", "scalars",
+    )
+
+    def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, state = None, [], None
+        for batch in batches:
+            keys = np.stack([batch.column(c).to_numpy() for c in ("block", "range", "kind")], axis=1)
+            edges = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1).tolist(), len(keys)]
+            for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+                if lo == hi:
+                    continue
+                piece, (block, part, kind) = batch.slice(lo, hi - lo), keys[lo].tolist()
+                if (block, part) != now:
+                    if state:
+                        yield state.found()
+                    now, held, state = (block, part), [], None
+                v = _matrix(piece.column("v"), dim)
+                if not kind:
+                    held.append((piece.column("ids").flatten().to_numpy(), v))
+                    continue
+                if state is None:
+                    if not held:  # no query of this block is here
+                        continue
+                    state = Fold(coder, k, np.concatenate([x for x, _ in held]), np.concatenate([x for _, x in held]))
+                code = _matrix(piece.column("code"), -(-dim // 64)).view(np.uint64)
+                state.add(v, code, _matrix(piece.column("scalars"), 3), piece.column("ids").value_lengths().to_numpy().astype(np.int64), piece.column("ids").flatten().to_numpy())
+        if state:
+            yield state.found()
+
+    dealt = asked.unionByName(met).repartition(blocks * RANGES, "block", "range").sortWithinPartitions("block", "range", "kind")
+    found = dealt.mapInArrow(fold, "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
-def _whole_blocks(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Table]:
-    held: list[pa.RecordBatch] = []
-    for batch in batches:
-        while batch.num_rows:
-            room = size - sum(b.num_rows for b in held)
-            held.append(batch.slice(0, room))
-            batch = batch.slice(min(room, batch.num_rows))
-            if sum(b.num_rows for b in held) == size:
-                yield pa.Table.from_batches(held)
-                held = []
-    if held:
-        yield pa.Table.from_batches(held)
-
-
-def _best(pair: dict, dim: int, centre: np.ndarray, turn: np.ndarray, k: int, epsilon: float) -> pa.RecordBatch:
-    """The k best (query_id, vec_id, score) of one block of vectors for each query of a block."""
-    ids = np.frombuffer(pair["ids"], np.int64)
-    v = np.frombuffer(pair["vectors"], np.float64).reshape(-1, dim)
-    by = np.lexsort((ids, *v.T[::-1]))
-    ids, v = ids[by], v[by]
-    first = np.ones(len(ids), bool)
-    first[1:] = (v[1:] != v[:-1]).any(axis=1)
-    group = np.flatnonzero(first)
-    copies = np.minimum(np.diff(np.append(group, len(ids))), k + 1)
-    rows = by[group]
-    bits = np.unpackbits(np.frombuffer(pair["codes"], np.uint8).reshape(len(ids), -1)[rows], axis=1)[:, :dim]
-    sign = (bits.astype(np.float32) * 2 - 1) / np.float32(np.sqrt(dim))
-    norm, own, with_centre = np.frombuffer(pair["scalars"], np.float64).reshape(3, -1)[:, rows]
-    own = np.maximum(own, 1e-9)
-    slack = (norm * np.sqrt(np.maximum(1 - own**2, 0)) / own * epsilon / np.sqrt(max(dim - 1, 1))).astype(np.float32)
-    q_ids = np.frombuffer(pair["q_ids"], np.int64)
-    q = np.frombuffer(pair["q_vectors"], np.float64).reshape(-1, dim)
-    away = q - centre
-    q_norm = np.sqrt((away**2).sum(axis=1)).astype(np.float32)
-    estimate = (away @ turn).astype(np.float32) @ (sign * (norm / own)[:, None].astype(np.float32)).T
-    estimate += with_centre.astype(np.float32)
-    estimate += ((q @ centre) - centre @ centre).astype(np.float32)[:, None]
-    out_q, out_v, out_s = [], [], []
-    least = min(k + 1, len(rows))  # of k+1 vectors one may be the query itself
-    first_scored = min(8 * least, len(rows))
-    probes = np.argpartition(-estimate, first_scored - 1, axis=1)[:, :first_scored]
-    margin = 1e-5 * (1 + np.abs(estimate).max(initial=0))
-    for i, query in enumerate(q_ids.tolist()):
-        limit = np.partition((v[group[probes[i]]] * q[i]).sum(axis=1), first_scored - least)[first_scored - least]
-        some = np.flatnonzero(estimate[i] + q_norm[i] * slack >= limit - margin) if least == k + 1 else np.arange(len(rows))
-        score = (v[group[some]] * q[i]).sum(axis=1)
-        at = np.repeat(group[some], copies[some]) + _within(copies[some])
-        score = np.repeat(score, copies[some])
-        other = ids[at] != query
-        at, score = at[other], score[other]
-        best = np.lexsort((ids[at], -score))[:k]
-        out_q.append(np.full(len(best), query))
-        out_v.append(ids[at[best]])
-        out_s.append(score[best])
-    return pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_q)), pa.array(np.concatenate(out_v)), pa.array(np.concatenate(out_s))], ["query_id", "vec_id", "score"])
-
-
-def _within(counts: np.ndarray) -> np.ndarray:
-    return np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+def _lists(rows: np.ndarray) -> pa.ListArray:
+    offsets = np.arange(len(rows) + 1, dtype=np.int32) * rows.shape[1]
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.ascontiguousarray(rows).ravel()))

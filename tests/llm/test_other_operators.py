@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sharecube.llm import components, langid, rabitq, url_filter, wand
-from sharecube.llm.queries import op1_language_id
+from sharecube.llm.queries import op1_language_id, op6_one_bit_neighbours
 
 SF = "/root/testdata/sf0.001"
 
@@ -123,7 +123,7 @@ def test_neighbours(spark):
     rows = [(i, x.tolist()) for i, x in enumerate(v)]
     odd = [(1000, None), (1020, [0.0] * 16), (1040, [float("nan")] * 16), (1060, [1.0, None] + [0.0] * 14), (1080, [1.0]), (None, [1.0] * 16)]
     got = {}
-    for r in rabitq.search(vectors(spark, rows + odd + rows[:3]), k=20, block=256).collect():
+    for r in rabitq.search(vectors(spark, rows + odd + rows[:3]).withColumns({"ids": F.lit(1), "v": F.lit("x")}), k=20, query_block=16).collect():
         got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
     assert set(got) == {i for i in range(900) if i % 20 == 0}
     hit = 0
@@ -138,6 +138,18 @@ def test_neighbours(spark):
     assert hit >= 0.95 * 20 * len(got)
 
 
+def test_neighbours_recall_on_the_given_vectors(spark):
+    rows = spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet")
+    ids, v = zip(*[(r["vec_id"], r["embedding"]) for r in rows.collect()], strict=True)
+    ids, v = np.array(ids), np.array(v, np.float64)
+    found = {(r["query_id"], r["vec_id"]) for r in op6_one_bit_neighbours(spark, "/root/testdata/sf0.01").collect()}
+    want = set()
+    for i in np.flatnonzero(ids % 20 == 0):
+        score = (v * v[i]).sum(axis=1)
+        want |= {(int(ids[i]), int(x)) for x in [x for x in ids[np.lexsort((ids, -score))] if x != ids[i]][:20]}
+    assert len(found & want) >= 0.99 * len(want) and len(found) == len(want)
+
+
 def test_few_neighbours(spark):
     got = rabitq.search(vectors(spark, [(0, [1.0, 0.0]), (1, [0.5, 0.5]), (2, [-1.0, 0.0])])).collect()
     assert [(r["query_id"], r["rank"], r["vec_id"], r["score"]) for r in sorted(got, key=lambda r: r["rank"])] == [(0, 1, 1, 0.5), (0, 2, 2, -1.0)]
