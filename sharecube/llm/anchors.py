@@ -61,13 +61,12 @@ def _sliding(values: np.ndarray, width: int, f: np.ufunc) -> np.ndarray:
 
 
 def find(units: np.ndarray, at: np.ndarray, shape: Shape) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(places of anchors, their grams' hashes, prefix sums of the units)."""
+    """(places of anchors, their grams' hashes, prefix sums of the units). One field is enough to choose them."""
     sums = textscan.prefix_sums(units)
     n, k, reach = len(units), shape.gram, shape.reach
     if n < shape.length:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64), sums
-    gram = (sums[k:] - sums[:-k]) * textscan.powers(n - k + 1)[1]
-    gram ^= gram >> np.uint64(32)
+    gram = textscan.field_hash(sums, slice(0, n - k + 1), slice(k, n + 1), 0) + np.uint64(1)
     gram *= np.uint64(0xD6E8FEB86659FD93)
     gram ^= gram >> np.uint64(32)
     least = _sliding(gram, reach + 1, np.minimum)
@@ -81,7 +80,7 @@ def find(units: np.ndarray, at: np.ndarray, shape: Shape) -> tuple[np.ndarray, n
     least[~fits] = 0
     around = np.concatenate([np.zeros(reach, np.uint64), least, np.zeros(reach, np.uint64)])
     chosen = np.flatnonzero((_sliding(around, reach + 1, np.maximum) == gram) & (gram != 0))
-    return chosen, textscan.mix(gram[chosen]), sums
+    return chosen, textscan.span_hash(sums, chosen, chosen + k), sums
 
 
 def repeated(docs: DataFrame, shape: Shape) -> DataFrame:

@@ -8,6 +8,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from sharecube.llm.common import without_shuffle_files
+
 SEGMENT_BITS = 1 << 16
 PROBES = 4
 PACKED = "part int, hashes binary"
@@ -90,7 +92,9 @@ def build(hashes: DataFrame, segments: int, times: int) -> np.ndarray:
 
     found = np.zeros((segments, SEGMENT_BITS // 8), np.uint8)
     parts = min(segments, int(hashes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    for k, bits in hashes.repartition(parts, "part").mapInArrow(fill, "segment int, bits binary").collect():  # segments * 8 KB at most
+    with without_shuffle_files(hashes.sparkSession):
+        rows = hashes.repartition(parts, "part").mapInArrow(fill, "segment int, bits binary").collect()  # segments * 8 KB at most
+    for k, bits in rows:
         found[k] = np.frombuffer(bits, np.uint8)
     return found
 

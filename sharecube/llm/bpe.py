@@ -181,6 +181,7 @@ class WordEncoder:
     """Ids of words that lie as spans in UTF-8 bytes, remembered by hash within bounds.
 
     ``pool`` holds the ids of all known words end to end; ``slot`` finds a word's place in it by open addressing.
+    ``bytes`` holds the words themselves: what a hash finds counts only where the bytes agree.
     """
 
     def __init__(self, table: PairTable, whole: dict[bytes, int], start: np.ndarray, last: np.ndarray):
@@ -192,12 +193,14 @@ class WordEncoder:
         hashes = textscan.span_hash(textscan.prefix_sums(raw), begin, end)
         order = np.argsort(hashes)
         self.whole_hash, self.whole_id = hashes[order], np.array([whole[t] for t in tokens], np.int64)[order]
+        self.whole_bytes, self.whole_begin, self.whole_length = raw, begin[order], (end - begin)[order]
         self.forget()
 
     def forget(self) -> None:
         self.slot = np.full(4 * REMEMBERED, -1, np.int32)
         self.slots_hash = np.zeros(4 * REMEMBERED, np.uint64)
         self.pool, self.begin, self.count, self.used, self.n = np.zeros(1 << 20, np.uint32), np.zeros(REMEMBERED, np.int64), np.zeros(REMEMBERED, np.int32), 0, 0
+        self.bytes, self.at, self.length, self.bytes_used = np.zeros(1 << 22, np.uint8), np.zeros(REMEMBERED, np.int64), np.zeros(REMEMBERED, np.int64), 0
 
     def find(self, hashes: np.ndarray) -> np.ndarray:
         """Numbers of known words, -1 where unknown."""
@@ -213,11 +216,16 @@ class WordEncoder:
             at[todo] = (at[todo] + 1) % len(self.slot)
         return out
 
-    def add(self, hashes: np.ndarray, ids: np.ndarray, count: np.ndarray) -> None:
+    def add(self, hashes: np.ndarray, word: np.ndarray, length: np.ndarray, ids: np.ndarray, count: np.ndarray) -> None:
         if self.used + len(ids) > len(self.pool):
             self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), len(ids)), np.uint32)])
         self.pool[self.used : self.used + len(ids)] = ids
+        if self.bytes_used + len(word) > len(self.bytes):
+            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(word)), np.uint8)])
+        self.bytes[self.bytes_used : self.bytes_used + len(word)] = word
         number = np.arange(self.n, self.n + len(hashes))
+        self.at[number], self.length[number] = self.bytes_used + np.cumsum(length) - length, length
+        self.bytes_used += len(word)
         self.begin[number], self.count[number] = self.used + np.cumsum(count) - count, count
         self.used, self.n = self.used + len(ids), self.n + len(hashes)
         at = (hashes % np.uint64(len(self.slot))).astype(np.int64)
@@ -241,6 +249,8 @@ class WordEncoder:
         if len(self.whole_hash):
             near = np.minimum(np.searchsorted(self.whole_hash, hashes), len(self.whole_hash) - 1)
             whole = self.whole_hash[near] == hashes
+            hit = np.flatnonzero(whole)
+            whole[hit] = textscan.same_spans(raw, begin[hit], length[hit], self.whole_bytes, self.whole_begin[near[hit]], self.whole_length[near[hit]])
             count[whole] = 1
             parts.append(self.whole_id[near[whole]])
             order.append(np.flatnonzero(whole))
@@ -295,9 +305,18 @@ class WordEncoder:
                     half = len(begin) // 2
                     a, b = self.encode(raw, begin[:half], end[:half]), self.encode(raw, begin[half:], end[half:])
                     return np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]])
-            self.add(distinct, *self.merged(raw, begin[some], end[some], distinct))
+            length = (end - begin)[some]
+            self.add(distinct, raw[textscan.expand(begin[some], length)], length, *self.merged(raw, begin[some], end[some], distinct))
         count = self.count[number].astype(np.int64)
-        return self.pool[textscan.expand(self.begin[number], count)], count
+        ids = self.pool[textscan.expand(self.begin[number], count)]
+        false = np.flatnonzero(~textscan.same_spans(raw, begin, end - begin, self.bytes, self.at[number], self.length[number]))
+        if not len(false):
+            return ids, count
+        apart, more = self.merged(raw, begin[false], end[false], hashes[false])  # words whose hash another word took
+        pieces = np.split(ids, np.cumsum(count)[:-1])
+        for i, piece in zip(false.tolist(), np.split(apart, np.cumsum(more)[:-1]), strict=True):
+            pieces[i], count[i] = piece, len(piece)
+        return np.concatenate(pieces), count
 
 
 #: What a byte is in text below U+0100 (second bytes after C2; after C3 all but two are letters).

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sharecube.llm.common import materialize
+from sharecube.llm.common import materialize, release
 
 
 def _distinct(edges: DataFrame) -> DataFrame:
@@ -19,8 +19,11 @@ def _distinct(edges: DataFrame) -> DataFrame:
 def _large_star(edges: DataFrame) -> DataFrame:
     """Every larger neighbour of u is linked to the least of u and its neighbours."""
     both = edges.unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = materialize(both.groupBy("u").agg(F.min("v").alias("m")), "least").select("u", F.least("u", "m").alias("m"))
-    return _distinct(both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")))
+    least = materialize(both.groupBy("u").agg(F.min("v").alias("m")), "least")
+    lower = least.select("u", F.least("u", "m").alias("m"))
+    out = materialize(_distinct(both.join(lower, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))), "stars")
+    release(least)
+    return out
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
@@ -28,7 +31,9 @@ def _small_star(edges: DataFrame) -> DataFrame:
     down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
     least = materialize(down.groupBy("u").agg(F.min("v").alias("m")), "least")
     moved = down.join(least, "u")
-    return _distinct(moved.select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(least.select("u", F.col("m").alias("v"))))
+    out = materialize(_distinct(moved.select(F.col("v").alias("u"), F.col("m").alias("v")).unionAll(least.select("u", F.col("m").alias("v")))), "stars")
+    release(least)
+    return out
 
 
 def roots(links: DataFrame) -> DataFrame:
@@ -40,6 +45,9 @@ def roots(links: DataFrame) -> DataFrame:
         if state == before or not state[0]:
             break
         before = state
-        edges = materialize(_small_star(materialize(_large_star(edges), "stars")), "stars")
+        large = _large_star(edges)
+        small = _small_star(large)
+        release(edges, large)
+        edges = small
     own = edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).unionAll(own)

@@ -1,18 +1,21 @@
 """Exact Jaccard self-join on word n-grams, by partitions of the universe and the pigeonhole.
 
-Documents with the same set of shingles are one node. Nodes meet in groups by size: bands grow by the factor
+Documents with the same set of shingles are one node: its number is half of a 128-bit cryptographic hash of the set,
+and the other half tells whether two sets share a number. Nodes meet in groups by size: bands grow by the factor
 1/similarity, so the sizes of linked nodes lie in one band or in two neighbours, and a node enters the group of its
 own band and the next. In a group linked sets differ in at most H shingles. Hashes deal shingles to H+1 segments, so
-linked sets agree in at least one segment, whose content (an order-free 64-bit sum) is a key. A segment that is
-empty in many sets would be a long list: where its expected length exceeds the price of a one-deletion neighbourhood
-(the size of a segment), the node does not look there, and looks instead into a reserve segment for contents that
-differ by one shingle; that gives the pigeonhole back what it lost. Everything else is looked up exactly.
+linked sets agree in at least one segment, whose content (an order-free 64-bit sum) is a key. Costs allocate what is
+looked up: where the list of a segment that is empty in many sets is expected to exceed the price of a one-deletion
+neighbourhood (the size of a segment), the node skips it, and looks instead into one of its reserve segments, which
+are indexed with their one-deletion neighbourhoods, for contents that differ by one shingle; that gives the
+pigeonhole back what it lost. Everything else is looked up exactly.
 
 Links are verified exactly on whole sets. Long lists are not expanded into pairs: each member is first compared with
-one member that the key's hash picks, for ``rounds`` rounds; only members of a list that are then still in different
-components are compared with each other. Within one component no more links are needed. That last comparison first
-looks at sketches, inside the join: of the parities of a set's counts in 512 buckets no more differ than there are
-shingles in one set alone, so a pair whose sketches differ too much is no link, for certain.
+the member whose hash is least, for ``rounds`` rounds; only members of a list that are then still in different
+components are compared with each other. Within one component no more links are needed. Before whole sets are
+fetched, sketches are compared: of the parities of a set's counts in buckets no more differ than there are shingles
+in one set alone, so a pair whose sketches differ too much is no link, for certain. Coarse sketches of 512 buckets are
+looked at inside the join, fine ones of four buckets a shingle after it.
 
 Edge cases: a text of fewer words than n is one shingle; null, empty and blank texts have none and are linked with
 nothing; repeated rows are members of one node; null ids never name a component unless all of its ids are null;
@@ -21,7 +24,8 @@ an empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import hashlib
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -29,9 +33,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import bloom, components, textscan
-from sharecube.llm.common import materialize, two_columns
+from sharecube.llm.common import materialize, release, two_columns
 
 INDEXED, LOOKED_UP = 1, 2
+#: One in so many segments has one-deletion neighbourhoods, and one at least.
+RESERVED = 16
 SKETCH_WORDS = 8
 
 
@@ -62,6 +68,11 @@ def bands(percent: int, largest: int) -> tuple[np.ndarray, np.ndarray]:
     return np.array(least[:-1], np.int64), np.array(most, np.int64)
 
 
+def _rank(group: np.ndarray) -> np.ndarray:
+    """The place of each entry in its group; groups are ascending."""
+    return np.arange(len(group)) - np.searchsorted(group, group)
+
+
 def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(key, row, role) of every signature of the sets; role is INDEXED, LOOKED_UP or both."""
     size = np.diff(offset)
@@ -94,24 +105,29 @@ def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tu
         def one_less(s: np.ndarray, c: np.ndarray, place: np.ndarray = place) -> np.ndarray:
             return textscan.mix((place[s] ^ np.uint64(0x5851F42D4C957F2D)) + c)
 
-        reserve = segments // 32  # the last so many segments of a node also have one-deletion neighbourhoods
+        # the last segments of a node also have one-deletion neighbourhoods; those that hold several shingles can
+        # take over from an empty segment, which is dear to look up
+        reserve = np.where(segments > 1, -(-segments // RESERVED), 0)
+        everywhere = np.arange(total)
+        key = exact(everywhere, content)
         mean = count / segments
-        dear = n_nodes * np.exp(-mean) > mean + 1
-        empty = np.flatnonzero(held == 0)
-        empties = np.bincount(of[empty], minlength=len(rows))
-        skips = np.where(dear, np.minimum(empties, reserve), 0)
-        rank = np.arange(len(empty)) - np.searchsorted(of[empty], of[empty])
-        skipped = empty[rank < skips[of[empty]]]
+        dear = (held == 0) & (n_nodes * np.exp(-mean) > mean + 1)[of]
+        able = np.flatnonzero((number >= (segments - reserve)[of]) & (held > 1))
+        able = able[np.lexsort((-held[able], of[able]))]
+        dear = np.flatnonzero(dear)
+        skips = np.minimum(np.bincount(of[dear], minlength=len(rows)), np.bincount(of[able], minlength=len(rows)))
+        skipped = dear[_rank(of[dear]) < skips[of[dear]]]
+        raised = able[_rank(of[able]) < skips[of[able]]]
         role = np.full(total, INDEXED | LOOKED_UP, np.int8)
         role[skipped] = INDEXED
-        everywhere = np.arange(total)
-        out.append((exact(everywhere, content), rows[of], role))
+        out.append((key, rows[of], role))
         in_reserve = segment >= (segments - reserve)[which]
         s, e = slot[in_reserve], element[in_reserve]
         out.append((one_less(s, content[s] - value[e]), rows[of[s]], np.full(len(s), INDEXED, np.int8)))
-        raised = everywhere[number >= (segments - skips)[of]]
         out.append((one_less(raised, content[raised]), rows[of[raised]], np.full(len(raised), LOOKED_UP, np.int8)))
-        up = segment >= (segments - skips)[which]
+        is_raised = np.zeros(total, bool)
+        is_raised[raised] = True
+        up = is_raised[slot]
         s, e = slot[up], element[up]
         out.append((exact(s, content[s] - value[e]), rows[of[s]], np.full(len(s), LOOKED_UP, np.int8)))
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
@@ -126,8 +142,30 @@ def sketches(sets: np.ndarray, offset: np.ndarray) -> np.ndarray:
     return np.packbits((counts & 1).astype(bool), axis=1).view(np.int64)
 
 
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links (u, v) among different pairs (a, b), by whole sets."""
+def parities(one: np.ndarray) -> bytes:
+    """The same of one set in four times as many buckets as it has shingles, rounded up to a power of two."""
+    bits = 1 << max(6, int(4 * len(one) - 1).bit_length())
+    return np.packbits((np.bincount((textscan.mix(one) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(bool)).tobytes()
+
+
+def least_difference(x: bytes, y: bytes) -> int:
+    """Buckets whose parities differ: no more than the shingles in one of the two sets alone."""
+    a, b = np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)
+    if len(a) > len(b):
+        a, b = b, a
+    while len(b) > len(a):  # buckets are numbered by low bits, so halves add up
+        b = b[: len(b) // 2] ^ b[len(b) // 2 :]
+    return int(np.bitwise_count(a ^ b).sum())
+
+
+def _verified(pairs: DataFrame, light: DataFrame, sets_of: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+    """Links (u, v) among different pairs (a, b): by size and sketch, then by fine sketches, then by whole sets."""
+
+    def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            total = [(100 - percent) * (n + m) for n, m in zip(batch.column("size").to_pylist(), batch.column("size2").to_pylist(), strict=True)]
+            keep = [least_difference(x, y) * (100 + percent) <= t for x, y, t in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist(), total, strict=True)]
+            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -138,22 +176,18 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * common >= percent * (len(x) + len(y) - common))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    light = sets.drop("hashes")
-    one = light.select(*[F.col(c).alias("a" if c == "node" else c) for c in light.columns])
-    other = light.select(*[F.col(c).alias("b" if c == "node" else f"{c}2") for c in light.columns])
-    near = materialize(pairs.join(one, "a").join(other, "b").where(_can_link(percent)).select("a", "b"), "near")
-    ends = near.select(F.col("a").alias("node")).unionAll(near.select(F.col("b").alias("node")))
-    held = sets.sparkSession.sparkContext.broadcast(bloom.of_keys(ends.distinct(), "node"))
-
-    def needed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield batch.filter(pa.array(bloom.contains(held.value, batch.column("node").to_numpy().view(np.uint64))))
-
-
-    some = sets.select("node", "hashes").mapInArrow(needed, "node long, hashes binary")
-    left = some.select(F.col("node").alias("a"), F.col("hashes").alias("x"))
-    right = some.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
-    return near.join(left, "a").join(right, "b").mapInArrow(compare, "a long, b long").toDF("u", "v")
+    coarse = light.drop("fine")
+    one = coarse.select(*[F.col(c).alias("a" if c == "node" else c) for c in coarse.columns])
+    other = coarse.select(*[F.col(c).alias("b" if c == "node" else f"{c}2") for c in coarse.columns])
+    near = materialize(pairs.join(one, "a").join(other, "b").where(_can_link(percent)).select("a", "b", "size", "size2"), "near")
+    left, right = light.select(F.col("node").alias("a"), F.col("fine").alias("x")), light.select(F.col("node").alias("b"), F.col("fine").alias("y"))
+    nearer = materialize(near.join(left, "a").join(right, "b").mapInArrow(likely, "a long, b long"), "nearer")
+    release(near)
+    sets = sets_of(nearer.select(F.col("a").alias("node")).unionAll(nearer.select(F.col("b").alias("node"))).distinct())
+    left, right = sets.select(F.col("node").alias("a"), F.col("hashes").alias("x")), sets.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
+    found = materialize(nearer.join(left, "a").join(right, "b").mapInArrow(compare, "a long, b long").toDF("u", "v"), "found")
+    release(nearer, sets)
+    return found
 
 
 def _can_link(percent: int) -> Column:
@@ -171,46 +205,45 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     null for a text without shingles.
     """
     docs = two_columns(docs, id_col, text_col).withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
-
-    def node_of(sets: np.ndarray, offset: np.ndarray) -> np.ndarray:
-        """A set's number: an order-free sum of its hashes; the sets are large and the numbers 64 bits wide."""
-        sums = np.zeros(len(sets) + 1, np.uint64)
-        np.cumsum(textscan.mix(sets), out=sums[1:])
-        return textscan.mix(sums[offset[1:]] - sums[offset[:-1]] + np.diff(offset).astype(np.uint64))
-
-    def read(batches: Iterator[pa.RecordBatch]):
-        for batch in textscan.slices(batches):
-            sets, offset = shingle_sets(*textscan.utf8(batch.column("text")), n)
-            yield batch, sets, offset, node_of(sets, offset).view(np.int64)
-
-    def members_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, _, offset, node in read(batches):
-            size = np.diff(offset)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), pa.array(size), pa.array(node, mask=size == 0)], ["doc_id", "row", "n_shingles", "node"])
-
-    members = materialize(docs.mapInArrow(members_of, "doc_id long, row long, n_shingles long, node long"), "members")
-    nodes = materialize(members.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("least"), F.min("row").alias("row")), "nodes")
     context = docs.sparkSession.sparkContext
+    salt = 0
+    while True:  # a number of 64 bits stands for a set; where two sets share one, other numbers are drawn
+        members = materialize(docs.mapInArrow(_members_of(n, salt), "doc_id long, row long, n_shingles long, node long, check long"), "members")
+        grouped = members.where("node is not null").groupBy("node")
+        nodes = grouped.agg(F.min("doc_id").alias("least"), F.min("row").alias("row"), F.min("check").alias("lo"), F.max("check").alias("hi"))
+        nodes = materialize(nodes, "nodes")
+        if nodes.where("lo <> hi").isEmpty():
+            break
+        release(members, nodes)
+        salt += 1
     chosen = context.broadcast(bloom.of_keys(nodes, "row"))
     n_nodes = nodes.count()
 
-    def keys_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def read(batches: Iterator[pa.RecordBatch], filter_: np.ndarray | None = None):
+        """(nodes, their sets, n+1 offsets) of rows that stand for a node; a few may come twice, by chance of the filters."""
         seen: set[int] = set()
-        for batch, sets, offset, node in read(batches):
-            held = bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64)) & (np.diff(offset) > 0)
-            rows = np.flatnonzero(held)
+        for batch in textscan.slices(batches):
+            batch = batch.filter(pa.array(bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64))))
+            sets, offset = shingle_sets(*textscan.utf8(batch.column("text")), n)
+            node = _numbers(sets, offset, salt)[:, 0]
+            rows = np.flatnonzero(np.diff(offset) > 0)
+            if filter_ is not None:
+                rows = rows[bloom.contains(filter_, node[rows].view(np.uint64))]
             rows = rows[np.unique(node[rows], return_index=True)[1]]
             rows = rows[np.array([x not in seen for x in node[rows].tolist()], bool)]
             if len(seen) < 1_000_000:
                 seen.update(node[rows].tolist())
             size = np.diff(offset)[rows]
-            some = sets[textscan.expand(offset[rows], size)]
-            key, row, role = keys(some, np.concatenate([[0], np.cumsum(size)]), percent, n_nodes)
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[rows][row]), pa.array(role)], ["key", "node", "role"])
+            yield node[rows], sets[textscan.expand(offset[rows], size)], np.concatenate([[0], np.cumsum(size)])
 
     shingles = members.where("node is not null").agg(F.sum("n_shingles")).first()[0] or 0
     segments = bloom.segments_for(2 * n_nodes + 5 * shingles * (100 - percent) // (100 + percent))
 
+    def keys_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for node, sets, offset in read(batches):
+            key, row, role = keys(sets, offset, percent, n_nodes)
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[row]), pa.array(role)], ["key", "node", "role"])
+
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from bloom.packed((batch.column("key").to_numpy().view(np.uint64) for batch in keys_of(batches)), segments)
 
@@ -221,51 +254,50 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             yield batch.filter(pa.array(bloom.contains(twice.value, batch.column("key").to_numpy().view(np.uint64))))
 
     # signatures are made a second time here: to write them all would cost more than to find them again
-    lists = docs.mapInArrow(shared, "key long, node long, role tinyint").groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"))
-    lists = materialize(lists, "lists")
-    several = (
-        lists.groupBy("key")
-        .agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.expr("bit_or(role)").alias("role"))
-        .where(f"lo < hi and role = {INDEXED | LOOKED_UP}")
-        .select("key")
-    )
-    lists = materialize(lists.join(materialize(several, "several"), "key"), "lists")
-    wanted = context.broadcast(bloom.of_keys(lists.select("node").distinct(), "node"))
-
-    def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """A set of each wanted node; a few may come twice, from rows that the filters let through by chance."""
-        for batch, sets, offset, node in read(batches):
-            held = bloom.contains(wanted.value, node.view(np.uint64)) & (np.diff(offset) > 0) & bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64))
-            rows = np.flatnonzero(held)
-            rows = rows[np.unique(node[rows], return_index=True)[1]]
-            size = np.diff(offset)[rows]
-            words = sketches(sets[textscan.expand(offset[rows], size)], np.concatenate([[0], np.cumsum(size)]))
-            pieces = [sets[offset[i] : offset[i + 1]].tobytes() for i in rows.tolist()]
-            columns = [pa.array(node[rows]), pa.array(pieces, pa.binary()), pa.array(size.astype(np.int64)), *[pa.array(np.ascontiguousarray(w)) for w in words.T]]
-            yield pa.RecordBatch.from_arrays(columns, ["node", "hashes", "size", *names])
+    maybe = docs.mapInArrow(shared, "key long, node long, role tinyint").groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"))
+    maybe = materialize(maybe, "maybe")
+    several = maybe.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.expr("bit_or(role)").alias("role"))
+    several = materialize(several.where(f"lo < hi and role = {INDEXED | LOOKED_UP}").select("key"), "several")
+    lists = materialize(maybe.join(several, "key"), "lists")
+    release(maybe, several)
+
+    def light_of(batches: Iterator[pa.RecordBatch], wanted) -> Iterator[pa.RecordBatch]:
+        for node, sets, offset in read(batches, wanted.value):
+            fine = [parities(sets[b:e]) for b, e in zip(offset[:-1].tolist(), offset[1:].tolist(), strict=True)]
+            columns = [pa.array(node), pa.array(np.diff(offset).astype(np.int64)), pa.array(fine, pa.binary()), *[pa.array(np.ascontiguousarray(w)) for w in sketches(sets, offset).T]]
+            yield pa.RecordBatch.from_arrays(columns, ["node", "size", "fine", *names])
+
+    def whole_of(batches: Iterator[pa.RecordBatch], wanted) -> Iterator[pa.RecordBatch]:
+        for node, sets, offset in read(batches, wanted.value):
+            pieces = [sets[b:e].tobytes() for b, e in zip(offset[:-1].tolist(), offset[1:].tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(pieces, pa.binary())], ["node", "hashes"])
+
+    def of_nodes(wanted: DataFrame, function, schema: str, name: str) -> DataFrame:
+        held = context.broadcast(bloom.of_keys(wanted, "node"))
+        return materialize(docs.mapInArrow(lambda batches: function(batches, held), schema), name)
 
     names = [f"s{i}" for i in range(SKETCH_WORDS)]
-    sets = docs.mapInArrow(sets_of, "node long, hashes binary, size long, " + ", ".join(f"{x} long" for x in names))
-    sets = materialize(sets, "sets")
+    light = of_nodes(lists.select("node").distinct(), light_of, "node long, size long, fine binary, " + ", ".join(f"{x} long" for x in names), "light")
 
     links: DataFrame | None = None
     root = None
     for turn in range(rounds + 1):
         placed = lists if root is None else lists.join(root, "node", "left")
-        placed = placed.withColumn("part", F.coalesce("root", "node") if root is not None else F.col("node"))
+        placed = placed.withColumn("part", F.coalesce("root", "node") if root is not None else F.col("node")).select("key", "node", "role", "part")
+        if root is not None:
+            placed = materialize(placed, "placed")
         by_key = placed.groupBy("key").agg(
             F.min("part").alias("p"), F.max("part").alias("q"),
-            F.min_by(F.struct("node", "part"), F.xxhash64("key", "node", F.lit(turn))).alias("lead"),
+            F.min_by(F.struct("node", "part"), F.xxhash64("node", F.lit(turn))).alias("lead"),
         ).where("p < q")
         by_key = materialize(by_key.select("key", "lead"), "leads")
-        if root is not None:
-            placed = materialize(placed, "placed")
         here = placed.join(by_key, "key")
+        opened = None
         if turn < rounds:
             pairs = here.where("part <> lead.part").select(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b"))
         else:
-            here = here.select("key", "node", "part", "role").join(sets.drop("hashes"), "node")
-            here = materialize(here, "open")
+            here = here.select("key", "node", "part", "role").join(light.drop("fine"), "node")
+            here = opened = materialize(here, "open")
             other = here.select(*[F.col(x) if x == "key" else F.col(x).alias(f"{x}2") for x in here.columns])
             can_link = (
                 (F.col("part") != F.col("part2"))
@@ -273,14 +305,40 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
                 & _can_link(percent)
             )
             pairs = here.join(other, (here["key"] == other["key"]) & can_link).select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b"))
-        found = materialize(_verified(materialize(pairs.distinct(), "pairs"), sets, percent), "found")
-        links = found if links is None else links.unionAll(found)
+        pairs = materialize(pairs.distinct(), "pairs")
+        over = by_key.isEmpty()
+        release(by_key, opened, placed if root is not None else None)
+        links_here = _verified(pairs, light, lambda wanted: of_nodes(wanted, whole_of, "node long, hashes binary", "sets"), percent)
+        release(pairs)
+        links = links_here if links is None else links.unionAll(links_here)
+        release(root)
         root = materialize(components.roots(links), "roots")
-        if by_key.isEmpty():
+        if over:
             break
+    release(lists, light)
     root = root.withColumnRenamed("node", "in_node")
     placed = nodes.join(root, nodes["node"] == root["in_node"], "left").select("node", "least", F.coalesce("root", "node").alias("root"))
     name = placed.groupBy("root").agg(F.min("least").alias("component_id"))
     named = materialize(materialize(placed, "placed").join(materialize(name, "names"), "root").select("node", "root", "component_id"), "named")
     out = members.join(named, "node", "left")
     return out.select("doc_id", "row", "n_shingles", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), *["root"] * with_root)
+
+
+def _numbers(sets: np.ndarray, offset: np.ndarray, salt: int) -> np.ndarray:
+    """128 bits of a cryptographic hash of each set, as two numbers."""
+    mark, view = salt.to_bytes(8, "little"), memoryview(sets).cast("B")
+    digests = [hashlib.blake2b(view[8 * b : 8 * e], digest_size=16, salt=mark).digest() for b, e in zip(offset[:-1].tolist(), offset[1:].tolist(), strict=True)]
+    return np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
+
+
+def _members_of(n: int, salt: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in textscan.slices(batches):
+            sets, offset = shingle_sets(*textscan.utf8(batch.column("text")), n)
+            size, number = np.diff(offset), _numbers(sets, offset, salt)
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("doc_id"), batch.column("row"), pa.array(size), *[pa.array(number[:, i], mask=size == 0) for i in range(2)]],
+                ["doc_id", "row", "n_shingles", "node", "check"],
+            )
+
+    return run

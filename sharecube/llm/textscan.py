@@ -7,19 +7,22 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-_P = 0x9E3779B97F4A7C15
-_BYTE = np.random.default_rng(20240607).integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_powers = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+#: Hashes of spans are two polynomials over the field of this prime, each with a base and byte values of its own.
+PRIME = np.uint64((1 << 31) - 1)
+_BASES = (1_290_487_219, 786_433_151)
+_BYTES = np.random.default_rng(20240607).integers(1, int(PRIME), (2, 256), dtype=np.uint64)
+_powers = [np.ones(1, np.uint64) for _ in range(4)]
 
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first n powers of the base and of its inverse modulo 2**64."""
-    if len(_powers[0]) < n:
-        for i, base in enumerate((_P, pow(_P, -1, 2**64))):
-            x = np.full(max(n, 1 << 19), base, np.uint64)
-            x[0] = 1
-            _powers[i] = np.multiply.accumulate(x)
-    return _powers[0][:n], _powers[1][:n]
+def powers(n: int, field: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first n powers of a field's base and of its inverse."""
+    if len(_powers[2 * field]) < n:
+        for i, base in enumerate((_BASES[field], pow(_BASES[field], -1, int(PRIME)))):
+            x = np.ones(1, np.uint64)
+            while len(x) < max(n, 1 << 19):
+                x = np.concatenate([x, x * np.uint64(pow(base, len(x), int(PRIME))) % PRIME])
+            _powers[2 * field + i] = x
+    return _powers[2 * field][:n], _powers[2 * field + 1][:n]
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -33,21 +36,39 @@ def mix(h: np.ndarray) -> np.ndarray:
 
 
 def prefix_sums(values: np.ndarray) -> np.ndarray:
-    """Prefix sums from which :func:`span_hash` takes the hash of any span of ``values`` (64-bit, or bytes)."""
-    if values.dtype == np.uint8:
-        values = _BYTE[values]
-    out = np.zeros(len(values) + 1, np.uint64)
-    np.cumsum(values * powers(len(values))[0], out=out[1:])
+    """Prefix sums, a row for each field, from which :func:`span_hash` takes the hash of any span of ``values``.
+
+    Values are bytes, or 64-bit hashes whose halves go to one field each.
+    """
+    out = np.zeros((2, len(values) + 1), np.uint64)
+    for field in range(2):
+        v = _BYTES[field][values] if values.dtype == np.uint8 else (values >> np.uint64(33 * field)) & PRIME
+        np.cumsum(v * powers(len(values), field)[0] % PRIME, out=out[field, 1:])
     return out
 
 
+def field_hash(sums: np.ndarray, start: np.ndarray | slice, end: np.ndarray | slice, field: int) -> np.ndarray:
+    """One field's polynomial of the spans, whatever their place."""
+    inverse = powers(sums.shape[1], field)[1]
+    return (sums[field, end] - sums[field, start]) % PRIME * inverse[start] % PRIME
+
+
 def span_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     """64-bit hashes of the spans, by content and length alone."""
-    inverse = powers(len(sums))[1]
-    h = (sums[end] - sums[start]) * inverse[start]
+    h = field_hash(sums, start, end, 0) | (field_hash(sums, start, end, 1) << np.uint64(31))
     return mix(h + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
+def same_spans(raw: np.ndarray, start: np.ndarray, length: np.ndarray, other: np.ndarray, other_start: np.ndarray, other_length: np.ndarray) -> np.ndarray:
+    """Whether each span of ``raw`` has the bytes of its span of ``other``."""
+    same = length == other_length
+    some = np.flatnonzero(same)
+    differ = raw[expand(start[some], length[some])] != other[expand(other_start[some], length[some])]
+    if differ.any():
+        same[np.repeat(some, length[some])[differ]] = False
+    return same
+
+
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes laid end to end, n+1 offsets) of a string column; null is empty."""
     column = column.cast(pa.large_string()) if not pa.types.is_large_string(column.type) else column
