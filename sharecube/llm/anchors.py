@@ -6,12 +6,14 @@ two anchors with the same gram: ``length - gram`` units before the anchor and ``
 ``2 / (length - gram + 2)`` of all places are anchors, and only those whose gram repeats (by a Bloom filter of
 grams seen twice, so some that do not) leave their task.
 
-Contexts are told apart by two 64-bit hashes, of the gram and of the whole context. Equal contexts are one row;
-only contexts whose class holds several different ones are compared unit by unit, by the operators.
+Contexts are told apart by a 64-bit hash of the gram and 128 bits of a cryptographic hash of the whole context. Equal
+contexts are one row; only contexts whose class holds several different ones are compared unit by unit, by the
+operators. Windows of up to 65,535 units can be asked for, in texts of up to 2^31 bytes.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -35,6 +37,10 @@ class Shape:
     gram: int
     by_word: bool
 
+    def __post_init__(self) -> None:
+        if not 1 < self.gram <= self.length < 1 << 16:
+            raise ValueError("a window has from 2 to 65,535 units")
+
     @property
     def reach(self) -> int:
         return self.length - self.gram
@@ -44,7 +50,7 @@ class Shape:
         if not self.by_word:
             return raw, at
         begin, end, offsets = textscan.words(raw, at)
-        return textscan.span_hash(textscan.prefix_sums(raw), begin, end), offsets
+        return textscan.word_hash(raw, begin, end), offsets
 
 
 def _sliding(values: np.ndarray, width: int, f: np.ufunc) -> np.ndarray:
@@ -60,6 +66,16 @@ def _sliding(values: np.ndarray, width: int, f: np.ufunc) -> np.ndarray:
     return f(backward[: n - width + 1], forward[width - 1 : n])
 
 
+def digests(units: np.ndarray, begin: np.ndarray, end: np.ndarray, before: np.ndarray) -> pa.Array:
+    """128 bits of a cryptographic hash of each context, and of the anchor's place in it."""
+    size, view = units.itemsize, memoryview(np.ascontiguousarray(units)).cast("B")
+    found = [hashlib.blake2b(view[size * b : size * e], digest_size=16).digest() for b, e in zip(begin.tolist(), end.tolist(), strict=True)]
+    raw = np.frombuffer(b"".join(found), np.uint64).reshape(-1, 2).copy()
+    raw[:, 0] ^= textscan.mix(before.astype(np.uint64))
+    offsets = np.arange(len(found) + 1, dtype=np.int32) * 16
+    return pa.Array.from_buffers(pa.binary(), len(found), [None, pa.py_buffer(offsets), pa.py_buffer(raw)])
+
+
 def find(units: np.ndarray, at: np.ndarray, shape: Shape) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(places of anchors, their grams' hashes, prefix sums of the units). One field is enough to choose them."""
     sums = textscan.prefix_sums(units)
@@ -107,19 +123,19 @@ def repeated(docs: DataFrame, shape: Shape) -> DataFrame:
             row = np.searchsorted(at, place, "right") - 1
             begin = np.maximum(at[row], place - shape.reach)
             end = np.minimum(at[row + 1], place + shape.length)
-            context = textscan.mix(textscan.span_hash(sums, begin, end) + (place - begin).astype(np.uint64))
-            packed = ((place - at[row]) << 24) | ((place - begin) << 12) | (end - place)
+            context = digests(units, begin, end, place - begin)
+            packed = ((place - at[row]) << 32) | ((place - begin) << 16) | (end - place)
             yield pa.RecordBatch.from_arrays(
-                [batch.column("row").take(pa.array(row)), batch.column("doc_id").fill_null(NO_ID).take(pa.array(row)), pa.array(packed), pa.array(gram.view(np.int64)), pa.array(context.view(np.int64))],
+                [batch.column("row").take(pa.array(row)), batch.column("doc_id").fill_null(NO_ID).take(pa.array(row)), pa.array(packed), pa.array(gram.view(np.int64)), context],
                 ["row", "doc", "place", "gram", "context"],
             )
 
-    return materialize(docs.mapInArrow(occurrences, "row long, doc long, place long, gram long, context long"), "anchors")
+    return materialize(docs.mapInArrow(occurrences, "row long, doc long, place long, gram long, context binary"), "anchors")
 
 
 def part(name: str):
     """pos, before or after of the column place."""
-    shift, bits = {"pos": (24, 39), "before": (12, 12), "after": (0, 12)}[name]
+    shift, bits = {"pos": (32, 31), "before": (16, 16), "after": (0, 16)}[name]
     return F.shiftright("place", shift).bitwiseAND(F.lit((1 << bits) - 1)).cast("int")
 
 
@@ -164,14 +180,14 @@ def fetch(docs: DataFrame, wanted: DataFrame, shape: Shape) -> DataFrame:
             flat = lists.flatten()
             of = np.repeat(np.arange(batch.num_rows), lists.value_lengths().to_numpy())
             packed = flat.field("place").to_numpy()
-            before, after = (packed >> 12) & 4095, packed & 4095
-            place = offset[of] + (packed >> 24)
+            before, after = (packed >> 16) & 0xFFFF, packed & 0xFFFF
+            place = offset[of] + (packed >> 32)
             pieces = [units[b:e].tobytes() for b, e in zip((place - before).tolist(), (place + after).tolist(), strict=True)]
             yield pa.RecordBatch.from_arrays([flat.field("gram"), flat.field("context"), pa.array(before.astype(np.int32)), flat.field("least"), pa.array(pieces, pa.binary())], ["gram", "context", "before", "least", "units"])
 
     some = maybe(docs.select("row", "text"), bits, True).join(by_row, "row")
     # copies of a row with one id would send its contexts twice: the operators drop repeats
-    return some.select("text", "at").mapInArrow(cut, "gram long, context long, before int, least long, units binary")
+    return some.select("text", "at").mapInArrow(cut, "gram long, context binary, before int, least long, units binary")
 
 
 def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
@@ -180,7 +196,7 @@ def whole(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
     if not held:
         return None
     table = pa.Table.from_batches(held)
-    first = np.unique(table.column("context").to_numpy() ^ table.column("gram").to_numpy(), return_index=True)[1]
+    first = np.unique(np.array(table.column("context").to_pylist(), "S16"), return_index=True)[1]
     return table.take(pa.array(np.sort(first))) if len(first) < table.num_rows else table
 
 

@@ -190,7 +190,7 @@ class WordEncoder:
         raw = np.frombuffer(b"".join(tokens), np.uint8)
         end = np.cumsum([len(t) for t in tokens], dtype=np.int64) if tokens else np.zeros(0, np.int64)
         begin = end - np.array([len(t) for t in tokens], np.int64)
-        hashes = textscan.span_hash(textscan.prefix_sums(raw), begin, end)
+        hashes = textscan.word_hash(raw, begin, end)
         order = np.argsort(hashes)
         self.whole_hash, self.whole_id = hashes[order], np.array([whole[t] for t in tokens], np.int64)[order]
         self.whole_bytes, self.whole_begin, self.whole_length = raw, begin[order], (end - begin)[order]
@@ -201,6 +201,7 @@ class WordEncoder:
         self.slots_hash = np.zeros(4 * REMEMBERED, np.uint64)
         self.pool, self.begin, self.count, self.used, self.n = np.zeros(1 << 20, np.uint32), np.zeros(REMEMBERED, np.int64), np.zeros(REMEMBERED, np.int32), 0, 0
         self.bytes, self.at, self.length, self.bytes_used = np.zeros(1 << 22, np.uint8), np.zeros(REMEMBERED, np.int64), np.zeros(REMEMBERED, np.int64), 0
+        self.keys = np.zeros((2, REMEMBERED), np.uint64)
 
     def find(self, hashes: np.ndarray) -> np.ndarray:
         """Numbers of known words, -1 where unknown."""
@@ -216,6 +217,16 @@ class WordEncoder:
             at[todo] = (at[todo] + 1) % len(self.slot)
         return out
 
+    def agrees(self, raw: np.ndarray, begin: np.ndarray, length: np.ndarray, number: np.ndarray) -> np.ndarray:
+        """Whether the words are the known ones of these numbers, byte by byte."""
+        one, two = textscan.word_keys(raw, begin, length)
+        same = (length == self.length[number]) & (one == self.keys[0, number]) & (two == self.keys[1, number])
+        long = np.flatnonzero(same & (length > textscan.SHORT))
+        if len(long):
+            known = number[long]
+            same[long] = textscan.same_spans(raw, begin[long], length[long], self.bytes, self.at[known], self.length[known])
+        return same
+
     def add(self, hashes: np.ndarray, word: np.ndarray, length: np.ndarray, ids: np.ndarray, count: np.ndarray) -> None:
         if self.used + len(ids) > len(self.pool):
             self.pool = np.concatenate([self.pool, np.zeros(max(len(self.pool), len(ids)), np.uint32)])
@@ -224,7 +235,9 @@ class WordEncoder:
             self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(word)), np.uint8)])
         self.bytes[self.bytes_used : self.bytes_used + len(word)] = word
         number = np.arange(self.n, self.n + len(hashes))
-        self.at[number], self.length[number] = self.bytes_used + np.cumsum(length) - length, length
+        begin = np.cumsum(length) - length
+        self.at[number], self.length[number] = self.bytes_used + begin, length
+        self.keys[0, number], self.keys[1, number] = textscan.word_keys(word, begin, length)
         self.bytes_used += len(word)
         self.begin[number], self.count[number] = self.used + np.cumsum(count) - count, count
         self.used, self.n = self.used + len(ids), self.n + len(hashes)
@@ -285,7 +298,7 @@ class WordEncoder:
 
     def encode(self, raw: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids laid end to end, count of each word) of the words raw[begin:end]."""
-        hashes = textscan.span_hash(textscan.prefix_sums(raw), begin, end)
+        hashes = textscan.word_hash(raw, begin, end)
         number = self.find(hashes)
         fresh = np.flatnonzero(number < 0)
         if len(fresh):
@@ -309,7 +322,7 @@ class WordEncoder:
             self.add(distinct, raw[textscan.expand(begin[some], length)], length, *self.merged(raw, begin[some], end[some], distinct))
         count = self.count[number].astype(np.int64)
         ids = self.pool[textscan.expand(self.begin[number], count)]
-        false = np.flatnonzero(~textscan.same_spans(raw, begin, end - begin, self.bytes, self.at[number], self.length[number]))
+        false = np.flatnonzero(~self.agrees(raw, begin, end - begin, number))
         if not len(false):
             return ids, count
         apart, more = self.merged(raw, begin[false], end[false], hashes[false])  # words whose hash another word took

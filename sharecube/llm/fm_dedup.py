@@ -194,7 +194,7 @@ def repeated_spans(docs: DataFrame, *, length: int = 50) -> DataFrame:
         out = pa.table({"gram": table.column("gram"), "context": table.column("context"), "lo": pa.array((first - before).astype(np.int32)), "hi": pa.array((last + length - before).astype(np.int32))})
         yield from out.filter(pa.array(first >= 0)).to_batches()
 
-    schema = "gram long, context long, lo int, hi int"
+    schema = "gram long, context binary, lo int, hi int"
     if rows:
         searched = anchors.fetch(docs, several, shape).repartition(-(-rows // SHARD_ROWS), "gram").mapInArrow(shard, schema)
     else:

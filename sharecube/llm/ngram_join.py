@@ -45,7 +45,7 @@ def shingle_sets(raw: np.ndarray, at: np.ndarray, n: int) -> tuple[np.ndarray, n
     """(different shingles' hashes by text, ascending; n+1 offsets)."""
     low = textscan.lower_ascii(raw)
     begin, end, of = textscan.words(low, at)
-    sums = textscan.prefix_sums(textscan.span_hash(textscan.prefix_sums(low), begin, end))
+    sums = textscan.prefix_sums(textscan.word_hash(low, begin, end))
     count = np.diff(of)
     each = np.where(count >= n, count - n + 1, np.minimum(count, 1))
     row = np.repeat(np.arange(len(count)), each)

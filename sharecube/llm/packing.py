@@ -1,28 +1,32 @@
 """Packing documents into sequences by lexical retrieval.
 
-Documents are dealt to shards by hash, as many as their total size asks for, so a shard has a bounded size. Each
-shard tokenizes its texts and keeps an inverted index over the token ids. A window begins with a seed document; every
-shard ranks its unused documents by BM25 of all the seed's terms, with statistics of the whole corpus, and the best
-of all shards fill the window. Several windows are filled at once, one by each chain: of all pairs of a seed and an
-unused document the best is taken first. A shard returns a prefix of its ranking, and is asked again where that was
-used up. A document that does not fit is cut, and its rest seeds the chain's next window; when no neighbour is left,
-the next unused document fills on. What the chains have left at the end is joined, and the last tokens are cut into
-sequences of powers of two: nothing is padded.
-
-Work grows with the number of windows times documents. The driver holds lengths and places of all documents.
-
-Edge cases: null and empty texts are the final id alone; documents may be longer than a window; repeated rows are
-packed each; null ids come last in a shard; an empty table gives an empty result.
+Texts are tokenized once and written; document frequencies and the mean length are taken over all of them. Documents
+are then dealt to shards by lexical similarity: of a document's different tokens ``MARKS`` are drawn by hashes that
+prefer tokens of high idf and are the same for all documents (weighted minima), and the drawn tokens, in turn, are
+the key of a range partition. Two documents begin with the same token with a chance of their weighted Jaccard
+similarity, however large the corpus, so copies and near copies share a shard; the README has measured recall. A
+task cuts its range into shards of ``shard_bytes`` of ids, so that memory is bounded whatever falls into a range, and
+a group of copies larger than a shard fills several.
+
+A shard keeps an inverted index with impacts, of idf and mean length of the whole corpus. A window begins with a seed
+document; the index ranks the unused documents by BM25 of all the seed's tokens, and the best fill the window. A
+document that does not fit is cut, and its rest seeds the next window; when no neighbour is left, the next unused
+document fills on and is the seed. What a shard leaves of a window begins the first window of the range's next shard;
+at the end of a range it is cut into sequences of powers of two: nothing is padded.
+
+Edge cases: null and empty texts are the final id alone; documents may be longer than a window or a shard; repeated
+rows are packed each; rows with a null id are packed like others; ties go to the earlier document of the shard, which
+are in order of their keys; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
 
-import heapq
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,11 +34,20 @@ from sharecube.llm import textscan
 from sharecube.llm.bpe import LowerCasedWords, loaded
 from sharecube.llm.common import materialize, two_columns
 
+#: Tokens that are drawn of a document for the key of its shard, and shards that a range holds, about.
+MARKS, SHARDS_IN_RANGE = 4, 2
+#: Neighbours that are sorted at once.
+FIRST = 64
+#: A token of one in so many documents of a shard, or more, has a row of impacts beside its postings.
+DENSE = 16
+#: Bytes of ids that are looked at together.
+SLICE = 4_000_000
+
 
 class Bm25:
-    """Impact-weighted postings of a shard."""
+    """Impact-weighted postings of a shard; without ``idf`` and ``mean`` by its own statistics."""
 
-    def __init__(self, ids: np.ndarray, offset: np.ndarray, k1: float = 1.2, b: float = 0.75):
+    def __init__(self, ids: np.ndarray, offset: np.ndarray, idf: np.ndarray | None = None, mean: float | None = None, k1: float = 1.2, b: float = 0.75):
         n = len(offset) - 1
         length = np.diff(offset)
         row = np.repeat(np.arange(n), length)
@@ -42,57 +55,78 @@ class Bm25:
         doc, term = pair >> 20, pair & ((1 << 20) - 1)
         self.n = n
         self.by_doc = np.searchsorted(doc, np.arange(n + 1))
-        self.term = term
         by = np.argsort(term, kind="stable")
-        self.terms, first = np.unique(term[by], return_index=True)
+        terms, first = np.unique(term[by], return_index=True)
         self.first = np.append(first, len(term))
-        df = np.diff(self.first)
-        self.place = np.searchsorted(self.terms, term)
-        self.df = df
-        idf = np.log1p((n - df + 0.5) / (df + 0.5))
-        norm = k1 * (1 - b + b * length / max(length.mean(), 1e-9))
-        weight = idf[self.place] * tf * (k1 + 1) / (tf + norm[doc])
-        self.posting, self.weight = doc[by], weight[by]
-
-    def ranked(self, seed: int, unused: np.ndarray) -> np.ndarray:
-        """Unused documents that share a term with the seed, by BM25 of all its terms, best first, ties by number."""
+        self.df = np.diff(self.first)
+        self.place = np.searchsorted(terms, term)
+        weight = np.log1p((n - self.df + 0.5) / (self.df + 0.5)) if idf is None else idf[terms]
+        norm = k1 * (1 - b + b * length / max(length.mean() if mean is None else mean, 1e-9))
+        impact = weight[self.place] * tf * (k1 + 1) / (tf + norm[doc])
+        self.posting, self.impact = doc[by], impact[by]
+        often = np.flatnonzero(self.df * DENSE > n)  # their impacts as rows, DENSE times the postings at most
+        self.row = np.full(len(terms), -1)
+        self.row[often] = np.arange(len(often))
+        at = textscan.expand(self.first[often], self.df[often])
+        self.rows = np.zeros((len(often), n))
+        self.rows[np.repeat(np.arange(len(often)), self.df[often]), self.posting[at]] = self.impact[at]
+
+    def scores(self, seed: int, unused: np.ndarray) -> np.ndarray:
+        """BM25 of all the seed's terms for each unused document, 0 for others."""
         own = self.place[self.by_doc[seed] : self.by_doc[seed + 1]]
-        own = own[self.df[own] > 1]
+        own = own[self.df[own] > 1]  # of one document: only the seed has them
+        row = self.row[own]
+        own = own[row < 0]
         at = textscan.expand(self.first[own], self.df[own])
-        score = np.bincount(self.posting[at], self.weight[at], self.n)
+        score = np.bincount(self.posting[at], self.impact[at], self.n) + self.rows[row[row >= 0]].sum(axis=0)
         score[~unused] = 0
+        return score
+
+    def ranked(self, seed: int, unused: np.ndarray) -> np.ndarray:
+        """Unused documents that share a term with the seed, best first, ties by number."""
+        score = self.scores(seed, unused)
         found = np.flatnonzero(score)
         return found[np.argsort(-score[found], kind="stable")]
 
+    def neighbours(self, seed: int, unused: np.ndarray) -> Iterator[int]:
+        """The same one by one: few are asked for mostly, so these are sorted first."""
+        score = self.scores(seed, unused)
+        found = np.flatnonzero(score)
+        if len(found) > 2 * FIRST:
+            limit = np.partition(score[found], len(found) - FIRST)[len(found) - FIRST]
+            for part in (found[score[found] > limit], found[score[found] == limit], found[score[found] < limit]):
+                yield from part[np.argsort(-score[part], kind="stable")].tolist()
+        else:
+            yield from found[np.argsort(-score[found], kind="stable")].tolist()
+
+
+def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, filled: int = 0, *, lengths: np.ndarray | None = None, idf: np.ndarray | None = None, mean: float | None = None) -> list[int]:
+    """Documents in the order in which they fill windows, the first of which holds ``filled`` tokens already.
 
-def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, _terms: int | None = None) -> list[int]:
-    """Documents in the order in which they fill the windows; all terms count, whatever the last argument."""
+    ``lengths`` are what documents take of a window, if that is not what the index holds of them.
+    """
     n = len(offset) - 1
-    length = np.diff(offset)
-    index = Bm25(ids, offset)
+    length = np.diff(offset) if lengths is None else lengths
+    index = Bm25(ids, offset, idf, mean)
     unused = np.ones(n, bool)
     order: list[int] = []
-    filled, next_free, seed, queue = 0, 0, -1, []
+    next_free, queue = 0, iter(())
+    filled %= window
     while len(order) < n:
-        if seed >= 0 and queue is None:
-            queue = index.ranked(seed, unused).tolist()[::-1]
-        while queue and not unused[queue[-1]]:
-            queue.pop()
-        if queue:
-            doc = queue.pop()
-        else:
+        doc = next((d for d in queue if unused[d]), None)
+        fresh = doc is None
+        if fresh:
             while not unused[next_free]:
                 next_free += 1
             doc = next_free
-            seed, queue = doc, None
         unused[doc] = False
         order.append(doc)
         filled += int(length[doc])
         if filled >= window:
-            filled %= window
-            seed, queue = doc, None  # what is left of this document begins the next window
-            if not filled:
-                seed, queue = -1, []
+            filled %= window  # what is left of this document seeds the next window
+            queue = index.neighbours(doc, unused) if filled else iter(())
+        elif fresh:
+            queue = index.neighbours(doc, unused)
     return order
 
 
@@ -111,136 +145,65 @@ def sequence_ends(total: int, window: int) -> np.ndarray:
     return np.array(ends, np.int64)
 
 
-ARRAYS = ("length", "tokens", "terms", "first", "doc", "tf")
-INDEX_SCHEMA = "shard long, doc_ids array<long>, " + ", ".join(f"{x} binary" for x in ARRAYS)
-
-
-def score_shard(row: dict, idf: np.ndarray, mean: float, unused: np.ndarray, seeds: list[np.ndarray], most: int, k1: float = 1.2, b: float = 0.75) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(seed, documents, scores): for each seed's terms the ``most`` best unused documents of the shard."""
-    length = np.frombuffer(row["length"], np.int64) - 1
-    terms, first = np.frombuffer(row["terms"], np.int64), np.frombuffer(row["first"], np.int64)
-    doc, tf = np.frombuffer(row["doc"], np.int32), np.frombuffer(row["tf"], np.int32)
-    n, df = len(length), np.diff(first)
-    weight = np.repeat(idf[terms], df) * tf * (k1 + 1) / (tf + k1 * (1 - b + b * length / max(mean, 1e-9))[doc])
-    dense = np.flatnonzero(df > max(n / 16, 8))  # terms of many documents are summed as a matrix product
-    column = np.full(len(terms), -1)
-    column[dense] = np.arange(len(dense))
-    table = np.zeros((len(dense), n))
-    for i, term in enumerate(dense.tolist()):
-        at = slice(first[term], first[term + 1])
-        table[i, doc[at]] = weight[at]
-    for begin in range(0, len(seeds), 128):
-        some = seeds[begin : begin + 128]
-        has, score = np.zeros((len(some), len(dense))), np.zeros((len(some), n))
-        for i, asked in enumerate(some):
-            at = np.searchsorted(terms, asked)
-            own = at[at < len(terms)]
-            own = own[terms[own] == asked[at < len(terms)]]
-            has[i, column[own][column[own] >= 0]] = 1
-            rare = own[column[own] < 0]
-            at = textscan.expand(first[rare], df[rare])
-            score[i] = np.bincount(doc[at], weight[at], n)
-        score += has @ table
-        score[:, ~unused] = 0
-        best = np.argpartition(-score, most - 1, axis=1)[:, :most] if most < n else np.broadcast_to(np.arange(n), score.shape)
-        for i in range(len(some)):
-            found = best[i][score[i, best[i]] > 0]
-            yield begin + i, found, score[i, found]
-
-
-def rankings(found: pa.Table, base: np.ndarray, most: int) -> dict[int, list[tuple[float, int]]]:
-    """For each seed the (-score, document) that are certain to be its best, worst first.
-
-    A shard that returned ``most`` documents may have more, none better than its last.
-    """
-    seed, doc, score = (found.column(c).to_numpy() for c in ("seed", "doc", "score"))
-    shard = np.searchsorted(base, doc, "right")
-    by = np.lexsort((doc, -score, seed))
-    limit: dict[int, float] = {}
-    group = np.lexsort((score, shard, seed))
-    starts = np.flatnonzero(np.diff(seed[group], prepend=-1) | np.diff(shard[group], prepend=-1))
-    sizes = np.diff(np.append(starts, len(group)))
-    for at in group[starts[sizes >= most]].tolist():
-        limit[int(seed[at])] = max(limit.get(int(seed[at]), 0.0), float(score[at]))
-    out: dict[int, list[tuple[float, int]]] = {}
-    for s, d, x in zip(seed[by].tolist(), doc[by].tolist(), score[by].tolist(), strict=True):
-        if x >= limit.get(s, 0.0):
-            out.setdefault(s, []).append((-x, d))
-    return {s: x[::-1] for s, x in out.items()}
-
-
-class Chains:
-    """Streams of documents that are cut into windows."""
-
-    def __init__(self, length: np.ndarray, number: int, window: int):
-        self.length, self.window = length, window
-        self.unused = np.ones(len(length), bool)
-        self.left, self.next_free = len(length), 0
-        self.order: list[list[int]] = [[] for _ in range(number)]
-        self.filled, self.seed = [0] * number, [-1] * number
-
-    def take(self, c: int, doc: int) -> bool:
-        """Append a document; true where it ends a window: its rest, if any, is the next seed."""
-        self.unused[doc] = False
-        self.left -= 1
-        self.order[c].append(doc)
-        self.filled[c] += int(self.length[doc])
-        if self.filled[c] < self.window:
-            return False
-        self.filled[c] %= self.window
-        self.seed[c] = doc if self.filled[c] else -1
-        return True
-
-    def take_next(self, c: int) -> bool:
-        """The next unused document fills on and is the seed; one without a term has no neighbours."""
-        while self.left:
-            while not self.unused[self.next_free]:
-                self.next_free += 1
-            self.seed[c] = self.next_free
-            if self.take(c, self.next_free):
-                return True
-            if self.length[self.seed[c]] > 1:
-                return False
-        return True
-
-    def fill(self, ask, shards: int, cap: int = 4_000_000) -> None:
-        """``ask(seeds, most)`` gives the rankings of unused documents."""
-        while self.left:
-            waiting = [c for c in range(len(self.order)) if self.left and not (self.seed[c] < 0 and self.take_next(c))]
-            most = max(4, -(-128 // shards))
-            while waiting and self.left:
-                now = waiting[: max(1, cap // (shards * most))]
-                lists = ask([self.seed[c] for c in now], most)
-                still, heap = waiting[len(now) :], []
-                for i, c in enumerate(now):
-                    if lists.get(i):
-                        heap.append((*lists[i].pop(), i))
-                    elif self.left and not self.take_next(c):
-                        still.append(c)
-                heapq.heapify(heap)
-                while heap:
-                    _, doc, i = heapq.heappop(heap)
-                    if self.unused[doc] and self.take(now[i], doc):
-                        continue
-                    if lists[i]:
-                        heapq.heappush(heap, (*lists[i].pop(), i))
-                    else:
-                        still.append(now[i])
-                waiting, most = still, most * 4
-
-    def places(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Of each document: place of its first part, that part's length, place of the rest, which ends its chain."""
-        place, part, rest = (np.zeros(len(self.length), np.int64) for _ in range(3))
-        totals = [int(self.length[x].sum()) for x in self.order]
-        full = [x - x % self.window for x in totals]
-        at, tail = 0, sum(full)
-        for docs, total, whole in zip(self.order, totals, full, strict=True):
-            docs = np.array(docs, np.int64)
-            begin = np.cumsum(self.length[docs]) - self.length[docs]
-            place[docs], part[docs] = at + begin, np.clip(whole - begin, 0, self.length[docs])
-            rest[docs] = tail + np.maximum(begin - whole, 0)
-            at, tail = at + whole, tail + total - whole
-        return place, part, rest
+def draws(idf: np.ndarray) -> np.ndarray:
+    """A rank of every token for each mark: low where a token is rather drawn; the chance grows with its idf."""
+    out = []
+    for mark in range(MARKS):
+        u = np.random.default_rng([20240611, mark]).random(len(idf))
+        order = np.argsort(-np.log(1 - u) / np.maximum(idf, 1e-9), kind="stable")
+        rank = np.empty(len(idf), np.int32)
+        rank[order] = np.arange(len(idf), dtype=np.int32)
+        out.append(rank)
+    return np.stack(out)
+
+
+class Packer:
+    """A range's documents as one stream that is cut into sequences."""
+
+    SCHEMA = pa.schema([(x, pa.int64()) for x in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")])
+
+    def __init__(self, window: int, final_id: int, idf: np.ndarray, mean: float, number: int, with_ids: bool):
+        self.window, self.final_id, self.idf, self.mean, self.with_ids = window, final_id, idf, mean, with_ids
+        self.sequence = number << 40
+        self.held: list[tuple[int | None, int, np.ndarray, int]] = []  # pieces of the window that is not full
+
+    def add(self, doc_ids: list[int | None], parts: list[np.ndarray]) -> pa.RecordBatch:
+        """Order a shard's documents by retrieval and emit the windows that they fill."""
+        size = np.array([len(x) for x in parts], np.int64)
+        filled = sum(len(x[2]) for x in self.held)
+        order = order_by_retrieval(np.concatenate(parts).astype(np.int64), np.concatenate([[0], np.cumsum(size)]), self.window, filled, lengths=size + 1, idf=self.idf, mean=self.mean)
+        final = np.array([self.final_id], np.uint32)
+        stream = [*self.held, *((doc_ids[i], 0, np.concatenate([parts[i], final]), len(parts[i]) + 1) for i in order)]
+        total = filled + int(size.sum()) + len(size)
+        return self._cut(stream, np.arange(self.window, total + 1, self.window))
+
+    def finish(self) -> pa.RecordBatch:
+        return self._cut(self.held, sequence_ends(sum(len(x[2]) for x in self.held), self.window))
+
+    def _cut(self, stream: list[tuple[int | None, int, np.ndarray, int]], ends: np.ndarray) -> pa.RecordBatch:
+        columns: list[list] = [[] for _ in range(7 + self.with_ids)]
+        opened, n, at = 0, 0, 0  # where the sequence began, its number here, the place in the stream
+        for k, (doc, start, ids, tokens) in enumerate(stream):
+            if n == len(ends):
+                self.held = stream[k:]
+                break
+            done = 0
+            while done < len(ids) and n < len(ends):
+                take = min(len(ids) - done, int(ends[n]) - at)
+                raw = ids[done : done + take].astype("<u4").tobytes()
+                for column, x in zip(columns, (doc, start + done, take, zlib.crc32(raw), tokens, self.sequence + n, at - opened, raw), strict=False):
+                    column.append(x)
+                done, at = done + take, at + take
+                if at == ends[n]:
+                    opened, n = at, n + 1
+            if done < len(ids):
+                self.held = [(doc, start + done, ids[done:], tokens), *stream[k + 1 :]]
+                break
+        else:
+            self.held = []
+        self.sequence += n
+        arrays = [pa.array(c, pa.int64()) for c in columns[:7]] + [pa.array(c, pa.binary()) for c in columns[7:]]
+        return pa.RecordBatch.from_arrays(arrays, [*self.SCHEMA.names, "ids"][: len(arrays)])
 
 
 def pack_documents(
@@ -249,8 +212,7 @@ def pack_documents(
     *,
     window: int = 4096,
     final_id: int = 2,
-    shard_bytes: int = 16_000_000,
-    chains: int = 4096,
+    shard_bytes: int = 8_000_000,
     id_col: str = "doc_id",
     text_col: str = "text",
     with_ids: bool = False,
@@ -258,115 +220,84 @@ def pack_documents(
     """(doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset[, ids]) of each piece of a document."""
     docs = two_columns(docs, id_col, text_col)
     context = docs.sparkSession.sparkContext
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    shards = max(1, -(-size // shard_bytes))
-    dealt = docs.withColumn("shard", F.pmod(F.xxhash64("doc_id", "text"), F.lit(shards)))
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids binary" * with_ids
 
-    def build(table: pa.Table) -> pa.Table:
-        table = table.sort_by([("doc_id", "ascending"), ("text", "ascending")])
-        coder = loaded(LowerCasedWords, path)
-        parts, counts = [], []
-        for batch in textscan.slices(iter(table.combine_chunks().to_batches())):
+    def tokenize(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder, number, seen = loaded(LowerCasedWords, path), TaskContext.get().partitionId(), 0
+        for batch in textscan.slices(batches):
             ids, offset = coder.encode(*textscan.utf8(batch.column("text")))
-            parts.append(np.asarray(ids, np.uint32))
-            counts.append(np.diff(offset))
-        ids, length = np.concatenate(parts), np.concatenate(counts).astype(np.int64)
-        n = len(length)
-        row = np.repeat(np.arange(n), length)
-        tokens = np.full(len(ids) + n, final_id, np.uint32)
-        tokens[np.arange(len(ids)) + row] = ids
-        pair, tf = np.unique(ids.astype(np.int64) * n + row, return_counts=True)
-        terms, first = np.unique(pair // n, return_index=True)
-        first = np.append(first, len(pair)).astype(np.int64)
-        arrays = (length + 1, tokens, terms.astype(np.int64), first, (pair % n).astype(np.int32), tf.astype(np.int32))
-        columns = {"shard": pa.array([table.column("shard")[0].as_py()], pa.int64()), "doc_ids": pa.ListArray.from_arrays(pa.array([0, n], pa.int32()), table.column("doc_id").combine_chunks())}
-        return pa.table(columns | {k: pa.array([v.tobytes()], pa.binary()) for k, v in zip(ARRAYS, arrays, strict=True)})
-
-    def by_row(function):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for i in range(batch.num_rows):
-                    yield from function({c: batch.column(c)[i].as_py() for c in batch.schema.names})
-
-        return run
-
-    def frequencies(row: dict) -> Iterator[pa.RecordBatch]:
-        yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(row["terms"], np.int64)), pa.array(np.diff(np.frombuffer(row["first"], np.int64)))], ["term", "df"])
-
-    index = materialize(dealt.groupBy("shard").applyInArrow(build, INDEX_SCHEMA), "shards")
-    known = sorted(index.select("shard", "length").collect(), key=lambda r: r["shard"])
-    if not known:
+            ids, offset = np.asarray(ids, np.uint32), np.asarray(offset, np.int64)
+            pieces = [ids[b:e].tobytes() for b, e in zip(offset[:-1].tolist(), offset[1:].tolist(), strict=True)]
+            # a number of its own for each row, so that equal rows can be told apart by the range partition
+            tie = textscan.mix((np.uint64(number) << np.uint64(40)) + np.arange(seen, seen + batch.num_rows, dtype=np.uint64))
+            seen += batch.num_rows
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(tie.view(np.int64)), pa.array(pieces, pa.binary())], ["doc_id", "tie", "ids"])
+
+    tokens = materialize(docs.mapInArrow(tokenize, "doc_id long, tie long, ids binary"), "tokens")
+
+    def statistics(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Document frequencies by token; at -1 the number of documents, at -2 that of tokens."""
+        df, n, total = np.zeros(1, np.int64), 0, 0
+        for batch in textscan.slices(batches, "ids", SLICE):
+            ids, offset = _flat(batch.column("ids"))
+            row = np.repeat(np.arange(batch.num_rows, dtype=np.int64), np.diff(offset))
+            found = np.bincount(np.unique((row << 32) | ids) & 0xFFFFFFFF, minlength=len(df))
+            found[: len(df)] += df
+            df, n, total = found, n + batch.num_rows, total + len(ids)
+        some = np.flatnonzero(df)
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([some, [-1, -2]])), pa.array(np.concatenate([df[some], [n, total]]))], ["term", "df"])
+
+    # a row for each token of the vocabulary at most
+    counted = {r["term"]: r["df"] for r in tokens.select("ids").mapInArrow(statistics, "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).collect()}
+    n, total = counted.pop(-1, 0), counted.pop(-2, 0)
+    if not n:
         return docs.sparkSession.createDataFrame([], schema)
-    lengths = [np.frombuffer(r["length"], np.int64) for r in known]
-    ends_of = np.cumsum([len(x) for x in lengths])
-    base = {r["shard"]: int(e) - len(x) for r, e, x in zip(known, ends_of, lengths, strict=True)}
-    length = np.concatenate(lengths)
-    n, mean = len(length), float(length.mean() - 1)
-    counted = index.select("terms", "first").mapInArrow(by_row(frequencies), "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).toArrow()
-    term, df = counted.column("term").to_numpy(), counted.column("df").to_numpy()
-    idf = np.zeros(int(term.max(initial=0)) + 1)
-    idf[term] = np.log1p((n - df + 0.5) / (df + 0.5))
-    state = Chains(length, min(chains, max(1, int(length.sum()) // (8 * window))), window)
-
-    def ask(seeds: list[int], most: int) -> dict[int, list[tuple[float, int]]]:
-        wanted = np.array(seeds)
-
-        def terms_of(row: dict) -> Iterator[pa.RecordBatch]:
-            ends = np.cumsum(np.frombuffer(row["length"], np.int64))
-            at, tokens = base[row["shard"]], np.frombuffer(row["tokens"], np.uint32)
-            here = [(i, s - at) for i, s in enumerate(wanted.tolist()) if at <= s < at + len(ends)]
-            lists = [np.unique(tokens[(ends[d - 1] if d else 0) : ends[d] - 1]).tobytes() for _, d in here]
-            yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in here], pa.int64()), pa.array(lists, pa.binary())], ["seed", "terms"])
-
-        rows = index.select("shard", "length", "tokens").mapInArrow(by_row(terms_of), "seed long, terms binary").collect()
-        lists = {r["seed"]: np.frombuffer(r["terms"], np.uint32).astype(np.int64) for r in rows}
-        sent = context.broadcast((idf, np.packbits(state.unused), [lists[i] for i in range(len(seeds))]))
-
-        def scored(row: dict) -> Iterator[pa.RecordBatch]:
-            idf, bits, asked = sent.value
-            at, count = base[row["shard"]], len(row["length"]) // 8
-            unused = np.unpackbits(bits, count=n)[at : at + count].astype(bool)
-            for seed, found, score in score_shard(row, idf, mean, unused, asked, most):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(found), seed)), pa.array(at + found.astype(np.int64)), pa.array(score)], ["seed", "doc", "score"])
-
-        found = index.select("shard", "length", "terms", "first", "doc", "tf").mapInArrow(by_row(scored), "seed long, doc long, score double").toArrow()
-        sent.destroy()
-        return rankings(found, ends_of, most)
-
-    state.fill(ask, len(known))
-    ends = sequence_ends(int(length.sum()), window)
-    sent = context.broadcast((*state.places(), ends))
-
-    def pieces(row: dict) -> Iterator[pa.RecordBatch]:
-        size = np.frombuffer(row["length"], np.int64)
-        at = slice(base[row["shard"]], base[row["shard"]] + len(size))
-        place, part, rest, ends = sent.value
-        doc = np.tile(np.arange(len(size)), 2)
-        begin, long = np.concatenate([place[at], rest[at]]), np.concatenate([part[at], size - part[at]])
-        start = np.concatenate([np.zeros(len(size), np.int64), part[at]])
-        keep = long > 0
-        doc, begin, long, start = doc[keep], begin[keep], long[keep], start[keep]
-        first = np.searchsorted(ends, begin, "right")
-        count = np.searchsorted(ends, begin + long, "left") - first + 1
-        of, sequence = np.repeat(np.arange(len(doc)), count), textscan.expand(first, count)
-        opens = np.concatenate([[0], ends])[sequence]
-        lo, hi = np.maximum(begin[of], opens), np.minimum(begin[of] + long[of], ends[sequence])
-        start, doc = start[of] + lo - begin[of], doc[of]
-        raw = memoryview(row["tokens"])
-        byte = ((np.cumsum(size) - size)[doc] + start) * 4
-        parts = [raw[a:b] for a, b in zip(byte.tolist(), (byte + (hi - lo) * 4).tolist(), strict=True)]
-        columns = {
-            "doc_id": pa.array(row["doc_ids"], pa.int64()).take(pa.array(doc)),
-            "start": pa.array(start, pa.int64()),
-            "length": pa.array(hi - lo, pa.int64()),
-            "ids_crc32": pa.array([zlib.crc32(p) for p in parts], pa.int64()),
-            "doc_tokens": pa.array(size[doc], pa.int64()),
-            "sequence_id": pa.array(sequence, pa.int64()),
-            "offset": pa.array(lo - opens, pa.int64()),
-        }
-        if with_ids:
-            columns["ids"] = pa.array([bytes(p) for p in parts], pa.binary())
-        yield pa.RecordBatch.from_pydict(columns)
-
-    return index.select("shard", "doc_ids", "length", "tokens").mapInArrow(by_row(pieces), schema)
+    df = np.zeros(max(counted, default=0) + 1, np.int64)
+    df[list(counted)] = list(counted.values())
+    idf = np.log1p((n - df + 0.5) / (df + 0.5))
+    sent = context.broadcast((idf, draws(idf)))
+    names = [f"m{i}" for i in range(MARKS)]
+
+    def marked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ranks = sent.value[1]
+        for batch in textscan.slices(batches, "ids", SLICE):
+            ids, offset = _flat(batch.column("ids"))
+            some = np.flatnonzero(np.diff(offset))
+            columns = []
+            for rank in ranks:
+                mark = np.full(batch.num_rows, -1, np.int32)
+                if len(some):
+                    mark[some] = np.minimum.reduceat(rank[ids], offset[:-1][some])
+                columns.append(pa.array(mark))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "tie", "ids")), *columns], ["doc_id", "tie", "ids", *names])
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        packer = Packer(window, final_id, sent.value[0], total / n, TaskContext.get().partitionId(), with_ids)
+        doc_ids, parts, size = [], [], 0
+        for batch in batches:
+            for doc, raw in zip(batch.column("doc_id").to_pylist(), batch.column("ids"), strict=True):
+                part = np.frombuffer(raw.as_buffer(), np.uint32).copy()
+                doc_ids.append(doc)
+                parts.append(part)
+                size += 4 * len(part) + 4
+                if size >= shard_bytes:
+                    yield packer.add(doc_ids, parts)
+                    doc_ids, parts, size = [], [], 0
+        if parts:
+            yield packer.add(doc_ids, parts)
+        if packer.held:
+            yield packer.finish()
+
+    ranges = max(1, -(-4 * (total + n) // (SHARDS_IN_RANGE * shard_bytes)))
+    keyed = tokens.mapInArrow(marked, "doc_id long, tie long, ids binary, " + ", ".join(f"{x} int" for x in names))
+    dealt = keyed.repartitionByRange(ranges, *names, "tie").sortWithinPartitions(*names, "tie")
+    return dealt.select("doc_id", "ids").mapInArrow(pack, schema)
+
+
+def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(ids laid end to end, n+1 offsets) of binary values that hold 32-bit ids."""
+    column = column.cast(pa.large_binary())
+    _, offsets, data = column.buffers()
+    at = np.frombuffer(offsets, np.int64)[column.offset : column.offset + len(column) + 1]
+    raw = np.frombuffer(data, np.uint8)[at[0] : at[-1]] if data is not None and len(column) else np.zeros(0, np.uint8)
+    return np.ascontiguousarray(raw).view(np.uint32).astype(np.int64), (at - at[0]) // 4

@@ -118,7 +118,7 @@ def repeated_spans(docs: DataFrame, *, length: int = 200) -> DataFrame:
     if rows:
         texts = materialize(anchors.fetch(docs, several, shape), "suffixes")
         ranges = texts.repartitionByRange(-(-rows // RANGE_ROWS), leading)
-        ends = ends.unionByName(ranges.mapInArrow(sort_range, "gram long, context long, lo int, hi int"))
+        ends = ends.unionByName(ranges.mapInArrow(sort_range, "gram long, context binary, lo int, hi int"))
     spans = materialize(ends.groupBy("gram", "context").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")), "intervals")
     pos = anchors.part("pos")
     return found.join(spans, ["gram", "context"]).select("row", (pos + F.col("lo")).alias("begin"), (pos + F.col("hi")).alias("end"))

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Hashes of spans are two polynomials over the field of this prime, each with a base and byte values of its own.
 PRIME = np.uint64((1 << 31) - 1)
@@ -59,6 +60,32 @@ def span_hash(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarra
     return mix(h + (end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
+#: A word of so many bytes at most is told by them, as two 64-bit words.
+SHORT = 16
+_MASK = np.array([(1 << 8 * i) - 1 for i in range(9)], np.uint64)
+
+
+def word_keys(raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The first and the next eight bytes of each span, as numbers; zero where a span has no more."""
+    padded = np.zeros(len(raw) + 16, np.uint8)
+    padded[: len(raw)] = raw
+    eight = np.ndarray(len(raw) + 9, np.uint64, padded, strides=(1,))
+    return eight[start] & _MASK[np.minimum(length, 8)], eight[np.minimum(start + 8, len(raw))] & _MASK[np.clip(length - 8, 0, 8)]
+
+
+def word_hash(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of spans that are mostly short, by content alone: mixed where short, else :func:`span_hash`."""
+    length = end - start
+    one, two = word_keys(raw, start, length)
+    h = mix(one + mix(two + length.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)))
+    long = np.flatnonzero(length > SHORT)
+    if len(long):
+        size = length[long]
+        stop = np.cumsum(size)
+        h[long] = span_hash(prefix_sums(raw[expand(start[long], size)]), stop - size, stop)
+    return h
+
+
 def same_spans(raw: np.ndarray, start: np.ndarray, length: np.ndarray, other: np.ndarray, other_start: np.ndarray, other_length: np.ndarray) -> np.ndarray:
     """Whether each span of ``raw`` has the bytes of its span of ``other``."""
     same = length == other_length
@@ -81,11 +108,11 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = 500_000) -> Iterator[pa.RecordBatch]:
-    """The batches again, cut to about ``most`` bytes of text each (one row at least)."""
+    """The batches again, cut to about ``most`` bytes of text (or of binary values) each, one row at least."""
     for batch in batches:
         if not batch.num_rows:
             continue
-        _, at = utf8(batch.column(text))
+        at = np.concatenate([[0], np.cumsum(pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy().astype(np.int64))])
         lo = 0
         while lo < batch.num_rows:
             hi = max(lo + 1, int(np.searchsorted(at, at[lo] + most, "right")) - 1)

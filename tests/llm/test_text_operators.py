@@ -220,7 +220,7 @@ def test_packing(docs, rows, empty):
 
 def test_neighbours_come_first():
     ids = np.array([5, 6, 7, 9, 1, 2, 3, 9, 5, 6, 8, 9, 1, 2, 4, 9], np.uint32)
-    order = packing.order_by_retrieval(ids, np.array([0, 4, 8, 12, 16]), 8, 10)
+    order = packing.order_by_retrieval(ids, np.array([0, 4, 8, 12, 16]), 8)
     assert order == [0, 2, 1, 3]
 
 
@@ -237,6 +237,6 @@ def test_neighbours_come_from_every_shard(spark):
     texts = [" ".join("".join(map(chr, rng.integers(97, 123, 6))) for _ in range(30)) for _ in range(24)]
     twins = spark.createDataFrame([(i, texts[i % 24]) for i in range(48)], "doc_id long, text string")
     of = {}
-    for r in packing.pack_documents(twins, WORDS, window=100, shard_bytes=1300, chains=1).collect():
+    for r in packing.pack_documents(twins, WORDS, window=100, shard_bytes=1300).collect():
         of.setdefault(r["doc_id"], set()).add(r["sequence_id"])
     assert sum(any(a == b or abs(a - b) == 1 for a in of[i] for b in of[i + 24]) for i in range(24)) >= 22
