@@ -10,9 +10,11 @@ neighbourhood (the size of a segment), the node skips it, and looks instead into
 are indexed with their one-deletion neighbourhoods, for contents that differ by one shingle; that gives the
 pigeonhole back what it lost. Everything else is looked up exactly.
 
-Links are verified exactly on whole sets. Long lists are not expanded into pairs: each member is first compared with
-the member whose hash is least, for ``rounds`` rounds; only members of a list that are then still in different
-components are compared with each other. Within one component no more links are needed. Before whole sets are
+Links are verified exactly on whole sets. Each member of a list is first compared with the member whose hash is least,
+for ``rounds`` rounds; only members that are then still in different components are compared with each other, as
+within one component no more links are needed. And only if they have enough keys in common: sets that differ less than
+their group allows agree in more than one segment, by as much. So long lists, as a passage makes that many documents
+share, need not be expanded for members that would also have to meet elsewhere. Before whole sets are
 fetched, sketches are compared: of the parities of a set's counts in buckets no more differ than there are shingles
 in one set alone, so a pair whose sketches differ too much is no link, for certain. Coarse sketches of 512 buckets are
 looked at inside the join, fine ones of four buckets a shingle after it.
@@ -38,6 +40,8 @@ from sharecube.llm.common import materialize, release, two_columns
 INDEXED, LOOKED_UP = 1, 2
 #: One in so many segments has one-deletion neighbourhoods, and one at least.
 RESERVED = 16
+#: Members of a list that is expanded into pairs.
+SHORT = 16
 SKETCH_WORDS = 8
 
 
@@ -73,12 +77,16 @@ def _rank(group: np.ndarray) -> np.ndarray:
     return np.arange(len(group)) - np.searchsorted(group, group)
 
 
-def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(key, row, role) of every signature of the sets; role is INDEXED, LOOKED_UP or both."""
+def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tuple[np.ndarray, ...]:
+    """(key, row, role, shift, sure) of every signature of the sets.
+
+    role is INDEXED, LOOKED_UP or both; shift is 1 in the group above the set's own band; a set that differs from this
+    one by d shingles has ``sure - d`` or more keys in common with it in the group, and one at least if they link.
+    """
     size = np.diff(offset)
     least, most = bands(percent, int(size.max(initial=1)))
     own = np.searchsorted(least, size, "right") - 1
-    out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    out: list[tuple[np.ndarray, ...]] = []
     value = textscan.mix(sets ^ np.uint64(0xA24BAED4963EE407))
     for shift in (0, 1):
         rows = np.flatnonzero(size > 0)
@@ -120,16 +128,22 @@ def keys(sets: np.ndarray, offset: np.ndarray, percent: int, n_nodes: int) -> tu
         raised = able[_rank(of[able]) < skips[of[able]]]
         role = np.full(total, INDEXED | LOOKED_UP, np.int8)
         role[skipped] = INDEXED
-        out.append((key, rows[of], role))
+        # a raised segment takes two differences to be missed, but is one key in common
+        sure = (segments - skips).astype(np.int32)
+
+        def add(key: np.ndarray, of: np.ndarray, role: np.ndarray, rows: np.ndarray = rows, shift: int = shift, sure: np.ndarray = sure) -> None:
+            out.append((key, rows[of], role, np.full(len(of), shift, np.int8), sure[of]))
+
+        add(key, of, role)
         in_reserve = segment >= (segments - reserve)[which]
         s, e = slot[in_reserve], element[in_reserve]
-        out.append((one_less(s, content[s] - value[e]), rows[of[s]], np.full(len(s), INDEXED, np.int8)))
-        out.append((one_less(raised, content[raised]), rows[of[raised]], np.full(len(raised), LOOKED_UP, np.int8)))
+        add(one_less(s, content[s] - value[e]), of[s], np.full(len(s), INDEXED, np.int8))
+        add(one_less(raised, content[raised]), of[raised], np.full(len(raised), LOOKED_UP, np.int8))
         is_raised = np.zeros(total, bool)
         is_raised[raised] = True
         up = is_raised[slot]
         s, e = slot[up], element[up]
-        out.append((exact(s, content[s] - value[e]), rows[of[s]], np.full(len(s), LOOKED_UP, np.int8)))
+        add(exact(s, content[s] - value[e]), of[s], np.full(len(s), LOOKED_UP, np.int8))
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
@@ -190,6 +204,45 @@ def _verified(pairs: DataFrame, light: DataFrame, sets_of: Callable[[DataFrame],
     return found
 
 
+def _sizes_fit(x: Column, y: Column, percent: int) -> Column:
+    return F.least(x, y) * 100 >= F.greatest(x, y) * percent
+
+
+def _most_difference(x: Column, y: Column, percent: int) -> Column:
+    """The greatest difference of linked sets of these sizes."""
+    return F.floor((x + y) * (100 - percent) / (100 + percent))
+
+
+def _pairs_in_lists(lists: DataFrame, light: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different parts that have enough keys in common to link.
+
+    Linked sets of one band are looked for in the group above it, those of neighbouring bands in the upper one's
+    group; so each pair has one group, and ``sure`` less the greatest difference is how many keys it has in common
+    there. Lists of up to SHORT members are expanded, and keys in common are counted by pair. In longer lists a member
+    is compared with others only if it has as many long lists as keys in common are sure: else its partners show in
+    short lists.
+    """
+    long = lists.groupBy("node", "shift").agg(F.count_if(F.col("members") > SHORT).alias("long"))
+    rows = materialize(lists.join(long.select(F.col("node").alias("of"), F.col("shift").alias("at"), "long"), (F.col("node") == F.col("of")) & (F.col("shift") == F.col("at"))).drop("of", "at"), "counted")
+    twin = [F.col(c) if c == "key" else F.col(c).alias(f"{c}2") for c in rows.columns]
+    roles = F.expr(f"((role & {LOOKED_UP}) <> 0 and (role2 & {INDEXED}) <> 0) or ((role2 & {LOOKED_UP}) <> 0 and (role & {INDEXED}) <> 0)")
+    apart = (F.col("part") != F.col("part2")) & (F.col("node") < F.col("node2")) & roles & (F.col("shift") + F.col("shift2") >= 1) & _sizes_fit(F.col("size"), F.col("size2"), percent)
+    certain = F.greatest("sure", "sure2") - _most_difference(F.col("size"), F.col("size2"), percent)
+    short = rows.where(F.col("members") <= SHORT)
+    both = short.join(short.select(*twin), "key").where(apart)
+    counted = both.groupBy(F.col("node").alias("a"), F.col("node2").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.max(certain - F.least("long", "long2")).alias("least"))
+    few = counted.where("n >= least").select("a", "b")
+    top = F.when(F.col("shift") == 1, F.floor(F.col("size") * 100 / percent)).otherwise(F.col("size"))
+    needed = F.col("long") >= F.greatest(F.lit(1), F.col("sure") - _most_difference(F.col("size"), top, percent))
+    hot = rows.where((F.col("members") > SHORT) & needed).join(light.drop("fine", "size"), "node")
+    hot = materialize(hot, "hot")
+    other = hot.select(*[F.col(c) if c == "key" else F.col(c).alias(f"{c}2") for c in hot.columns])
+    many = hot.join(other, (hot["key"] == other["key"]) & apart & (F.greatest(F.lit(1), certain) <= F.least("long", "long2")) & _can_link(percent))
+    out = materialize(few.unionAll(many.select(F.col("node").alias("a"), F.col("node2").alias("b"))).distinct(), "some")
+    release(rows, hot)
+    return out
+
+
 def _can_link(percent: int) -> Column:
     """Whether sizes and sketches (size, s0.. and size2, s02..) leave a link possible."""
     differ = F.lit(0)
@@ -241,8 +294,9 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
 
     def keys_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for node, sets, offset in read(batches):
-            key, row, role = keys(sets, offset, percent, n_nodes)
-            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[row]), pa.array(role)], ["key", "node", "role"])
+            key, row, role, shift, sure = keys(sets, offset, percent, n_nodes)
+            size = np.diff(offset).astype(np.int32)[row]
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[row]), *map(pa.array, (role, shift, sure, size))], ["key", "node", "role", "shift", "sure", "size"])
 
     def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield from bloom.packed((batch.column("key").to_numpy().view(np.uint64) for batch in keys_of(batches)), segments)
@@ -254,10 +308,10 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             yield batch.filter(pa.array(bloom.contains(twice.value, batch.column("key").to_numpy().view(np.uint64))))
 
     # signatures are made a second time here: to write them all would cost more than to find them again
-    maybe = docs.mapInArrow(shared, "key long, node long, role tinyint").groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"))
-    maybe = materialize(maybe, "maybe")
-    several = maybe.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.expr("bit_or(role)").alias("role"))
-    several = materialize(several.where(f"lo < hi and role = {INDEXED | LOOKED_UP}").select("key"), "several")
+    maybe = docs.mapInArrow(shared, "key long, node long, role tinyint, shift tinyint, sure int, size int")
+    maybe = materialize(maybe.groupBy("key", "node").agg(F.expr("bit_or(role)").alias("role"), *[F.max(c).alias(c) for c in ("shift", "sure", "size")]), "maybe")
+    several = maybe.groupBy("key").agg(F.count(F.lit(1)).alias("members"), F.expr("bit_or(role)").alias("role"), F.max("shift").alias("shift"))
+    several = materialize(several.where(f"members > 1 and role = {INDEXED | LOOKED_UP} and shift = 1").select("key", "members"), "several")
     lists = materialize(maybe.join(several, "key"), "lists")
     release(maybe, several)
 
@@ -283,28 +337,23 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     root = None
     for turn in range(rounds + 1):
         placed = lists if root is None else lists.join(root, "node", "left")
-        placed = placed.withColumn("part", F.coalesce("root", "node") if root is not None else F.col("node")).select("key", "node", "role", "part")
+        placed = placed.withColumn("part", F.coalesce("root", "node") if root is not None else F.col("node")).select(*lists.columns, "part")
         if root is not None:
             placed = materialize(placed, "placed")
         by_key = placed.groupBy("key").agg(
             F.min("part").alias("p"), F.max("part").alias("q"),
-            F.min_by(F.struct("node", "part"), F.xxhash64("node", F.lit(turn))).alias("lead"),
+            F.min_by(F.struct("node", "part", "size"), F.xxhash64("node", F.lit(turn))).alias("lead"),
         ).where("p < q")
         by_key = materialize(by_key.select("key", "lead"), "leads")
         here = placed.join(by_key, "key")
         opened = None
-        if turn < rounds:
-            pairs = here.where("part <> lead.part").select(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b"))
+        if turn < rounds:  # only to make components early: pairs with few keys in common can wait
+            led = here.where((F.col("part") != F.col("lead.part")) & _sizes_fit(F.col("size"), F.col("lead.size"), percent))
+            pairs = led.groupBy(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.min("size").alias("size"))
+            pairs = pairs.where((F.col("n") >= 3) | (F.col("size") < 64)).select("a", "b")
         else:
-            here = here.select("key", "node", "part", "role").join(light.drop("fine"), "node")
-            here = opened = materialize(here, "open")
-            other = here.select(*[F.col(x) if x == "key" else F.col(x).alias(f"{x}2") for x in here.columns])
-            can_link = (
-                (F.col("part") != F.col("part2"))
-                & F.expr(f"(role & {LOOKED_UP}) <> 0 and (role2 & {INDEXED}) <> 0")
-                & _can_link(percent)
-            )
-            pairs = here.join(other, (here["key"] == other["key"]) & can_link).select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b"))
+            opened = materialize(here.drop("lead"), "open")
+            pairs = _pairs_in_lists(opened, light, percent)
         pairs = materialize(pairs.distinct(), "pairs")
         over = by_key.isEmpty()
         release(by_key, opened, placed if root is not None else None)

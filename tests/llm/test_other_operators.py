@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sharecube.llm import components, langid, rabitq, url_filter, wand
-from sharecube.llm.queries import op1_language_id, op6_one_bit_neighbours
+from sharecube.llm.queries import op1_language_id, op6_one_bit_neighbours, op8_exact_topk
 
 SF = "/root/testdata/sf0.001"
 
@@ -34,6 +34,16 @@ def test_language_of_odd_texts(spark, docs, rows, empty):
     assert {r["lang_pred"] for r in langid.identify(docs.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_copies_do_not_crowd_out_a_language(spark):
+    rng = np.random.default_rng(2)
+    french = "le chat est sur la table et il regarde par la fenetre " * 3
+    english = [" ".join(rng.choice("the cat is on a table and it looks out of that window when rain falls".split(), 25)) for _ in range(300)]
+    rows = [(i, french, "fr") for i in range(4000)] + [(10_000 + i, t, "en") for i, t in enumerate(english)] * 2
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(4)
+    found = {(r["doc_id"] < 10_000, r["lang_pred"]) for r in langid.identify(docs, sample_per_language=100).select("doc_id", "lang_pred").distinct().collect()}
+    assert found == {(True, "fr"), (False, "en")}
+
+
 def brute_url(url):
     rest = url.split("://", 1)[1] if url and "://" in url else None
     host = re.match(r"[^/?#]*", rest)[0] if rest is not None else ""
@@ -156,27 +166,79 @@ def test_few_neighbours(spark):
     assert rabitq.search(vectors(spark, [])).count() == 0
 
 
-def test_exact_topk(spark, docs, rows, empty):
-    known = {d: re.findall(rb"[^\x20\x09-\x0d]+", (t or "").encode().lower()) for d, t in rows if d is not None}
-    distinct = docs.where("doc_id is not null").dropDuplicates(["doc_id"])
-    got = {}
-    for r in wand.search(distinct, k=5, every=3, shard_bytes=3000).collect():
-        got.setdefault(r["query_id"], []).append((r["rank"], r["doc_id"], r["score"]))
-    df = Counter(w for x in known.values() for w in set(x))
-    n, mean = len(known), sum(map(len, known.values())) / len(known)
-    for q, terms in known.items():
-        if q % 3:
+def brute_topk(known, k, every):
+    """{query: [(rounded score, id)]} of the k best, ties by id."""
+    terms = {d: re.findall(rb"[^\x20\x09-\x0d]+", (t or "").encode().lower()) for d, t in known}
+    df = Counter(w for x in terms.values() for w in set(x))
+    n, mean = len(terms), sum(map(len, terms.values())) / len(terms)
+    out = {}
+    for q in sorted(terms):
+        if q % every:
             continue
         scores = []
-        for d, w in known.items():
+        for d, w in terms.items():
             tf = Counter(w)
-            s = sum(c * math.log1p((n - df[t] + 0.5) / (df[t] + 0.5)) * tf[t] * 2.2 / (tf[t] + 1.2 * (0.25 + 0.75 * len(w) / mean)) for t, c in Counter(terms).items() if tf[t])
+            s = sum(c * math.log1p((n - df[t] + 0.5) / (df[t] + 0.5)) * tf[t] * 2.2 / (tf[t] + 1.2 * (0.25 + 0.75 * len(w) / mean)) for t, c in Counter(terms[q]).items() if tf[t])
             if d != q and s > 0:
-                scores.append((-s, d))
-        want = sorted(scores)[:5]
-        found = sorted(got.get(q, []))
-        assert [round(s, 9) for _, _, s in found] == [round(-s, 9) for s, _ in want]
+                scores.append((round(s, 8), d))
+        out[q] = sorted(scores, key=lambda x: (-x[0], x[1]))[:k]
+    return {q: x for q, x in out.items() if x}
+
+
+def ranked(found):
+    got = {}
+    for r in sorted(found, key=lambda r: (r["query_id"], r["rank"])):
+        got.setdefault(r["query_id"], []).append((round(r["score"], 8), r["doc_id"]))
+        assert len(got[r["query_id"]]) == r["rank"]
+    return got
+
+
+def test_blocks_that_cannot_win_are_skipped(monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(wand, "BLOCK", 4)
+    rng = np.random.default_rng(8)
+    texts = [" ".join(rng.choice([f"{'ab'[i // 40]}{j}" for j in range(60)], rng.integers(1, 30))) for i in range(80)]
+    terms = [re.findall(r"\S+", t) for t in texts]
+    mean, df = sum(map(len, terms)) / 80, Counter(w for t in terms for w in set(t))
+    row = wand.build(0, np.arange(80), [pa.array(texts[:33]), pa.array(texts[33:])], mean)
+    shard = wand.Shard({c: row[c] for c in wand.ARRAYS})
+    lane, term, tf = wand.term_counts(*wand.textscan.utf8(pa.array(texts)))
+    _, name, _ = wand.term_counts(*wand.textscan.utf8(pa.array(list(df))))
+    weight = {h: math.log1p((80 - df[w] + 0.5) / (df[w] + 0.5)) for h, w in zip(name.tolist(), df, strict=True)}
+    queries = wand.Queries(np.arange(80), np.searchsorted(lane, np.arange(81)), term, tf * np.array([weight[h] for h in term.tolist()]))
+    want = brute_topk(enumerate(texts), 3, 1)
+    for known in (0.0, 0.999):
+        floor = np.array([want[q][2][0] * known for q in range(80)])
+        q, d, s = shard.search(queries, np.arange(80), floor, 3)
+        got = {}
+        for a, b, c in zip(q.tolist(), d.tolist(), s.tolist(), strict=True):
+            got.setdefault(a, []).append((round(c, 8), b))
+        assert got == want
+
+
+@pytest.mark.parametrize("shard_bytes, query_bytes", [(3000, 4000), (24_000_000, 64_000_000)])
+def test_exact_topk(spark, docs, rows, empty, shard_bytes, query_bytes):
+    known = {d: t for d, t in rows if d is not None}
+    distinct = docs.where("doc_id is not null").dropDuplicates(["doc_id"])
+    got = ranked(wand.search(distinct, k=5, every=3, shard_bytes=shard_bytes, query_bytes=query_bytes).collect())
+    assert got == brute_topk(known.items(), 5, 3)
     assert wand.search(empty).count() == 0
+    assert wand.search(docs.where("text is null")).count() == 0
+
+
+def test_topk_of_many_documents(spark):
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect()]
+    got = ranked(op8_exact_topk(spark, SF).collect())
+    assert got == brute_topk(rows, 10, 20)
+
+
+def test_topk_of_repeated_ids(spark):
+    docs = spark.createDataFrame([(0, "a b c"), (0, "x y"), (1, "a b"), (1, "a b"), (2, "x"), (3, "a b"), (None, "a b c")], "doc_id long, text string")
+    got = {}
+    for r in wand.search(docs, k=3, every=4).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["doc_id"]))
+    assert {q: sorted(x) for q, x in got.items()} == {0: [(1, 1), (2, 1), (3, 3)]}
 
 
 def test_components(spark):

@@ -120,11 +120,22 @@ def test_signatures_of_similar_sets_meet(percent):
         common = len(np.intersect1d(a, b))
         if len(b) == 0 or 100 * common < percent * (len(a) + len(b) - common):
             continue
-        key, row, role = ngram_join.keys(np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)]), percent, 10**9)
-        found = [{(k, r) for k, w, r in zip(key.tolist(), row.tolist(), role.tolist(), strict=True) if w == i} for i in (0, 1)]
-        looked = [{k for k, r in f if r & ngram_join.LOOKED_UP} for f in found]
-        indexed = [{k for k, r in f if r & ngram_join.INDEXED} for f in found]
+        signatures = ngram_join.keys(np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)]), percent, 10**9)
+        found = [{}, {}]  # by set: key -> roles, and by key its shift and what is sure
+        for k, w, r, shift, sure in zip(*(x.tolist() for x in signatures), strict=True):
+            role = found[w].get(k, (0,))[0] | r
+            found[w][k] = role, shift, sure
+        looked = [{k for k, x in f.items() if x[0] & ngram_join.LOOKED_UP} for f in found]
+        indexed = [{k for k, x in f.items() if x[0] & ngram_join.INDEXED} for f in found]
         assert looked[0] & indexed[1] or looked[1] & indexed[0]
+        # in the pair's own group there are as many keys in common as are said to be sure
+        least, _ = ngram_join.bands(percent, max(len(a), len(b)))
+        own = [int(np.searchsorted(least, len(x), "right")) for x in (a, b)]
+        shifts = [1, 1] if own[0] == own[1] else [1, 0] if own[0] < own[1] else [0, 1]
+        keys = (looked[0] & indexed[1]) | (looked[1] & indexed[0])
+        shared = [k for k in keys if [f[k][1] for f in found] == shifts]
+        sure = [max(x[2] for x in f.values() if x[1] == shift) for f, shift in zip(found, shifts, strict=True)]
+        assert abs(own[0] - own[1]) <= 1 and len(shared) >= max(1, max(sure) - (len(a) + len(b) - 2 * common))
 
 
 def brute_bytes(rows, length):
@@ -220,7 +231,8 @@ def test_packing(docs, rows, empty):
 
 def test_neighbours_come_first():
     ids = np.array([5, 6, 7, 9, 1, 2, 3, 9, 5, 6, 8, 9, 1, 2, 4, 9], np.uint32)
-    order = packing.order_by_retrieval(ids, np.array([0, 4, 8, 12, 16]), 8)
+    length, offset = np.full(4, 4), np.array([0, 4, 8, 12, 16])
+    order = packing.order_by_retrieval(packing.Bm25(length, *packing.term_counts(ids, offset)), length, 8)
     assert order == [0, 2, 1, 3]
 
 
@@ -228,7 +240,9 @@ def test_all_terms_of_the_seed_count():
     rare, common = np.arange(100, 130), np.arange(200, 300)
     texts = [np.concatenate([rare, common]), *[np.full(130, 900 + i) for i in range(3)], *[np.append(rare[5 * i : 5 * i + 5], 800 + i) for i in range(6)], common, common, common]
     offset = np.concatenate([[0], np.cumsum([len(x) for x in texts])])
-    found = packing.Bm25(np.concatenate(texts), offset).ranked(0, np.arange(13) > 0)
+    index = packing.Bm25(np.diff(offset), *packing.term_counts(np.concatenate(texts), offset))
+    found = index.ranked(0, np.arange(13) > 0)
+    assert list(index.neighbours(0, np.arange(13) > 0)) == found.tolist()
     assert found[:3].tolist() == [10, 11, 12] and set(found.tolist()) == set(range(4, 13))
 
 
@@ -240,3 +254,38 @@ def test_neighbours_come_from_every_shard(spark):
     for r in packing.pack_documents(twins, WORDS, window=100, shard_bytes=1300).collect():
         of.setdefault(r["doc_id"], set()).add(r["sequence_id"])
     assert sum(any(a == b or abs(a - b) == 1 for a in of[i] for b in of[i + 24]) for i in range(24)) >= 22
+
+
+@pytest.mark.parametrize("n, percent", [(3, 90), (5, 80), (1, 50)])
+def test_links_near_the_threshold(spark, n, percent, monkeypatch):
+    """Groups of texts whose similarities lie on both sides of the threshold, with a passage that many share."""
+    import random
+
+    monkeypatch.setattr(ngram_join, "SHORT", 3)  # so that long lists are met too
+    rng = random.Random(n)
+    word = lambda: "".join(rng.choices("abcdefghij", k=4))
+    passage, found = [word() for _ in range(25)], []
+    for group in range(45):
+        base = [word() for _ in range(rng.choice([3, 6, 12, 25, 60, 150, 400]))]
+        if group % 3 == 0:
+            base += passage
+        found.append(base)
+        for _ in range(rng.randint(1, 4)):
+            copy = list(base)
+            edits = round(len(copy) * (100 - percent) / (100 + percent) / n * rng.choice([0.3, 0.8, 1.0, 1.2, 1.6]))
+            for _ in range(max(edits, rng.randint(0, 1))):
+                copy[rng.randrange(len(copy))] = word()
+            if rng.random() < 0.3:
+                copy = copy[: max(1, len(copy) - rng.randint(0, max(1, len(copy) // 8)))]
+            found.append(copy)
+    sets = [{tuple(t[i : i + n]) for i in range(max(len(t) - n + 1, 1))} for t in found]
+    root = list(range(len(found)))
+    for i in range(len(sets)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if 100 * both >= percent * (len(sets[i]) + len(sets[j]) - both):
+                a, b = sorted((root[i], root[j]))
+                root = [a if r == b else r for r in root]
+    docs = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(found)], "doc_id long, text string").repartition(3)
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.link_documents(docs, n=n, percent=percent).collect()}
+    assert got == dict(enumerate(root)) and len(set(root)) < len(found)
