@@ -1,11 +1,10 @@
 """Packing documents into sequences by lexical retrieval.
 
 Texts are tokenized once and written; document frequencies and the mean length are taken over all of them. Documents
-are then dealt to shards by lexical similarity: of a document's different tokens ``MARKS`` are drawn by hashes that
-prefer tokens of high idf and are the same for all documents (weighted minima), and the drawn tokens, in turn, are
-the key of a range partition. Two documents begin with the same token with a chance of their weighted Jaccard
-similarity, however large the corpus, so copies and near copies share a shard; the README has measured recall. A
-task cuts its range into shards of ``shard_bytes`` of ids, so that memory is bounded whatever falls into a range, and
+are then dealt to shards by lexical similarity: of a document's different tokens ``MARKS`` are drawn, each the first
+in an order of all tokens that is the same for all documents (minwise hashing), and the drawn tokens, in turn, are the
+key of a range partition. Two documents begin with the same token with a chance of their Jaccard similarity, however
+large the corpus, so copies and near copies share a shard; the README has measured recall. A task cuts its range into shards of ``shard_bytes`` of ids, so that memory is bounded whatever falls into a range, and
 a group of copies larger than a shard fills several.
 
 A shard keeps an inverted index with impacts, of idf and mean length of the whole corpus. A window begins with a seed
@@ -21,6 +20,7 @@ are in order of their keys; an empty table gives an empty result; other columns
 
 from __future__ import annotations
 
+import functools
 import zlib
 from collections.abc import Iterator
 
@@ -47,12 +47,8 @@ SLICE = 4_000_000
 class Bm25:
     """Impact-weighted postings of a shard; without ``idf`` and ``mean`` by its own statistics."""
 
-    def __init__(self, ids: np.ndarray, offset: np.ndarray, idf: np.ndarray | None = None, mean: float | None = None, k1: float = 1.2, b: float = 0.75):
-        n = len(offset) - 1
-        length = np.diff(offset)
-        row = np.repeat(np.arange(n), length)
-        pair, tf = np.unique((row.astype(np.int64) << 20) | ids, return_counts=True)
-        doc, term = pair >> 20, pair & ((1 << 20) - 1)
+    def __init__(self, length: np.ndarray, doc: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray | None = None, mean: float | None = None, k1: float = 1.2, b: float = 0.75):
+        n = len(length)
         self.n = n
         self.by_doc = np.searchsorted(doc, np.arange(n + 1))
         by = np.argsort(term, kind="stable")
@@ -100,14 +96,19 @@ class Bm25:
             yield from found[np.argsort(-score[found], kind="stable")].tolist()
 
 
-def order_by_retrieval(ids: np.ndarray, offset: np.ndarray, window: int, filled: int = 0, *, lengths: np.ndarray | None = None, idf: np.ndarray | None = None, mean: float | None = None) -> list[int]:
+def term_counts(ids: np.ndarray, offset: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, term, how often) by document and term."""
+    row = np.repeat(np.arange(len(offset) - 1, dtype=np.int64), np.diff(offset))
+    pair, tf = np.unique((row << 32) | ids, return_counts=True)
+    return pair >> 32, pair & 0xFFFFFFFF, tf
+
+
+def order_by_retrieval(index: Bm25, lengths: np.ndarray, window: int, filled: int = 0) -> list[int]:
     """Documents in the order in which they fill windows, the first of which holds ``filled`` tokens already.
 
-    ``lengths`` are what documents take of a window, if that is not what the index holds of them.
+    ``lengths`` are what documents take of a window.
     """
-    n = len(offset) - 1
-    length = np.diff(offset) if lengths is None else lengths
-    index = Bm25(ids, offset, idf, mean)
+    n, length = index.n, lengths
     unused = np.ones(n, bool)
     order: list[int] = []
     next_free, queue = 0, iter(())
@@ -145,16 +146,20 @@ def sequence_ends(total: int, window: int) -> np.ndarray:
     return np.array(ends, np.int64)
 
 
-def draws(idf: np.ndarray) -> np.ndarray:
-    """A rank of every token for each mark: low where a token is rather drawn; the chance grows with its idf."""
-    out = []
-    for mark in range(MARKS):
-        u = np.random.default_rng([20240611, mark]).random(len(idf))
-        order = np.argsort(-np.log(1 - u) / np.maximum(idf, 1e-9), kind="stable")
-        rank = np.empty(len(idf), np.int32)
-        rank[order] = np.arange(len(idf), dtype=np.int32)
-        out.append(rank)
-    return np.stack(out)
+@functools.cache
+def places(size: int) -> np.ndarray:
+    """The place of every token up to ``size``, a power of two, in the order of each mark."""
+    token = np.arange(size, dtype=np.uint64)
+    return np.stack([(textscan.mix(token + np.uint64((i + 1) << 40)) >> np.uint64(33)).astype(np.int32) for i in range(MARKS)])
+
+
+def narrow(values: np.ndarray) -> bytes:
+    """Numbers as 16-bit ones where all fit, else as 32-bit ones; :func:`wide` tells them apart by their count."""
+    return values.astype("<u2" if not len(values) or values.max() < 1 << 16 else "<u4").tobytes()
+
+
+def wide(raw: pa.Buffer, count: int) -> np.ndarray:
+    return np.frombuffer(raw, "<u2" if raw.size == 2 * count else "<u4")
 
 
 class Packer:
@@ -167,12 +172,14 @@ class Packer:
         self.sequence = number << 40
         self.held: list[tuple[int | None, int, np.ndarray, int]] = []  # pieces of the window that is not full
 
-    def add(self, doc_ids: list[int | None], parts: list[np.ndarray]) -> pa.RecordBatch:
+    def add(self, doc_ids: list[int | None], parts: list[np.ndarray], terms: list[np.ndarray], tfs: list[np.ndarray]) -> pa.RecordBatch:
         """Order a shard's documents by retrieval and emit the windows that they fill."""
         size = np.array([len(x) for x in parts], np.int64)
         filled = sum(len(x[2]) for x in self.held)
-        order = order_by_retrieval(np.concatenate(parts).astype(np.int64), np.concatenate([[0], np.cumsum(size)]), self.window, filled, lengths=size + 1, idf=self.idf, mean=self.mean)
+        doc = np.repeat(np.arange(len(parts)), [len(x) for x in terms])
+        index = Bm25(size, doc, np.concatenate(terms).astype(np.int64), np.concatenate(tfs).astype(np.int64), self.idf, self.mean)
         final = np.array([self.final_id], np.uint32)
+        order = order_by_retrieval(index, size + 1, self.window, filled)
         stream = [*self.held, *((doc_ids[i], 0, np.concatenate([parts[i], final]), len(parts[i]) + 1) for i in order)]
         total = filled + int(size.sum()) + len(size)
         return self._cut(stream, np.arange(self.window, total + 1, self.window))
@@ -222,82 +229,71 @@ def pack_documents(
     context = docs.sparkSession.sparkContext
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids binary" * with_ids
 
+    names = [f"m{i}" for i in range(MARKS)]
+
     def tokenize(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder, number, seen = loaded(LowerCasedWords, path), TaskContext.get().partitionId(), 0
         for batch in textscan.slices(batches):
             ids, offset = coder.encode(*textscan.utf8(batch.column("text")))
             ids, offset = np.asarray(ids, np.uint32), np.asarray(offset, np.int64)
-            pieces = [ids[b:e].tobytes() for b, e in zip(offset[:-1].tolist(), offset[1:].tolist(), strict=True)]
+            doc, term, tf = term_counts(ids, offset)
+            first = np.searchsorted(doc, np.arange(batch.num_rows + 1))
+            size = 1 << int(term.max(initial=0)).bit_length()
+            some = np.flatnonzero(np.diff(first))
+            marks = np.full((MARKS, batch.num_rows), -1, np.int32)
+            for mark, place in zip(marks, places(size), strict=True):
+                if len(some):
+                    mark[some] = np.minimum.reduceat(place[term], first[some])
             # a number of its own for each row, so that equal rows can be told apart by the range partition
             tie = textscan.mix((np.uint64(number) << np.uint64(40)) + np.arange(seen, seen + batch.num_rows, dtype=np.uint64))
             seen += batch.num_rows
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(tie.view(np.int64)), pa.array(pieces, pa.binary())], ["doc_id", "tie", "ids"])
+            pieces = [[narrow(x[b:e]) for b, e in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)] for x, at in ((ids, offset), (term, first), (tf, first))]
+            columns = [batch.column("doc_id"), pa.array(tie.view(np.int64)), pa.array(np.diff(offset)), pa.array(np.diff(first)), *[pa.array(x, pa.binary()) for x in pieces], *[pa.array(x) for x in marks]]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "tie", "n_ids", "n_terms", "ids", "terms", "tf", *names])
 
-    tokens = materialize(docs.mapInArrow(tokenize, "doc_id long, tie long, ids binary"), "tokens")
+    schema_of_tokens = "doc_id long, tie long, n_ids long, n_terms long, ids binary, terms binary, tf binary, " + ", ".join(f"{x} int" for x in names)
+    tokens = materialize(docs.mapInArrow(tokenize, schema_of_tokens), "tokens")
 
     def statistics(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Document frequencies by token; at -1 the number of documents, at -2 that of tokens."""
         df, n, total = np.zeros(1, np.int64), 0, 0
-        for batch in textscan.slices(batches, "ids", SLICE):
-            ids, offset = _flat(batch.column("ids"))
-            row = np.repeat(np.arange(batch.num_rows, dtype=np.int64), np.diff(offset))
-            found = np.bincount(np.unique((row << 32) | ids) & 0xFFFFFFFF, minlength=len(df))
+        for batch in textscan.slices(batches, "terms", SLICE):
+            terms = [wide(x.as_buffer(), m) for x, m in zip(batch.column("terms"), batch.column("n_terms").to_pylist(), strict=True)]
+            found = np.bincount(np.concatenate(terms), minlength=len(df))
             found[: len(df)] += df
-            df, n, total = found, n + batch.num_rows, total + len(ids)
+            df, n, total = found, n + batch.num_rows, total + int(batch.column("n_ids").to_numpy().sum())
         some = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([some, [-1, -2]])), pa.array(np.concatenate([df[some], [n, total]]))], ["term", "df"])
 
     # a row for each token of the vocabulary at most
-    counted = {r["term"]: r["df"] for r in tokens.select("ids").mapInArrow(statistics, "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).collect()}
+    counted = {r["term"]: r["df"] for r in tokens.select("n_ids", "n_terms", "terms").mapInArrow(statistics, "term long, df long").groupBy("term").agg(F.sum("df").alias("df")).collect()}
     n, total = counted.pop(-1, 0), counted.pop(-2, 0)
     if not n:
         return docs.sparkSession.createDataFrame([], schema)
     df = np.zeros(max(counted, default=0) + 1, np.int64)
     df[list(counted)] = list(counted.values())
     idf = np.log1p((n - df + 0.5) / (df + 0.5))
-    sent = context.broadcast((idf, draws(idf)))
-    names = [f"m{i}" for i in range(MARKS)]
-
-    def marked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ranks = sent.value[1]
-        for batch in textscan.slices(batches, "ids", SLICE):
-            ids, offset = _flat(batch.column("ids"))
-            some = np.flatnonzero(np.diff(offset))
-            columns = []
-            for rank in ranks:
-                mark = np.full(batch.num_rows, -1, np.int32)
-                if len(some):
-                    mark[some] = np.minimum.reduceat(rank[ids], offset[:-1][some])
-                columns.append(pa.array(mark))
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "tie", "ids")), *columns], ["doc_id", "tie", "ids", *names])
+    sent = context.broadcast(idf)
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        packer = Packer(window, final_id, sent.value[0], total / n, TaskContext.get().partitionId(), with_ids)
-        doc_ids, parts, size = [], [], 0
+        packer = Packer(window, final_id, sent.value, total / n, TaskContext.get().partitionId(), with_ids)
+        held: tuple[list, list, list, list] = ([], [], [], [])
+        size = 0
         for batch in batches:
-            for doc, raw in zip(batch.column("doc_id").to_pylist(), batch.column("ids"), strict=True):
-                part = np.frombuffer(raw.as_buffer(), np.uint32).copy()
-                doc_ids.append(doc)
-                parts.append(part)
-                size += 4 * len(part) + 4
+            counts = zip(batch.column("n_ids").to_pylist(), batch.column("n_terms").to_pylist(), strict=True)
+            for doc, (m, t), *raws in zip(batch.column("doc_id").to_pylist(), counts, *(batch.column(c) for c in ("ids", "terms", "tf")), strict=True):
+                parts = [wide(raw.as_buffer(), k).astype(np.uint32) for raw, k in zip(raws, (m, t, t), strict=True)]  # copies, that let go of the batch
+                for x, y in zip(held, (doc, *parts), strict=True):
+                    x.append(y)
+                size += 4 * m + 4
                 if size >= shard_bytes:
-                    yield packer.add(doc_ids, parts)
-                    doc_ids, parts, size = [], [], 0
-        if parts:
-            yield packer.add(doc_ids, parts)
+                    yield packer.add(*held)
+                    held, size = ([], [], [], []), 0
+        if held[0]:
+            yield packer.add(*held)
         if packer.held:
             yield packer.finish()
 
     ranges = max(1, -(-4 * (total + n) // (SHARDS_IN_RANGE * shard_bytes)))
-    keyed = tokens.mapInArrow(marked, "doc_id long, tie long, ids binary, " + ", ".join(f"{x} int" for x in names))
-    dealt = keyed.repartitionByRange(ranges, *names, "tie").sortWithinPartitions(*names, "tie")
-    return dealt.select("doc_id", "ids").mapInArrow(pack, schema)
-
-
-def _flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """(ids laid end to end, n+1 offsets) of binary values that hold 32-bit ids."""
-    column = column.cast(pa.large_binary())
-    _, offsets, data = column.buffers()
-    at = np.frombuffer(offsets, np.int64)[column.offset : column.offset + len(column) + 1]
-    raw = np.frombuffer(data, np.uint8)[at[0] : at[-1]] if data is not None and len(column) else np.zeros(0, np.uint8)
-    return np.ascontiguousarray(raw).view(np.uint32).astype(np.int64), (at - at[0]) // 4
+    dealt = tokens.repartitionByRange(ranges, *names, "tie").sortWithinPartitions(*names, "tie")
+    return dealt.select("doc_id", "n_ids", "n_terms", "ids", "terms", "tf").mapInArrow(pack, schema)
