@@ -5,11 +5,13 @@ trigrams. Linear support vector machines tell each family from all others; withi
 of languages votes. Margins become probabilities by a logistic curve that is fitted on the training sample, and a
 prediction's score is the family's share times the language's.
 
-The machines are fitted on ``sample_per_language`` labelled texts of each language at most, a documented bound;
+The machines are fitted on ``sample_per_language`` different labelled texts of each language at most, a documented
+bound; these are the ones whose hashes are least, so that neither copies nor a frequent language crowd others out;
 predictions read whole texts, slice by slice. The weights (machines x ``buckets`` doubles) are sent to the tasks.
 
 Edge cases: a null text or one without a letter is ``und`` with score 0, as is all text where nothing was learned;
-with one language learned, all other text is that language; null labels are not learned from; texts are of any
+with one language learned, all other text is that language; of equally likely families or languages the first by
+name is taken; null labels are not learned from; texts are of any
 length; repeated rows are predicted each; an empty table gives an empty result.
 """
 
@@ -20,10 +22,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from sharecube.llm import textscan
+from sharecube.llm.common import materialize
+
+#: Chosen texts' hashes are broadcast up to this number of rows.
+MOST_BROADCAST = 200_000
 
 #: Families of languages by code; other codes are families of their own.
 FAMILIES = {
@@ -122,12 +128,13 @@ def fit_machine(x: np.ndarray, y: np.ndarray, *, steps: int = 300, strength: flo
 def train(labelled: DataFrame, *, sample_per_language: int = 500, buckets: int = 4096) -> Model | None:
     """Fit on rows (text, lang); None where there is nothing to learn."""
     labelled = labelled.where("text is not null and lang is not null")
-    counts = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}  # as many rows as languages
+    counts = [r["lang"] for r in labelled.select("lang").distinct().collect()]  # as many rows as languages
     if not counts:
         return None
-    # a hash of the text picks a little more than the bound of each language; the rest is cut off here
-    drawn = F.pmod(F.xxhash64("text", F.lit(11)), F.lit(1_000_000))
-    rate = F.coalesce(*[F.when(F.col("lang") == k, F.lit(min(1_000_000, int(1.3e6 * sample_per_language / n) + 1))) for k, n in counts.items()])
+    # of each language the texts of the least hashes, each text once however often it is there
+    hashed = labelled.withColumn("h", F.xxhash64("text", F.lit(11)))
+    place = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
+    drawn = hashed.select("lang", "h").distinct().withColumn("place", place).where(F.col("place") <= sample_per_language).select("lang", "h")
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):
@@ -135,8 +142,11 @@ def train(labelled: DataFrame, *, sample_per_language: int = 500, buckets: int =
             rows = [np.bincount(bucket[offset[i] : offset[i + 1]], minlength=buckets).astype(np.float32) / max(offset[i + 1] - offset[i], 1) for i in range(batch.num_rows)]
             yield pa.RecordBatch.from_arrays([batch.column("lang"), pa.array([r.astype(np.float16).tobytes() for r in rows], pa.binary()), batch.column("h")], ["lang", "x", "h"])
 
-    drawn_rows = labelled.where(drawn < rate).select("lang", "text", F.xxhash64("text").alias("h")).dropDuplicates(["lang", "h"]).mapInArrow(features, "lang string, x binary, h long")
-    rows = drawn_rows.limit(2 * sample_per_language * len(counts)).collect()  # 8 KB each
+    # sample_per_language rows a language, as is checked here before they are broadcast and their features come back
+    drawn = materialize(drawn, "drawn")
+    few = drawn.count() <= sample_per_language * len(counts) and len(counts) <= MOST_BROADCAST // sample_per_language
+    chosen = hashed.join(F.broadcast(drawn) if few else drawn, ["lang", "h"]).groupBy("lang", "h").agg(F.min("text").alias("text"))
+    rows = chosen.mapInArrow(features, "lang string, x binary, h long").collect()  # 2 bytes a bucket each
     by_language: dict[str, list] = {}
     for r in sorted(rows, key=lambda r: (r["h"], r["lang"])):
         mine = by_language.setdefault(r["lang"], [])
