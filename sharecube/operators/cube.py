@@ -13,6 +13,7 @@ from sharecube.operators import cuboids, shares
 from sharecube.operators.cuboids import columns
 from sharecube.plans.model import CubeSpec, ShareSpec, Threshold
 from sharecube.plans.validate import check_cube
+from sharecube.sources.store import CuboidStore
 
 #: Wholes that a threshold provably bounds by this many rows are broadcast.
 BROADCAST_ROWS = 200_000
@@ -78,12 +79,14 @@ def percentage_cube(
     """(g_code, l_code, total_by, break_down_by, dims, amount, whole_amount, whole_cnt, pct).
 
     ``plan``: "lattice" joins the table of all cuboids with itself (the whole of a key is the part of that key);
-    "lattice_window" sums over the repeated cells instead of joining; "per_pair" computes each cuboid's parts once
+    "lattice_window" sums over the repeated cells instead of joining; "per_pair" stores each cuboid's parts once
     and joins once a pair; "window" runs windows over the facts for each pair. The last two grow with the number of
     pairs and are for few dimensions.
 
     ``threshold`` prunes whole groups, strictly; parts are never dropped for themselves. ``pruning`` "direct" filters
-    every whole; "cascaded" counts only what can survive (see :mod:`sharecube.operators.prune`).
+    every whole; "cascaded" counts only what can survive (see :mod:`sharecube.operators.prune`). Per pair, cascaded
+    runs and a threshold that is a fraction write small tables while the cube is being asked for, so that the facts
+    are scanned once (per pair: once a cuboid).
     """
     spec = CubeSpec(tuple(dims), measure, exact)
     check_cube(spec, df.schema)
@@ -93,48 +96,62 @@ def percentage_cube(
     from sharecube.operators import prune
 
     if threshold is not None and pruning == "cascaded":
-        run = prune.run_per_set if cascade == "per_set" else prune.run_per_level
-        found = run(df, spec, threshold, parents=parents)
+        if cascade == "per_set":
+            found = prune.run_per_set(df, spec, threshold, parents=parents, pairs=wanted)
+        else:
+            found = prune.run_per_level(df, spec, threshold, parents=parents)
         alive = [p for p in wanted if p[1] in found.alive]
-        out = join_pairs(found.cells(), found.wholes, pairs_frame(df.sparkSession, dims, alive), dims, small=found.bound <= BROADCAST_ROWS)
+        cells = found.cells([g for g, _ in alive])
+        out = join_pairs(cells, found.wholes, pairs_frame(df.sparkSession, dims, alive), dims, small=found.bound <= BROADCAST_ROWS)
         return _shown(out, dims, display)
     frame = pairs_frame(df.sparkSession, dims, wanted)
-    if plan in ("lattice", "lattice_window"):
-        cells = cuboids.build(df, spec, source)
     if plan == "lattice":
-        wholes, bound = surviving(cells, len(dims), threshold)
+        cells, n = stored_cells(df, spec, threshold, source)
+        wholes, bound = surviving(cells, n, threshold, len(dims))
         return _shown(join_pairs(cells, wholes, frame, dims, small=bound <= BROADCAST_ROWS), dims, display)
+    n: int | None = None
     if plan == "lattice_window":
+        cells, n = stored_cells(df, spec, threshold, source)
         parts = cells.join(F.broadcast(frame), cells["code"] == frame["g_code"]).drop("code")
         by_whole = Window.partitionBy("g_code", "l_code", *_masked(dims, "l_code"))
         out = parts.withColumns({"whole_amount": F.sum("amount").over(by_whole), "whole_cnt": F.sum("cnt").over(by_whole)})
     else:
+        store = CuboidStore(df.sparkSession) if plan == "per_pair" else None
         tables = []
         for g in sorted({g for g, _ in wanted}):
-            parts = cuboids.aggregate(df, codes.decode(g, dims), measure, exact) if plan == "per_pair" else None
+            parts = store.put("parts", g, cuboids.aggregate(df, codes.decode(g, dims), measure, exact)) if store else None
+            if store and n is None and threshold is not None:
+                n = parts.agg(F.sum("cnt")).first()[0] or 0
             tables += [_one_pair(df, spec, g, l, parts) for h, l in wanted if h == g]
         out = tables[0]
         for t in tables[1:]:
             out = out.unionByName(t)
     if threshold is not None:
-        least = threshold.rows(df.count() if threshold.fraction is not None else 0)
-        out = out.where(F.col("whole_cnt") > F.lit(least))
+        if n is None:
+            n = df.count() if threshold.fraction is not None else 0
+        out = out.where(F.col("whole_cnt") > F.lit(threshold.rows(n)))
         if threshold.min_amount is not None:
             out = out.where(F.col("whole_amount") > threshold.min_amount)
     return _shown(out, dims, display)
 
 
-def surviving(cells: DataFrame, d: int, threshold: Threshold | None) -> tuple[DataFrame, float]:
-    """(wholes above the threshold, most rows that these can have): a fraction is taken of the cube's own total."""
+def stored_cells(df: DataFrame, spec: CubeSpec, threshold: Threshold | None, source: str = "base") -> tuple[DataFrame, int | None]:
+    """(all cuboids, number of rows of the facts): the finest cuboid is stored where that number is needed."""
+    if threshold is None or threshold.fraction is None:
+        return cuboids.build(df, spec, source), None
+    if source != "base":
+        cells = cuboids.build(df, spec, source)
+        return cells, cells.where("code = 0").agg(F.sum("cnt")).first()[0] or 0
+    finest = CuboidStore(df.sparkSession).put("parts", (1 << len(spec.dims)) - 1, cuboids.base(df, spec))
+    return cuboids.expand(finest, spec.dims), finest.agg(F.sum("cnt")).first()[0] or 0
+
+
+def surviving(cells: DataFrame, n: int | None, threshold: Threshold | None, d: int) -> tuple[DataFrame, float]:
+    """(wholes above the threshold, most rows that these can have); n: rows of the facts, for a fraction of them."""
     if threshold is None:
         return cells, float("inf")
-    wholes, bound = cells, float("inf")
-    if threshold.fraction is not None:
-        total = cells.where("code = 0").select((F.col("cnt") * F.lit(threshold.fraction)).alias("__least"))
-        wholes = wholes.crossJoin(F.broadcast(total)).where("cnt > __least").drop("__least")
-        bound = 2**d / threshold.fraction if threshold.fraction else bound
-    if threshold.min_rows is not None:
-        wholes = wholes.where(F.col("cnt") > threshold.min_rows)
+    least = threshold.rows(n or 0)
+    wholes = cells.where(F.col("cnt") > F.lit(least))
     if threshold.min_amount is not None:
         wholes = wholes.where(F.col("amount") > threshold.min_amount)
-    return wholes, bound
+    return wholes, 2**d * n / least if n is not None and least else float("inf")

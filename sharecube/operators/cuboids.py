@@ -31,6 +31,19 @@ def base(df: DataFrame, spec: CubeSpec) -> DataFrame:
     return aggregate(df, spec.dims, spec.measure, spec.exact)
 
 
+def expand(finest: DataFrame, dims: Sequence[str], codes_: Sequence[int] | None = None) -> DataFrame:
+    """(code, dims, amount, cnt) of all cuboids, or of those in ``codes_``, from the finest one."""
+    d = len(dims)
+    # grouping_id has the first column in its highest bit, so the reversed order gives our codes
+    order = list(dims)[::-1]
+    if codes_ is None:
+        grouped = finest.cube(*columns(order))
+    else:
+        grouped = finest.groupingSets([[F.col(f"`{n}`") for n in order if c >> list(dims).index(n) & 1] for c in sorted(set(codes_))], *columns(order))
+    cells = grouped.agg((F.lit((1 << d) - 1) - F.grouping_id()).cast("int").alias("code"), F.sum("amount").alias("amount"), F.sum("cnt").alias("cnt"))
+    return cells.where("cnt > 0").select("code", *columns(dims), "amount", "cnt")
+
+
 def build(df: DataFrame, spec: CubeSpec, source: str = "base") -> DataFrame:
     """(code, dims, amount, cnt) of every cuboid, the empty one included; dims outside a cuboid are null.
 
@@ -53,13 +66,12 @@ def build(df: DataFrame, spec: CubeSpec, source: str = "base") -> DataFrame:
         for p in parts[1:]:
             whole = whole.unionByName(p)
         return whole
-    from_facts = source == "fact"
-    rows = df if from_facts else base(df, spec)
-    amount = F.sum(measure_column(df, spec.measure, spec.exact)) if from_facts else F.sum("amount")
-    count = F.count(F.lit(1)) if from_facts else F.sum("cnt")
-    # grouping_id has the first column in its highest bit, so the reversed order gives our codes
-    cube = rows.cube(*columns(spec.dims[::-1])).agg((F.lit((1 << d) - 1) - F.grouping_id()).cast("int").alias("code"), amount.alias("amount"), count.alias("cnt"))
-    return cube.where("cnt > 0").select("code", *columns(spec.dims), "amount", "cnt")
+    if source == "base":
+        return expand(base(df, spec), spec.dims)
+    rows = df.cube(*columns(spec.dims[::-1]))
+    amount = F.sum(measure_column(df, spec.measure, spec.exact))
+    cells = rows.agg((F.lit((1 << d) - 1) - F.grouping_id()).cast("int").alias("code"), amount.alias("amount"), F.count(F.lit(1)).alias("cnt"))
+    return cells.where("cnt > 0").select("code", *columns(spec.dims), "amount", "cnt")
 
 
 def iceberg(df: DataFrame, spec: CubeSpec, threshold: Threshold, order: str = "direct") -> DataFrame:
@@ -70,7 +82,7 @@ def iceberg(df: DataFrame, spec: CubeSpec, threshold: Threshold, order: str = "d
         return prune.run_per_level(df, spec, threshold, full=True).wholes
     from sharecube.operators import cube
 
-    return cube.surviving(build(df, spec), len(spec.dims), threshold)[0]
+    return cube.surviving(*cube.stored_cells(df, spec, threshold), threshold, len(spec.dims))[0]
 
 
 def rollup_shares(df: DataFrame, spec: CubeSpec) -> DataFrame:

@@ -55,6 +55,11 @@ def top_k(cube: DataFrame, dims: Sequence[str], k: int) -> DataFrame:
     return cube.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
+def at_least(cube: DataFrame, min_pct: float) -> DataFrame:
+    """Cells whose share is ``min_pct`` or more; those without a share go."""
+    return cube.where(F.col("pct") >= F.lit(float(min_pct)))
+
+
 def manual_ratio(cells: DataFrame, dims: Sequence[str], part: Mapping[str, object], whole: Mapping[str, object]) -> DataFrame:
     """One quotient by hand from the ordinary cube: look up a part, look up its whole, divide."""
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import re
 import time
+import uuid
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame
@@ -48,7 +49,7 @@ def pruning_report(found: Survivors) -> DataFrame:
 
     dims = found.spec.dims
     rows = [(c, ",".join(codes.decode(c, dims)), n) for c, n in sorted(found.alive.items())]  # 2**d rows at most
-    return found.base.sparkSession.createDataFrame(rows, "code int, total_by string, n_groups long")
+    return found.wholes.sparkSession.createDataFrame(rows, "code int, total_by string, n_groups long")
 
 
 def same_rows(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -62,6 +63,26 @@ def plan_counts(df: DataFrame) -> dict[str, int]:
     return {k: len(re.findall(p, text)) for k, p in {"scan": r"FileScan|InMemoryTableScan", "exchange": r"(?<!Broadcast)(?<!Reused)Exchange ", "broadcast": "BroadcastExchange", "join": "Join ", "sort": "Sort ", "window": "Window "}.items()}
 
 
+def work(df: DataFrame, name: str = "work") -> dict[str, float]:
+    """Compute every row, and say how many jobs and stages that took, and how many MB were read and shuffled."""
+    context = df.sparkSession.sparkContext
+    group = f"sharecube-{name}-{uuid.uuid4().hex}"
+    context.setJobGroup(group, name)
+    try:
+        consume(df)
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+        context.setLocalProperty("spark.job.description", None)
+    tracker, status = context.statusTracker(), context._jsc.sc().statusStore()
+    jobs = tracker.getJobIdsForGroup(group)
+    stages = sorted({s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds})
+    seen = [status.lastStageAttempt(s) for s in stages]
+    return {
+        "jobs": len(jobs), "stages": sum(s.numCompleteTasks() > 0 for s in seen),
+        "read_mb": sum(s.inputBytes() for s in seen) / 1e6, "shuffle_mb": sum(s.shuffleWriteBytes() for s in seen) / 1e6,
+    }
+
+
 def consume(df: DataFrame) -> None:
     """Compute every row, and keep none."""
     df.write.format("noop").mode("overwrite").save()

@@ -1,13 +1,14 @@
 """Pruning of whole groups by a row threshold.
 
 A group of a larger key lies in a group of a smaller one and has no more rows, so a key whose subset has no
-surviving group has none either. "Per set" walks the keys in code order and looks at the one parent (the key without
-its last dimension). "Per level" counts all keys of one size in one job, from the parts of the finest cuboid that lie
+surviving group has none either. "Per set" walks the keys in code order, looks at the one parent (the key without
+its last dimension) and keeps the parts it needs on the way. "Per level" counts all keys of one size in one job, from the parts of the finest cuboid that lie
 in surviving groups of their parent; with ``parents="all"`` a key is counted only if all its subsets survived.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -21,23 +22,30 @@ from sharecube.plans.validate import ShareSpecError
 from sharecube.sources.store import CuboidStore
 
 
+#: Survivors that a threshold bounds by this many rows are broadcast, or come to the driver.
+BROADCAST_ROWS, DRIVER_ROWS = 200_000, 20_000
+
+
 @dataclass
 class Survivors:
     """alive: surviving groups by key code; wholes: (code, dims, amount, cnt) of them; bound: most rows of wholes."""
 
     alive: dict[int, int]
     wholes: DataFrame
-    base: DataFrame
+    base: DataFrame | None
     spec: CubeSpec
     bound: float
     counted: int
+    parts: dict[int, DataFrame] | None = None
 
-    def cells(self) -> DataFrame:
-        """All cuboids, from the stored finest one."""
-        d = len(self.spec.dims)
-        code = (F.lit((1 << d) - 1) - F.grouping_id()).cast("int").alias("code")
-        cube = self.base.cube(*columns(self.spec.dims[::-1])).agg(code, F.sum("amount").alias("amount"), F.sum("cnt").alias("cnt"))
-        return cube.where("cnt > 0").select("code", *columns(self.spec.dims), "amount", "cnt")
+    def cells(self, chosen: Sequence[int] | None = None) -> DataFrame:
+        """All cuboids or the chosen ones: from their stored parts, else from the stored finest one."""
+        if self.parts is None:
+            return cuboids.expand(self.base, self.spec.dims, chosen or None)
+        out = self.wholes.where("false")
+        for code in sorted(self.parts if chosen is None else set(chosen)):
+            out = out.unionByName(_filled(self.parts[code], code, self.spec, self.wholes))
+        return out
 
 
 def _keep(threshold: Threshold, least: float):
@@ -45,15 +53,10 @@ def _keep(threshold: Threshold, least: float):
     return keep & (F.col("amount") > threshold.min_amount) if threshold.min_amount is not None else keep
 
 
-def _init(df: DataFrame, spec: CubeSpec, threshold: Threshold) -> tuple[CuboidStore, DataFrame, int, float]:
-    store = CuboidStore(df.sparkSession)
-    finest = store.put("parts", (1 << len(spec.dims)) - 1, cuboids.base(df, spec))
-    checks = [F.sum("cnt").alias("n")] + ([F.min("amount").alias("least")] if threshold.min_amount is not None else [])
-    found = finest.agg(*checks).first()
-    if threshold.min_amount is not None and found["least"] is not None and found["least"] < 0:
+def _check_amounts(finest: DataFrame) -> None:
+    least = finest.agg(F.min("amount")).first()[0]
+    if least is not None and least < 0:
         raise ShareSpecError("NEGATIVE_AMOUNTS", "an amount threshold can cascade only over amounts that are not negative")
-    n = found["n"] or 0
-    return store, finest, n, threshold.rows(n)
 
 
 def _filled(table: DataFrame, code: int, spec: CubeSpec, like: DataFrame) -> DataFrame:
@@ -61,52 +64,72 @@ def _filled(table: DataFrame, code: int, spec: CubeSpec, like: DataFrame) -> Dat
     return table.select(F.lit(code).alias("code"), *shown, "amount", "cnt")
 
 
-def _empty(finest: DataFrame, spec: CubeSpec) -> DataFrame:
-    return _filled(cuboids.roll_up(finest, spec.dims), (1 << len(spec.dims)) - 1, spec, finest).where("false")
+def _none(df: DataFrame, spec: CubeSpec) -> DataFrame:
+    like = cuboids.base(df, spec)
+    return _filled(like, (1 << len(spec.dims)) - 1, spec, like).where("false")
 
 
-def _survivors(alive, tables, store, finest, spec, n, least, counted) -> Survivors:
-    wholes = _empty(finest, spec)
-    for t in tables:
-        wholes = wholes.unionByName(t)
-    bound = 2 ** len(spec.dims) * n / least if least else float("inf")
-    return Survivors(alive, wholes, finest, spec, bound, counted)
+def _bound(spec: CubeSpec, n: int, least: float) -> float:
+    return 2 ** len(spec.dims) * n / least if least else float("inf")
 
 
-def run_per_set(df: DataFrame, spec: CubeSpec, threshold: Threshold, *, parents: str = "one", full: bool = False) -> Survivors:
-    """One key after another, each from stored parts if they exist, within its parent's survivors."""
-    store, finest, n, least = _init(df, spec, threshold)
+def run_per_set(df: DataFrame, spec: CubeSpec, threshold: Threshold, *, parents: str = "one", full: bool = False, pairs: Iterable[tuple[int, int]] | None = None) -> Survivors:
+    """One whole key after another in code order, within its parent's survivors.
+
+    A whole is rolled up from the stored parts of its key if an earlier key has left them, else counted from the
+    facts. A key that survives stores the parts of its cuboids that are not there yet, each from one scan of the
+    facts; they serve later wholes and the result. The grand total is counted first, but its pairs, which are in
+    every cuboid, come last: else no whole would ever be counted from the facts.
+    """
+    store = CuboidStore(df.sparkSession)
+    d, like = len(spec.dims), _none(df, spec)
+    wanted = list(codes.enumerate_pairs(d)) if pairs is None else list(pairs)
+    total = store.put("wholes", 0, cuboids.aggregate(df, (), spec.measure, spec.exact))
+    n = total.first()["cnt"] or 0
+    if threshold.min_amount is not None:
+        _check_amounts(cuboids.base(df, spec))
+    least = threshold.rows(n)
     keep = _keep(threshold, least)
-    last = (1 << len(spec.dims)) - (0 if full else 1)
-    grand = store.put("wholes", 0, cuboids.roll_up(finest, ()).where(F.coalesce("cnt", F.lit(0)) > 0).where(keep))
-    alive, tables, counted = {}, [], 1
-    if groups := grand.count():
+    alive, wholes, counted = {}, like, 1
+    if groups := total.where("cnt > 0").where(keep).count():
         alive[0] = groups
-        tables.append(_filled(grand, 0, spec, finest))
-    for code in range(1, last):
+        wholes = wholes.unionByName(_filled(total, 0, spec, like))
+    parts: dict[int, DataFrame] = {}
+
+    def store_parts(l: int) -> None:
+        for g in sorted(g for g, own in wanted if own == l and g not in parts):
+            parts[g] = store.put("parts", g, cuboids.aggregate(df, codes.decode(g, spec.dims), spec.measure, spec.exact))
+
+    for code in range(1, (1 << d) - (0 if full else 1)):
         above = codes.parent(code)
-        if not alive or above not in alive:
+        if above not in alive:
             continue
-        if parents == "all" and any(code & (1 << i) and code ^ (1 << i) not in alive for i in range(len(spec.dims))):
+        if parents == "all" and any(code & (1 << i) and code ^ (1 << i) not in alive for i in range(d)):
             continue
         names = codes.decode(code, spec.dims)
-        if store.exists("parts", code):
-            parts = store.get("parts", code)
-        else:
-            parts = store.put("parts", code, cuboids.roll_up(finest, names))
+        rows = parts[code] if code in parts else df
         if above:
-            outer = store.get("wholes", above)
-            match = None
-            for k in codes.decode(above, spec.dims):
-                same = parts[k].eqNullSafe(outer[k])
-                match = same if match is None else match & same
-            parts = parts.join(outer, match, "left_semi")
+            rows = _within(rows, store.get("wholes", above), codes.decode(above, spec.dims))
+        whole = cuboids.roll_up(rows, names) if code in parts else cuboids.aggregate(rows, names, spec.measure, spec.exact)
         counted += 1
-        whole = store.put("wholes", code, parts.where(keep))
+        whole = store.put("wholes", code, whole.where(keep))
         if groups := whole.count():
             alive[code] = groups
-            tables.append(_filled(whole, code, spec, finest))
-    return _survivors(alive, tables, store, finest, spec, n, least, counted)
+            wholes = wholes.unionByName(_filled(whole, code, spec, like))
+            store_parts(code)
+    if 0 in alive:
+        store_parts(0)
+    return Survivors(alive, wholes, None, spec, _bound(spec, n, least), counted, parts)
+
+
+def _within(rows: DataFrame, outer: DataFrame, keys: Sequence[str]) -> DataFrame:
+    """Rows whose keys are those of a surviving group."""
+    named = outer.select(*[F.col(f"`{k}`").alias(f"__o{i}") for i, k in enumerate(keys)])
+    match = None
+    for i, k in enumerate(keys):
+        same = F.col(f"`{k}`").eqNullSafe(F.col(f"__o{i}"))
+        match = same if match is None else match & same
+    return rows.join(named, match, "left_semi")
 
 
 def candidates(alive: dict[int, int], d: int, size: int, parents: str) -> list[int]:
@@ -122,16 +145,26 @@ def candidates(alive: dict[int, int], d: int, size: int, parents: str) -> list[i
 
 
 def run_per_level(df: DataFrame, spec: CubeSpec, threshold: Threshold, *, parents: str = "all", full: bool = False) -> Survivors:
-    """All keys of one size in one job."""
-    store, finest, n, least = _init(df, spec, threshold)
+    """All keys of one size in one job, over the stored finest cuboid.
+
+    Survivors of a level are written and read back, but where the threshold proves that they are few, they come to
+    the driver, which sends them out again: a job a level, and no files.
+    """
+    spark, d = df.sparkSession, len(spec.dims)
+    store = CuboidStore(spark)
+    finest = store.put("parts", (1 << d) - 1, cuboids.base(df, spec))
+    total = cuboids.roll_up(finest, ()).first()
+    n = total["cnt"] or 0
+    if threshold.min_amount is not None:
+        _check_amounts(finest)
+    least = threshold.rows(n)
     keep = _keep(threshold, least)
-    d = len(spec.dims)
-    spark = df.sparkSession
-    grand = store.put("wholes", 0, cuboids.roll_up(finest, ()).where(F.coalesce("cnt", F.lit(0)) > 0).where(keep))
-    alive, tables, counted = {}, [], 1
-    if groups := grand.count():
-        alive[0] = groups
-        tables.append(_filled(grand, 0, spec, finest))
+    bound = _bound(spec, n, least)
+    like = _filled(finest, (1 << d) - 1, spec, finest).where("false")
+    alive, wholes, counted = {}, like, 1
+    if n > least and (threshold.min_amount is None or (total["amount"] is not None and total["amount"] > threshold.min_amount)):
+        alive[0] = 1
+        wholes = wholes.unionByName(_filled(cuboids.roll_up(finest, ()), 0, spec, finest))
     above: DataFrame | None = None
     for size in range(1, d + (1 if full else 0)):
         chosen = candidates(alive, d, size, parents) if alive else []
@@ -139,7 +172,7 @@ def run_per_level(df: DataFrame, spec: CubeSpec, threshold: Threshold, *, parent
             break
         counted += len(chosen)
         wanted = spark.createDataFrame([(c, codes.parent(c)) for c in chosen], "code int, p_code int")
-        cells = finest.crossJoin(F.broadcast(wanted))
+        cells = finest.crossJoin(F.broadcast(wanted))  # as many rows as keys of this size
         bit = [F.col("code").bitwiseAND(F.lit(1 << i)) != 0 for i in range(d)]
         inside = [F.col("p_code").bitwiseAND(F.lit(1 << i)) != 0 for i in range(d)]
         if above is not None:
@@ -147,14 +180,20 @@ def run_per_level(df: DataFrame, spec: CubeSpec, threshold: Threshold, *, parent
             match = F.col("p_code") == F.col("o_code")
             for i, n_ in enumerate(spec.dims):
                 match = match & F.when(inside[i], F.col(f"`{n_}`")).eqNullSafe(F.col(f"__o{i}"))
-            small = least and 2**d * n / least <= 200_000
-            cells = cells.join(F.broadcast(outer) if small else outer, match, "left_semi")
+            cells = cells.join(F.broadcast(outer) if bound <= BROADCAST_ROWS else outer, match, "left_semi")
         shown = [F.when(bit[i], F.col(f"`{n_}`")).alias(n_) for i, n_ in enumerate(spec.dims)]
         level = cells.select("code", *shown, "amount", "cnt").groupBy("code", *columns(spec.dims)).agg(F.sum("amount").alias("amount"), F.sum("cnt").alias("cnt")).where(keep)
-        above = store.put("level", size, level)
-        found = {r["code"]: r["count"] for r in above.groupBy("code").count().collect()}  # 2**d rows at most
+        if bound <= DRIVER_ROWS:
+            rows = level.collect()
+            above = spark.createDataFrame(rows, level.schema)
+            found: dict[int, int] = {}
+            for r in rows:
+                found[r["code"]] = found.get(r["code"], 0) + 1
+        else:
+            above = store.put("level", size, level)
+            found = {r["code"]: r["count"] for r in above.groupBy("code").count().collect()}  # 2**d rows at most
         if not found:
             break
         alive |= found
-        tables.append(above.select("code", *columns(spec.dims), "amount", "cnt"))
-    return _survivors(alive, tables, store, finest, spec, n, least, counted)
+        wholes = wholes.unionByName(above.select("code", *columns(spec.dims), "amount", "cnt"))
+    return Survivors(alive, wholes, finest, spec, bound, counted)

@@ -6,6 +6,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,10 +15,12 @@ _own: str | None = None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session, or a folder of our own where it is unset."""
+    """``spark.checkpoint.dir`` of the session, or on one machine a folder of our own where it is unset."""
     global _own
     if found := spark.conf.get("spark.checkpoint.dir", None):
         return found.rstrip("/")
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
     if _own is None:
         _own = tempfile.mkdtemp(prefix="sharecube-")
         atexit.register(shutil.rmtree, _own, True)
@@ -50,7 +53,10 @@ class CuboidStore:
         return (kind, code) in self.tables
 
     def release(self, kind: str, code: int) -> None:
-        self.tables.pop((kind, code), None)
+        """Forget a table and delete its files."""
+        if self.tables.pop((kind, code), None) is not None:
+            place = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.path}/{kind}-{code}")
+            place.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
 
 
 def write_cube(cube: DataFrame, path: str) -> None:
@@ -58,6 +64,12 @@ def write_cube(cube: DataFrame, path: str) -> None:
     cube.repartition("g_code", "l_code").write.mode("overwrite").partitionBy("g_code", "l_code").parquet(path)
 
 
+def write_bucketed(df: DataFrame, name: str, keys: Sequence[str], buckets: int = 8) -> DataFrame:
+    """A table whose rows lie in buckets by ``keys``: joins and aggregates on them need no shuffle."""
+    df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
 def read_cube(spark: SparkSession, path: str, *, l_code: int | None = None, g_code: int | None = None) -> DataFrame:
     cube = spark.read.parquet(path)
     if l_code is not None:

@@ -8,22 +8,37 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from sharecube.functions import codes
 from sharecube.functions.quotient import ratio
-from sharecube.operators.cube import percentage_cube
+from sharecube.operators import cuboids
+from sharecube.operators.cube import join_pairs, pairs_frame
 from sharecube.operators.cuboids import columns
 from sharecube.plans.model import CubeSpec, Threshold
 
 
+def read_files(spark: SparkSession, path: str, files_a_batch: int = 1) -> DataFrame:
+    """A folder of event files as a stream, the oldest first, so many files a batch."""
+    schema = spark.read.parquet(path).schema
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch).parquet(path)
+
+
 def read_events(spark: SparkSession, sf_dir: str, table: str = "events") -> DataFrame:
     """The table as a file stream with event time as a timestamp."""
     schema = spark.read.parquet(f"{sf_dir}/{table}.parquet").schema
     return spark.readStream.schema(schema).option("pathGlobFilter", f"{table}.parquet").parquet(sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def windowed(events: DataFrame, keys: Sequence[str], measure: str, *, ts: str = "ts", size: str = "7 days", slide: str | None = None, gap: str | None = None, watermark: str = "1 day") -> DataFrame:
-    """(window, keys, amount, cnt): sums by event-time window, tumbling, sliding, or a session of ``gap``."""
+def windowed(
+    events: DataFrame, keys: Sequence[str], measure: str, *, ts: str = "ts", size: str = "7 days", slide: str | None = None, gap: str | None = None, watermark: str = "1 day", once_by: Sequence[str] = ()
+) -> DataFrame:
+    """(window, keys, amount, cnt): sums by event-time window, tumbling, sliding, or a session of ``gap``.
+
+    Events that repeat the columns ``once_by`` within the watermark are counted once. Late ones are dropped.
+    """
     at = F.session_window(ts, gap) if gap else F.window(ts, size, slide) if slide else F.window(ts, size)
     rows = events.withWatermark(ts, watermark) if events.isStreaming else events
+    if once_by:
+        rows = rows.dropDuplicatesWithinWatermark(list(once_by)) if events.isStreaming else rows.dropDuplicates(list(once_by))
     return rows.groupBy(at.alias("window"), *columns(keys)).agg(F.sum(F.expr(measure)).alias("amount"), F.count(F.lit(1)).alias("cnt"))
 
 
@@ -34,12 +49,22 @@ def share_of_windows(parts: DataFrame, total_by: Sequence[str], breakdown_by: Se
     return out.select(F.col("window.start").alias("w_start"), F.col("window.end").alias("w_end"), *columns((*total_by, *breakdown_by)), "amount", ratio(F.col("amount"), F.col("whole")).alias("pct"))
 
 
+def _save(rows: DataFrame, path: str, number: int, mode: str) -> None:
+    """Closed windows by batch, so that a batch that is run again replaces its own rows; else all rows anew."""
+    rows.write.mode("overwrite").parquet(f"{path}/out/batch={number}" if mode == "append" else f"{path}/out")
+
+
+def read_result(spark: SparkSession, path: str) -> DataFrame:
+    """What a stream has written so far."""
+    return spark.read.parquet(f"{path}/out").drop("batch")
+
+
 def stream_share(events: DataFrame, path: str, total_by: Sequence[str], breakdown_by: Sequence[str], measure: str = "1", *, mode: str = "append", **windows) -> StreamingQuery:
     """Write the shares of each window to ``path`` when it closes ("append"), or of all windows so far ("complete")."""
     parts = windowed(events, (*total_by, *breakdown_by), measure, **windows)
 
     def save(batch: DataFrame, number: int) -> None:
-        share_of_windows(batch, total_by, breakdown_by).write.mode("append" if mode == "append" else "overwrite").parquet(f"{path}/out")
+        _save(share_of_windows(batch, total_by, breakdown_by), path, number, mode)
 
     return parts.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/state").foreachBatch(save).trigger(availableNow=True).start()
 
@@ -54,23 +79,33 @@ def stream_cube(events: DataFrame, path: str, spec: CubeSpec, *, threshold: Thre
         if sink:
             sink(cube, number)
         else:
-            cube.write.mode("append" if mode == "append" else "overwrite").parquet(f"{path}/out")
+            _save(cube, path, number, mode)
 
     return parts.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/state").foreachBatch(save).trigger(availableNow=True).start()
 
 
 def cube_of_windows(rows: DataFrame, spec: CubeSpec, threshold: Threshold | None = None) -> DataFrame:
-    """Cubes of finished windows: the window is a dimension of every whole."""
-    d = len(spec.dims)
-    from sharecube.functions import codes
-
-    pairs = [((g << 1) | 1, (l << 1) | 1) for g, l in codes.enumerate_pairs(d)]
-    cube = percentage_cube(rows, ("w_start", *spec.dims), "amount", pairs=pairs)
-    out = cube.select("w_start", F.shiftright("g_code", 1).alias("g_code"), F.shiftright("l_code", 1).alias("l_code"), *columns(spec.dims), "amount", "whole_amount", "pct")
-    return out if threshold is None or threshold.min_amount is None else out.where(F.col("whole_amount") > threshold.min_amount)
+    """Cubes of finished windows from (w_start, dims, amount, cnt): the window is a dimension of every whole.
+
+    Thresholds look at events, not at cells, and a fraction is one of the window's own events.
+    """
+    dims = ("w_start", *spec.dims)
+    cells = cuboids.expand(rows, dims, [c for c in range(1 << len(dims)) if c & 1])
+    wholes = cells
+    if threshold is not None and threshold.fraction is not None:
+        least = cells.where("code = 1").select(F.col("w_start").alias("__w"), (F.col("cnt") * F.lit(threshold.fraction)).alias("__least"))
+        wholes = wholes.join(least, F.col("w_start").eqNullSafe(F.col("__w"))).where("cnt > __least").drop("__w", "__least")
+    if threshold is not None and threshold.min_rows is not None:
+        wholes = wholes.where(F.col("cnt") > threshold.min_rows)
+    if threshold is not None and threshold.min_amount is not None:
+        wholes = wholes.where(F.col("amount") > threshold.min_amount)
+    pairs = [((g << 1) | 1, (l << 1) | 1) for g, l in codes.enumerate_pairs(len(spec.dims))]
+    cube = join_pairs(cells, wholes, pairs_frame(rows.sparkSession, dims, pairs), dims)
+    codes_ = [F.shiftright("g_code", 1).alias("g_code"), F.shiftright("l_code", 1).alias("l_code")]
+    return cube.select("w_start", *codes_, *columns(spec.dims), "amount", "whole_amount", ratio(F.col("amount"), F.col("whole_amount")).alias("pct"))
 
 
 def stream_to_table(events: DataFrame, path: str, total_by: Sequence[str], breakdown_by: Sequence[str], measure: str = "1", **options) -> DataFrame:
     """Run a stream over what is there now, and read what it wrote."""
     stream_share(events, path, total_by, breakdown_by, measure, **options).awaitTermination()
-    return events.sparkSession.read.parquet(f"{path}/out")
+    return read_result(events.sparkSession, path)

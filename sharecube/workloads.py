@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -61,7 +62,7 @@ def on(name: str, source: str = "") -> str:
 def cells_sql(dims: Sequence[str], measure: str = "sum(qty)", source: str = FACT_SQL) -> str:
     d = len(dims)
     return f"""WITH {source},
-cells AS (
+cells AS MATERIALIZED (
     SELECT CAST({2**d - 1} - GROUPING({", ".join(dims[::-1])}) AS INTEGER) AS code, {", ".join(dims)},
            {measure} AS amount, count(*) AS cnt
     FROM fact GROUP BY CUBE ({", ".join(dims)}))"""
@@ -115,7 +116,7 @@ for _whole, _rest in (("brand", ("qtr", "dweek", "mon")), ("clerk1k", ("dweek",
     for _part in _rest:
         for _name in ("groupby_indv", "groupby_fact", "window_distinct", "window_rownum"):
             add(f"w8_{_whole}_{_part}_{_name}", share_query([_whole], [_part], **METHODS[_name]), win_sql([_whole], [_part]))
-for _hint in ("broadcast", "merge", "shuffle_hash"):
+for _hint in ("broadcast", "merge", "shuffle_hash", "nested_loop"):
     add(f"pct_hint_{_hint}", share_query(["brand"], ["qtr"], join_hint=_hint), win_sql(["brand"], ["qtr"]))
 add("pct_auto_source", share_query(["custkey"], ["brand"], method="auto"), win_sql(["custkey"], ["brand"]))
 add("pct_grand_total", share_query([], ["region", "segment"]), win_sql([], ["region", "segment"]))
@@ -126,6 +127,19 @@ add(
     win_sql(["yr"], ["mon"], extra=", a AS amount, sum(a) OVER (PARTITION BY yr) AS whole_amount"),
 )
 add("pct_scaled", share_query(["yr"], ["mon"], scale=100, order=True), f"SELECT yr, mon, pct * 100.0::DOUBLE AS pct FROM ({win_sql(['yr'], ['mon'])})")
+add("share_to_table", share_query(["yr"], ["mon"], materialize="table"), win_sql(["yr"], ["mon"]))
+
+
+def _bucketed(s: SparkSession, d: str) -> DataFrame:
+    """A share over facts that lie in buckets by the whole key: neither aggregate shuffles."""
+    facts = store.write_bucketed(fact_sales(s, d).select("custkey", "qtr", "qty"), f"sharecube_by_customer_{uuid.uuid4().hex[:8]}", ["custkey"])
+    return shares.share(facts, "qty", ["custkey"], ["qtr"])
+
+
+add("share_bucketed", _bucketed, win_sql(["custkey"], ["qtr"]))
+for _whole, _rest in (("brand", ("qtr", "dweek", "mon")), ("clerk1k", ("dweek", "mon", "brand")), ("custkey", ("dweek", "mon", "brand"))):
+    for _part in _rest:
+        add(f"w8_{_whole}_{_part}_aggwindow", share_query([_whole], [_part], **METHODS["aggwindow"]), win_sql([_whole], [_part]))
 add("pct_by_quarter", share_query(["yr"], ["qtr"]), win_sql(["yr"], ["qtr"]))
 add("pct_manufacturer", share_query(["mfgr"], ["brand"]), win_sql(["mfgr"], ["brand"]))
 add("fact_sales_rows", lambda s, d: fact_sales(s, d).groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.sum("qty").alias("qty")), f"WITH {FACT_SQL} SELECT region, count(*) AS n, sum(qty) AS qty FROM fact GROUP BY region")
@@ -302,6 +316,10 @@ for _plan in ("per_pair", "lattice", "lattice_window"):
     add(f"cube_d3_{_plan}", cube_query(3, plan=_plan), cube_sql(D3))
 for _k in (4, 5, 6):
     add(f"cube_d{_k}_summary", cube_query(_k, True), cube_sql(DIMS[:_k], summary=True))
+add("cube_d4_per_pair_summary", cube_query(4, True, plan="per_pair"), cube_sql(DIMS[:4], summary=True))
+add("cube_d3_window", cube_query(3, plan="window"), cube_sql(D3))
+add("cube_d4_window_summary", cube_query(4, True, plan="window"), cube_sql(DIMS[:4], summary=True))
+add("cube_d5_per_pair_summary", cube_query(5, True, plan="per_pair"), cube_sql(DIMS[:5], summary=True))
 add("cube_sql_frontend", _sql("SELECT nation, brand, yr, pct(qty) AS pct FROM sharecube_facts GROUP BY nation, brand, yr WITH PERCENTAGE CUBE"), cube_sql(D3))
 add("cube_sql_threshold", _sql("SELECT nation, brand, yr, pct(qty) FROM sharecube_facts GROUP BY nation, brand, yr WITH PERCENTAGE CUBE THRESHOLD 6 PERCENT PRUNE CASCADE"), cube_sql(D3, above(0.06)))
 for _percent in (10, 6, 2, 1):
@@ -312,6 +330,13 @@ for _k in (5, 6):
     for _percent in (10, 8, 6):
         for _name, _options in (("direct", {}), ("cascade", {"pruning": "cascaded"})):
             add(f"prune_{_name}_d{_k}_phi{_percent}_summary", cube_query(_k, True, threshold=Threshold(fraction=_percent / 100), **_options), cube_sql(DIMS[:_k], above(_percent / 100), summary=True))
+    _t = Threshold(fraction=0.0)
+    add(f"prune_direct_d{_k}_phi0_summary", cube_query(_k, True, threshold=_t), cube_sql(DIMS[:_k], above(0.0), summary=True))
+    add(f"prune_cascade_d{_k}_phi0_summary", cube_query(_k, True, threshold=_t, pruning="cascaded"), cube_sql(DIMS[:_k], above(0.0), summary=True))
+    add(f"prune_cascade_set_d{_k}_phi6_summary", cube_query(_k, True, threshold=Threshold(fraction=0.06), pruning="cascaded", cascade="per_set", parents="one"), cube_sql(DIMS[:_k], above(0.06), summary=True))
+for _name, _options in (("direct", {}), ("cascade", {"pruning": "cascaded"})):
+    add(f"prune_{_name}_d4_phi01_summary", cube_query(4, True, threshold=Threshold(fraction=0.001), **_options), cube_sql(DIMS[:4], above(0.001), summary=True))
+add("prune_direct_from_facts", cube_query(3, threshold=Threshold(fraction=0.02), source="fact"), cube_sql(D3, above(0.02)))
 add("prune_absolute_rows", cube_query(3, threshold=Threshold(min_rows=500)), cube_sql(D3, "w.cnt > 500"))
 add("prune_no_grand_total", cube_query(3, threshold=Threshold(fraction=0.02), include_grand_total=False), cube_sql(D3, above(0.02), [p for p in codes.enumerate_pairs(3) if p[1]]))
 add("prune_amount", cube_query(3, threshold=Threshold(min_amount=20000.0)), cube_sql(D3, "w.amount > 20000"))
@@ -349,6 +374,13 @@ add(
     lambda s, d: percentage_cube(events(s, d).withColumn("bucket", F.floor(F.log2(F.col("user_id") + 1)).cast("int")), ["bucket", "event_type", "dweek"], "1", threshold=Threshold(fraction=0.05)).withColumns({"amount": F.col("amount").cast("long"), "whole_amount": F.col("whole_amount").cast("long")}),
     cube_sql(("bucket", "event_type", "dweek"), above(0.05), measure="count(*)", source=BUCKET_SQL),
 )
+for _label, _fraction in (("1", 0.01), ("01", 0.001)):
+    for _name, _options in (("direct", {}), ("cascade", {"pruning": "cascaded"}), ("cascade_set", {"pruning": "cascaded", "cascade": "per_set", "parents": "one"})):
+        add(
+            f"skew_events_{_name}_phi{_label}",
+            lambda s, d, f=_fraction, o=_options: percentage_cube(events(s, d).withColumn("bucket", F.floor(F.log2(F.col("user_id") + 1)).cast("int")), ["bucket", "event_type", "dweek"], "1", threshold=Threshold(fraction=f), **o).withColumns({"amount": F.col("amount").cast("long"), "whole_amount": F.col("whole_amount").cast("long")}),
+            cube_sql(("bucket", "event_type", "dweek"), above(_fraction), measure="count(*)", source=BUCKET_SQL),
+        )
 
 
 def _counted(name: str, dims: Sequence[str], source: Query, sql: str, **options) -> None:
@@ -419,6 +451,7 @@ def _cube_where(condition: str) -> str:
 
 add("explore_slice", _on_cube(lambda c: explore.slice(c, D3, "yr", 1997)), _cube_where("(g_code & 4) <> 0 AND yr = 1997"))
 add("explore_dice", _on_cube(lambda c: explore.dice(c, D3, {"yr": [1996, 1997], "brand": ["Brand#1", "Brand#2"]})), _cube_where("(g_code & 6) = 6 AND yr IN (1996, 1997) AND brand IN ('Brand#1', 'Brand#2')"))
+add("explore_at_least", _on_cube(lambda c: explore.at_least(c, 0.25)), _cube_where("pct >= 0.25"))
 add("explore_drill", _on_cube(lambda c: explore.drill_down(c, D3, 1, "yr")), _cube_where("l_code = 1 AND g_code = 5"))
 add("explore_rollup", _on_cube(lambda c: explore.roll_up(c, D3, 5, "yr")), _cube_where("l_code = 1 AND g_code = 5"))
 add(
@@ -519,22 +552,75 @@ add("stream_share_sliding", lambda s, d: _streamed(slide="1 day")(s, d).select(F
     SELECT CAST(epoch(ts) AS BIGINT) // 86400 * 86400 - k * 86400 AS w_start, event_type FROM events, range(7) t(k)),
 p AS (SELECT w_start, event_type, count(*) AS amount FROM e GROUP BY 1, 2)
 SELECT CAST(w_start AS BIGINT) AS w_start, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p""")
-add("stream_share_closed", _streamed("append"))
-add("stream_share_session", _streamed("append", gap="30 minutes"))
 
+_CLOSED = "w_start + 604800 <= (SELECT CAST(epoch(max(ts)) AS BIGINT) - 86400 FROM events)"
+
+
+def _closed_sql(rows: str = "events", keep: str = _CLOSED) -> str:
+    return f"""WITH p AS (
+    SELECT CAST(epoch(ts) AS BIGINT) // 604800 * 604800 AS w_start, event_type, count(*) AS amount FROM {rows} GROUP BY 1, 2)
+SELECT CAST(w_start AS BIGINT) AS w_start, event_type, amount, CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start) AS DOUBLE) AS pct FROM p WHERE {keep}"""
+
+
+def _by_second(found: DataFrame) -> DataFrame:
+    return found.select(F.unix_timestamp("w_start").alias("w_start"), "event_type", "amount", "pct")
+
+
+add("stream_share_closed", lambda s, d: _by_second(_streamed("append")(s, d)), _closed_sql())
+add(
+    "stream_share_session",
+    lambda s, d: _streamed("append", gap="30 minutes")(s, d).select(F.unix_micros("w_start").alias("w_start"), F.unix_micros("w_end").alias("w_end"), "event_type", "amount", "pct"),
+    """WITH e AS (SELECT CAST(epoch_us(ts) AS BIGINT) AS t, event_type FROM events),
+b AS (SELECT *, CASE WHEN t - lag(t) OVER (PARTITION BY event_type ORDER BY t) <= 1800000000 THEN 0 ELSE 1 END AS opens FROM e),
+n AS (SELECT *, sum(opens) OVER (PARTITION BY event_type ORDER BY t ROWS UNBOUNDED PRECEDING) AS k FROM b),
+p AS (SELECT min(t) AS w_start, max(t) + 1800000000 AS w_end, event_type, count(*) AS amount FROM n GROUP BY event_type, k)
+SELECT CAST(w_start AS BIGINT) AS w_start, CAST(w_end AS BIGINT) AS w_end, event_type, amount,
+       CAST(amount AS DOUBLE) / CAST(sum(amount) OVER (PARTITION BY w_start, w_end) AS DOUBLE) AS pct
+FROM p WHERE w_end <= (SELECT max(t) - 86400000000 FROM e)""",
+)
+
+
+def _stream_once(s: SparkSession, d: str) -> DataFrame:
+    """Every event comes twice and counts once."""
+    path = store.fresh_path(s, "stream")
+    twice = stream.read_events(s, d).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))
+    found = stream.stream_to_table(twice, path, (), ("event_type",), mode="append", once_by=["event_id"])
+    return _by_second(found.withColumn("amount", F.col("amount").cast("long")))
+
+
+add("stream_dedup", _stream_once, _closed_sql())
+
+
+def _stream_late(s: SparkSession, d: str) -> DataFrame:
+    """The first file holds the events from January 10 on; those before it come in a second, too late for any window."""
+    path = store.fresh_path(s, "stream")
+    rows = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    cut = F.lit("2024-01-10 00:00:00").cast("timestamp")
+    for keep in (F.col("ts") >= cut, F.col("ts") < cut):
+        rows.where(keep).coalesce(1).write.mode("append").parquet(f"{path}/in")
+    found = stream.stream_to_table(stream.read_files(s, f"{path}/in"), path, (), ("event_type",), mode="append")
+    return _by_second(found.withColumn("amount", F.col("amount").cast("long")))
+
+
+add("stream_late", _stream_late, _closed_sql("(SELECT * FROM events WHERE ts >= TIMESTAMP '2024-01-10 00:00:00')"))
 
-def _stream_cube(s: SparkSession, d: str) -> DataFrame:
+
+def _stream_cube(s: SparkSession, d: str, threshold: Threshold | None = None) -> DataFrame:
     path = store.fresh_path(s, "stream")
     spec = CubeSpec(("event_type", "k10"), "1")
     rows = stream.read_events(s, d).withColumn("k10", F.get_json_object("props", "$.k").cast("int") % 10)
-    stream.stream_cube(rows, path, spec).awaitTermination()
+    stream.stream_cube(rows, path, spec, threshold=threshold).awaitTermination()
     return s.read.parquet(f"{path}/out").select(F.unix_timestamp("w_start").alias("w_start"), "g_code", "l_code", "event_type", "k10", F.col("amount").cast("long").alias("amount"), F.col("whole_amount").cast("long").alias("whole_amount"), "pct")
 
 
 _WINDOWED = "fact AS (SELECT CAST(epoch(ts) AS BIGINT) // 604800 * 604800 AS w_start, event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) % 10 AS k10 FROM events)"
-add(
-    "stream_cube_foreachbatch", _stream_cube,
-    cube_sql(("w_start", "event_type", "k10"), pairs=[((g << 1) | 1, (l << 1) | 1) for g, l in codes.enumerate_pairs(2)], measure="count(*)", source=_WINDOWED).replace(
-        "SELECT * FROM cube", "SELECT CAST(w_start AS BIGINT) AS w_start, CAST(g_code >> 1 AS INTEGER) AS g_code, CAST(l_code >> 1 AS INTEGER) AS l_code, event_type, k10, amount, whole_amount, pct FROM cube"
-    ),
-)
+
+
+def _windows_sql(keep: str = "true") -> str:
+    body = cube_sql(("w_start", "event_type", "k10"), keep, pairs=[((g << 1) | 1, (l << 1) | 1) for g, l in codes.enumerate_pairs(2)], measure="count(*)", source=_WINDOWED)
+    return body.replace("SELECT * FROM cube", "SELECT CAST(w_start AS BIGINT) AS w_start, CAST(g_code >> 1 AS INTEGER) AS g_code, CAST(l_code >> 1 AS INTEGER) AS l_code, event_type, k10, amount, whole_amount, pct FROM cube")
+
+
+add("stream_cube_foreachbatch", _stream_cube, _windows_sql())
+add("stream_cube_threshold", lambda s, d: _stream_cube(s, d, Threshold(fraction=0.15)), _windows_sql("w.cnt > (SELECT cnt FROM cells t WHERE t.code = 1 AND t.w_start = w.w_start) * CAST(0.15 AS DOUBLE)"))
+add("stream_cube_min_rows", lambda s, d: _stream_cube(s, d, Threshold(min_rows=100)), _windows_sql("w.cnt > 100"))

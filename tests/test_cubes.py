@@ -138,6 +138,61 @@ def test_plans_are_the_ones_meant(spark):
     assert metrics.plan_counts(narrow)["scan"] == 1 and "l_extendedprice" not in text
 
 
+def scans(make):
+    """How many times jobs that ``make`` starts, and its result, read the given table."""
+    import pyspark.sql.readwriter as rw
+
+    plans = []
+    save = rw.DataFrameWriter.parquet
+
+    def noted(self, path, *args, **kwargs):
+        plans.append(self._df._jdf.queryExecution().executedPlan().toString())
+        return save(self, path, *args, **kwargs)
+
+    rw.DataFrameWriter.parquet = noted
+    try:
+        out = make()
+        plans.append(out._jdf.queryExecution().executedPlan().toString())
+    finally:
+        rw.DataFrameWriter.parquet = save
+    return sum(p.count("lineitem.parquet") for p in plans)
+
+
+def test_facts_are_scanned_as_often_as_meant(spark):
+    from sharecube.sources.fact import table as read
+
+    line = read(spark, "/root/testdata/sf0.001", "lineitem")
+    dims = ("l_returnflag", "l_linestatus", "l_linenumber")
+    some = Threshold(fraction=0.06)
+    assert scans(lambda: percentage_cube(line, dims, "l_quantity", threshold=some)) == 1
+    assert scans(lambda: percentage_cube(line, dims, "l_quantity", plan="per_pair")) == 7
+    assert scans(lambda: percentage_cube(line, dims, "l_quantity", threshold=some, pruning="cascaded")) == 1
+    found = prune.run_per_set(line, CubeSpec(dims, "l_quantity"), some)
+    assert set(found.parts) == set(range(1, 8)) and found.base is None
+    # the grand total, seven parts, and wholes 1 and 2, which no parts precede
+    first = scans(lambda: prune.run_per_set(line, CubeSpec(dims, "l_quantity"), some).wholes)
+    assert first == 1 + 7 + sum(c in (1, 2, 4) for c in range(7))
+
+
+def test_results_can_be_tables(sales, tmp_path):
+    place = str(tmp_path / "share")
+    kept = shares.share(sales, "amt", ["state"], ["quarter"], materialize="table", path=place)
+    assert metrics.same_rows(kept, shares.share(sales, "amt", ["state"], ["quarter"])).first()[0] == 0
+    assert place in kept._jdf.queryExecution().executedPlan().toString().replace("...", place)
+
+
+def test_hints_choose_the_join(odd):
+    for hint, join in (("broadcast", "BroadcastHashJoin"), ("merge", "SortMergeJoin"), ("shuffle_hash", "ShuffledHashJoin"), ("nested_loop", "BroadcastNestedLoopJoin")):
+        hinted = shares.share(odd, "a", ["k"], ["r"], join_hint=hint)
+        assert join in hinted._jdf.queryExecution().executedPlan().toString()
+        assert metrics.same_rows(hinted, shares.share(odd, "a", ["k"], ["r"])).first()[0] == 0
+
+
+def test_work_is_counted(sales):
+    done = metrics.work(shares.share(sales, "amt", ["state"], ["quarter"]))
+    assert done["jobs"] >= 1 and done["stages"] >= 1 and done["shuffle_mb"] > 0
+
+
 def test_exploring(sales, spark):
     cube = percentage_cube(sales, DIMS, "amt")
     assert explore.slice(cube, DIMS, "state", "CA").count() == 7
@@ -148,6 +203,7 @@ def test_exploring(sales, spark):
     assert explore.manual_ratio(cuboids.build(sales, CubeSpec(DIMS, "amt")), DIMS, {"state": "CA"}, {}).first()["pct"] == 136 / 226
     shown = percentage_cube(sales, DIMS, "amt", display=True).where("g_code = 1").collect()
     assert {r["quarter"] for r in shown} == {"ALL"}
+    assert {r["pct"] for r in explore.at_least(cube, 0.6).collect()} == {r["pct"] for r in cube.collect() if r["pct"] >= 0.6}
 
 
 def test_front_end_runs(sales, spark):
