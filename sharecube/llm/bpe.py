@@ -217,10 +217,9 @@ class WordEncoder:
             at[todo] = (at[todo] + 1) % len(self.slot)
         return out
 
-    def agrees(self, raw: np.ndarray, begin: np.ndarray, length: np.ndarray, number: np.ndarray) -> np.ndarray:
+    def agrees(self, raw: np.ndarray, begin: np.ndarray, length: np.ndarray, keys: tuple[np.ndarray, np.ndarray], number: np.ndarray) -> np.ndarray:
         """Whether the words are the known ones of these numbers, byte by byte."""
-        one, two = textscan.word_keys(raw, begin, length)
-        same = (length == self.length[number]) & (one == self.keys[0, number]) & (two == self.keys[1, number])
+        same = (length == self.length[number]) & (keys[0] == self.keys[0, number]) & (keys[1] == self.keys[1, number])
         long = np.flatnonzero(same & (length > textscan.SHORT))
         if len(long):
             known = number[long]
@@ -298,7 +297,8 @@ class WordEncoder:
 
     def encode(self, raw: np.ndarray, begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids laid end to end, count of each word) of the words raw[begin:end]."""
-        hashes = textscan.word_hash(raw, begin, end)
+        keys = textscan.word_keys(raw, begin, end - begin)
+        hashes = textscan.word_hash(raw, begin, end, keys)
         number = self.find(hashes)
         fresh = np.flatnonzero(number < 0)
         if len(fresh):
@@ -322,7 +322,7 @@ class WordEncoder:
             self.add(distinct, raw[textscan.expand(begin[some], length)], length, *self.merged(raw, begin[some], end[some], distinct))
         count = self.count[number].astype(np.int64)
         ids = self.pool[textscan.expand(self.begin[number], count)]
-        false = np.flatnonzero(~self.agrees(raw, begin, end - begin, number))
+        false = np.flatnonzero(~self.agrees(raw, begin, end - begin, keys, number))
         if not len(false):
             return ids, count
         apart, more = self.merged(raw, begin[false], end[false], hashes[false])  # words whose hash another word took

@@ -73,10 +73,10 @@ def word_keys(raw: np.ndarray, start: np.ndarray, length: np.ndarray) -> tuple[n
     return eight[start] & _MASK[np.minimum(length, 8)], eight[np.minimum(start + 8, len(raw))] & _MASK[np.clip(length - 8, 0, 8)]
 
 
-def word_hash(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+def word_hash(raw: np.ndarray, start: np.ndarray, end: np.ndarray, keys: tuple[np.ndarray, np.ndarray] | None = None) -> np.ndarray:
     """64-bit hashes of spans that are mostly short, by content alone: mixed where short, else :func:`span_hash`."""
     length = end - start
-    one, two = word_keys(raw, start, length)
+    one, two = keys or word_keys(raw, start, length)
     h = mix(one + mix(two + length.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)))
     long = np.flatnonzero(length > SHORT)
     if len(long):
