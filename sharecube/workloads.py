@@ -592,11 +592,15 @@ add("stream_dedup", _stream_once, _closed_sql())
 
 
 def _stream_late(s: SparkSession, d: str) -> DataFrame:
-    """The first file holds the events from January 10 on; those before it come in a second, too late for any window."""
+    """Two files hold the events from January 10 on; those before it come in a third, too late for any window.
+
+    Spark drops late rows by the watermark of the batch before, so two batches must come first.
+    """
     path = store.fresh_path(s, "stream")
     rows = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     cut = F.lit("2024-01-10 00:00:00").cast("timestamp")
-    for keep in (F.col("ts") >= cut, F.col("ts") < cut):
+    odd = F.col("event_id") % 2 == 1
+    for keep in ((F.col("ts") >= cut) & odd, (F.col("ts") >= cut) & ~odd, F.col("ts") < cut):
         rows.where(keep).coalesce(1).write.mode("append").parquet(f"{path}/in")
     found = stream.stream_to_table(stream.read_files(s, f"{path}/in"), path, (), ("event_type",), mode="append")
     return _by_second(found.withColumn("amount", F.col("amount").cast("long")))
