@@ -10,8 +10,8 @@ neighbourhood (the size of a segment), the node skips it, and looks instead into
 are indexed with their one-deletion neighbourhoods, for contents that differ by one shingle; that gives the
 pigeonhole back what it lost. Everything else is looked up exactly.
 
-Links are verified exactly on whole sets. Each member of a list is first compared with the member whose hash is least,
-for ``rounds`` rounds; only members that are then still in different components are compared with each other, as
+Links are verified exactly on whole sets. Each member of a list is first compared with one that leads it, for
+``rounds`` rounds; only members that are then still in different components are compared with each other, as
 within one component no more links are needed. And only if they have enough keys in common: sets that differ less than
 their group allows agree in more than one segment, by as much. So long lists, as a passage makes that many documents
 share, need not be expanded for members that would also have to meet elsewhere. Before whole sets are
@@ -251,7 +251,7 @@ def _can_link(percent: int) -> Column:
     return differ * (100 + percent) <= (F.col("size") + F.col("size2")) * (100 - percent)
 
 
-def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 1, id_col: str = "doc_id", text_col: str = "text", with_root: bool = False) -> DataFrame:
+def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: int = 2, id_col: str = "doc_id", text_col: str = "text", with_root: bool = False) -> DataFrame:
     """(doc_id, row, n_shingles, component_id[, root]): components of links of Jaccard similarity >= percent / 100.
 
     row is a hash of the id and the text's hash; root tells components apart where ids are null or repeat, and is
@@ -272,16 +272,14 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     chosen = context.broadcast(bloom.of_keys(nodes, "row"))
     n_nodes = nodes.count()
 
-    def read(batches: Iterator[pa.RecordBatch], filter_: np.ndarray | None = None):
-        """(nodes, their sets, n+1 offsets) of rows that stand for a node; a few may come twice, by chance of the filters."""
+    def read(batches: Iterator[pa.RecordBatch], rows_of: np.ndarray):
+        """(nodes, their sets, n+1 offsets) of rows that a filter may hold; a few may come twice, by chance."""
         seen: set[int] = set()
         for batch in textscan.slices(batches):
-            batch = batch.filter(pa.array(bloom.contains(chosen.value, batch.column("row").to_numpy().view(np.uint64))))
+            batch = batch.filter(pa.array(bloom.contains(rows_of, batch.column("row").to_numpy().view(np.uint64))))
             sets, offset = shingle_sets(*textscan.utf8(batch.column("text")), n)
             node = _numbers(sets, offset, salt)[:, 0]
             rows = np.flatnonzero(np.diff(offset) > 0)
-            if filter_ is not None:
-                rows = rows[bloom.contains(filter_, node[rows].view(np.uint64))]
             rows = rows[np.unique(node[rows], return_index=True)[1]]
             rows = rows[np.array([x not in seen for x in node[rows].tolist()], bool)]
             if len(seen) < 1_000_000:
@@ -293,7 +291,7 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     segments = bloom.segments_for(2 * n_nodes + 5 * shingles * (100 - percent) // (100 + percent))
 
     def keys_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for node, sets, offset in read(batches):
+        for node, sets, offset in read(batches, chosen.value):
             key, row, role, shift, sure = keys(sets, offset, percent, n_nodes)
             size = np.diff(offset).astype(np.int32)[row]
             yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(node[row]), *map(pa.array, (role, shift, sure, size))], ["key", "node", "role", "shift", "sure", "size"])
@@ -327,7 +325,7 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             yield pa.RecordBatch.from_arrays([pa.array(node), pa.array(pieces, pa.binary())], ["node", "hashes"])
 
     def of_nodes(wanted: DataFrame, function, schema: str, name: str) -> DataFrame:
-        held = context.broadcast(bloom.of_keys(wanted, "node"))
+        held = context.broadcast(bloom.of_keys(nodes.join(wanted, "node"), "row"))
         return materialize(docs.mapInArrow(lambda batches: function(batches, held), schema), name)
 
     names = [f"s{i}" for i in range(SKETCH_WORDS)]
@@ -336,21 +334,25 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     links: DataFrame | None = None
     root = None
     for turn in range(rounds + 1):
-        placed = lists if root is None else lists.join(root, "node", "left")
-        placed = placed.withColumn("part", F.coalesce("root", "node") if root is not None else F.col("node")).select(*lists.columns, "part")
-        if root is not None:
+        if root is None:
+            placed = lists.withColumns({"part": F.col("node"), "alone": F.lit(True)})
+        else:
+            placed = lists.join(root, "node", "left").select(*lists.columns, F.coalesce("root", "node").alias("part"), F.col("root").isNull().alias("alone"))
             placed = materialize(placed, "placed")
-        by_key = placed.groupBy("key").agg(
-            F.min("part").alias("p"), F.max("part").alias("q"),
-            F.min_by(F.struct("node", "part", "size"), F.xxhash64("node", F.lit(turn))).alias("lead"),
-        ).where("p < q")
-        by_key = materialize(by_key.select("key", "lead"), "leads")
-        here = placed.join(by_key, "key")
+        # first one member leads all its lists; then each list is led by one of a component, if it has any
+        order = F.xxhash64("node") if not turn else F.struct("alone", F.xxhash64("key", "node", F.lit(turn)))
+        by_key = placed.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q"), F.min_by(F.struct("node", "part", "size"), order).alias("lead"))
+        by_key = materialize(by_key.where("p < q").select("key", "lead"), "leads")
+        here = placed.drop("alone").join(by_key, "key")
         opened = None
-        if turn < rounds:  # only to make components early: pairs with few keys in common can wait
+        if turn < rounds:  # only to make components early: what is not compared here can wait
             led = here.where((F.col("part") != F.col("lead.part")) & _sizes_fit(F.col("size"), F.col("lead.size"), percent))
+            if turn:
+                led = led.where(F.col("members") > SHORT)
             pairs = led.groupBy(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.min("size").alias("size"))
-            pairs = pairs.where((F.col("n") >= 3) | (F.col("size") < 64)).select("a", "b")
+            if not turn:
+                pairs = pairs.where((F.col("n") >= 3) | (F.col("size") < 64))
+            pairs = pairs.select("a", "b")
         else:
             opened = materialize(here.drop("lead"), "open")
             pairs = _pairs_in_lists(opened, light, percent)
