@@ -12,7 +12,8 @@ them; it meets the grams of the URLs, counted by URL, in an ordinary join on the
 
 Edge cases: a null URL, or one without ``://``, has empty host and path, fits no rule and is scored on its
 whole text (null: empty). An empty text, or no ruled URLs of one of the classes, gives ``allow``.
-Repeated rows each get their row; an empty table gives an empty result.
+A score that equals the threshold is accepted. Repeated rows each get their row; URLs may be of any length; an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -29,6 +30,8 @@ from sharecube.llm.common import materialize
 RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/"))
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 MICRO = 1_000_000
+#: A text is cut into overlapping pieces of so many places, so that a long one is not copied for each of its places.
+PIECE = 128
 
 
 def url_parts(url: Column) -> tuple[Column, Column, Column]:
@@ -59,8 +62,9 @@ def _weighted(labelled: DataFrame) -> DataFrame:
 def _grams(df: DataFrame, order: int, *keep: str) -> DataFrame:
     """A row for each place of ``s`` and each context length 0..order: gram (context and character), k."""
     padded = F.concat(F.lit("\u0002" * order), F.col("s"))
-    at = F.explode(F.sequence(F.lit(1), F.length("s")))
-    placed = df.where(F.length("s") > 0).select(*keep, padded.alias("p"), at.alias("i"))
+    starts = F.explode(F.sequence(F.lit(1), F.length("s"), F.lit(PIECE)))
+    pieces = df.where(F.length("s") > 0).select(*keep, padded.alias("p"), starts.alias("start")).select(*keep, F.substring(F.col("p"), F.col("start"), F.lit(PIECE + order)).alias("p"))
+    placed = pieces.select(*keep, "p", F.explode(F.sequence(F.lit(1), F.length("p") - order)).alias("i"))
     lengths = F.explode(F.array(*[F.lit(k) for k in range(order + 1)]))
     return placed.select(*keep, "p", "i", lengths.alias("k")).select(
         *keep, "k", F.substring(F.col("p"), F.col("i") + order - F.col("k"), F.col("k") + 1).alias("gram")
