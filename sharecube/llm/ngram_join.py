@@ -339,6 +339,7 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
         else:
             placed = lists.join(root, "node", "left").select(*lists.columns, F.coalesce("root", "node").alias("part"), F.col("root").isNull().alias("alone"))
             placed = materialize(placed, "placed")
+        written = None if root is None else placed
         # first one member leads all its lists; then each list is led by one of a component, if it has any
         order = F.xxhash64("node") if not turn else F.struct("alone", F.xxhash64("key", "node", F.lit(turn)))
         by_key = placed.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q"), F.min_by(F.struct("node", "part", "size"), order).alias("lead"))
@@ -358,14 +359,18 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
             pairs = _pairs_in_lists(opened, light, percent)
         pairs = materialize(pairs.distinct(), "pairs")
         over = by_key.isEmpty()
-        release(by_key, opened, placed if root is not None else None)
-        links_here = _verified(pairs, light, lambda wanted: of_nodes(wanted, whole_of, "node long, hashes binary", "sets"), percent)
+        release(by_key, opened, written)
+        if not pairs.isEmpty():
+            found = _verified(pairs, light, lambda wanted: of_nodes(wanted, whole_of, "node long, hashes binary", "sets"), percent)
+            if not found.isEmpty():
+                links = found if links is None else links.unionAll(found)
+                release(root)
+                root = materialize(components.roots(links), "roots")
         release(pairs)
-        links = links_here if links is None else links.unionAll(links_here)
-        release(root)
-        root = materialize(components.roots(links), "roots")
         if over:
             break
+    if root is None:
+        root = docs.sparkSession.createDataFrame([], "node long, root long")
     release(lists, light)
     root = root.withColumnRenamed("node", "in_node")
     placed = nodes.join(root, nodes["node"] == root["in_node"], "left").select("node", "least", F.coalesce("root", "node").alias("root"))

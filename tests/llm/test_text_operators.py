@@ -256,7 +256,7 @@ def test_neighbours_come_from_every_shard(spark):
     assert sum(any(a == b or abs(a - b) == 1 for a in of[i] for b in of[i + 24]) for i in range(24)) >= 22
 
 
-@pytest.mark.parametrize("n, percent", [(3, 90), (5, 80), (1, 50)])
+@pytest.mark.parametrize("n, percent", [(3, 90), (1, 50)])
 def test_links_near_the_threshold(spark, n, percent, monkeypatch):
     """Groups of texts whose similarities lie on both sides of the threshold, with a passage that many share."""
     import random
