@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _own_dir: str | None = None
+_scratch: list[list[DataFrame]] = []
 
 #: Spark deletes the shuffle files of a query at its end where this is set.
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
@@ -46,10 +47,11 @@ def without_shuffle_files(spark: SparkSession) -> Iterator[None]:
         spark.conf.set(CLEANUP, before)
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
+def materialize(df: DataFrame, name: str, *, stays: bool = False) -> DataFrame:
     """Write ``df`` once to the shared folder and read it back: cuts lineage, survives lost executors.
 
-    The shuffle files of the write are deleted at its end: what follows reads the table.
+    The shuffle files of the write are deleted at its end: what follows reads the table. Within :func:`scratch` the
+    table goes at its end, unless it ``stays``.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/sharecube/{name}-{uuid.uuid4().hex}"
@@ -57,9 +59,21 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
         df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._written_at = path
+    if _scratch and not stays:
+        _scratch[-1].append(out)
     return out
 
 
+@contextmanager
+def scratch() -> Iterator[None]:
+    """Tables that are materialized here are deleted at the end, so nothing that is returned may read them."""
+    _scratch.append([])
+    try:
+        yield
+    finally:
+        release(*_scratch.pop())
+
+
 def release(*tables: DataFrame | None) -> None:
     """Delete tables that :func:`materialize` returned and nothing reads any more."""
     for table in tables:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import anchors, textscan
-from sharecube.llm.common import materialize, two_columns
+from sharecube.llm.common import materialize, scratch, two_columns
 
 #: Contexts that a shard indexes, about, and lanes that search at once.
 SHARD_ROWS = 4_000
@@ -228,6 +228,7 @@ def _cut(batch: pa.RecordBatch, with_text: bool) -> pa.RecordBatch:
 def dedup_passages(docs: DataFrame, *, length: int = 50, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256[, kept]) of each row."""
     docs = anchors.with_row(two_columns(docs, id_col, text_col))
-    spans = materialize(repeated_spans(docs, length=length), "spans")
+    with scratch():
+        spans = materialize(repeated_spans(docs, length=length), "spans", stays=True)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept string" * with_text
     return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text), schema)

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import anchors, textscan
-from sharecube.llm.common import materialize, two_columns
+from sharecube.llm.common import materialize, scratch, two_columns
 
 #: Suffixes that a range holds, about.
 RANGE_ROWS = 20_000
@@ -150,6 +150,7 @@ def dedup_substrings(docs: DataFrame, *, length: int = 200, id_col: str = "doc_i
     ``kept`` is the remaining bytes as text, without what is left of characters that were cut through.
     """
     docs = anchors.with_row(two_columns(docs, id_col, text_col, keep_columns))
-    spans = materialize(repeated_spans(docs, length=length), "spans")
+    with scratch():
+        spans = materialize(repeated_spans(docs, length=length), "spans", stays=True)
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text + "".join(f", `{c}` string" for c in keep_columns)
     return anchors.remove(docs, spans, lambda batch: _cut(batch, with_text, keep_columns), schema, keep_columns)
