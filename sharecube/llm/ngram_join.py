@@ -213,6 +213,19 @@ def _most_difference(x: Column, y: Column, percent: int) -> Column:
     return F.floor((x + y) * (100 - percent) / (100 + percent))
 
 
+def _with_long(lists: DataFrame) -> DataFrame:
+    """The lists with ``long``: in how many lists of more than SHORT members the node is, in that group."""
+    long = lists.groupBy("node", "shift").agg(F.count_if(F.col("members") > SHORT).alias("long"))
+    long = long.select(F.col("node").alias("of"), F.col("shift").alias("at"), "long")
+    return lists.join(long, (F.col("node") == F.col("of")) & (F.col("shift") == F.col("at"))).drop("of", "at")
+
+
+def _needed(percent: int) -> Column:
+    """Whether a member of a long list may have a link that shows in no short list."""
+    top = F.when(F.col("shift") == 1, F.floor(F.col("size") * 100 / percent)).otherwise(F.col("size"))
+    return (F.col("members") > SHORT) & (F.col("long") >= F.greatest(F.lit(1), F.col("sure") - _most_difference(F.col("size"), top, percent)))
+
+
 def _pairs_in_lists(lists: DataFrame, light: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of different parts that have enough keys in common to link.
 
@@ -222,8 +235,7 @@ def _pairs_in_lists(lists: DataFrame, light: DataFrame, percent: int) -> DataFra
     is compared with others only if it has as many long lists as keys in common are sure: else its partners show in
     short lists.
     """
-    long = lists.groupBy("node", "shift").agg(F.count_if(F.col("members") > SHORT).alias("long"))
-    rows = materialize(lists.join(long.select(F.col("node").alias("of"), F.col("shift").alias("at"), "long"), (F.col("node") == F.col("of")) & (F.col("shift") == F.col("at"))).drop("of", "at"), "counted")
+    rows = materialize(_with_long(lists), "counted")
     twin = [F.col(c) if c == "key" else F.col(c).alias(f"{c}2") for c in rows.columns]
     roles = F.expr(f"((role & {LOOKED_UP}) <> 0 and (role2 & {INDEXED}) <> 0) or ((role2 & {LOOKED_UP}) <> 0 and (role & {INDEXED}) <> 0)")
     apart = (F.col("part") != F.col("part2")) & (F.col("node") < F.col("node2")) & roles & (F.col("shift") + F.col("shift2") >= 1) & _sizes_fit(F.col("size"), F.col("size2"), percent)
@@ -232,9 +244,7 @@ def _pairs_in_lists(lists: DataFrame, light: DataFrame, percent: int) -> DataFra
     both = short.join(short.select(*twin), "key").where(apart)
     counted = both.groupBy(F.col("node").alias("a"), F.col("node2").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.max(certain - F.least("long", "long2")).alias("least"))
     few = counted.where("n >= least").select("a", "b")
-    top = F.when(F.col("shift") == 1, F.floor(F.col("size") * 100 / percent)).otherwise(F.col("size"))
-    needed = F.col("long") >= F.greatest(F.lit(1), F.col("sure") - _most_difference(F.col("size"), top, percent))
-    hot = rows.where((F.col("members") > SHORT) & needed).join(light.drop("fine", "size"), "node")
+    hot = rows.where(_needed(percent)).join(light.drop("fine", "size"), "node")
     hot = materialize(hot, "hot")
     other = hot.select(*[F.col(c) if c == "key" else F.col(c).alias(f"{c}2") for c in hot.columns])
     many = hot.join(other, (hot["key"] == other["key"]) & apart & (F.greatest(F.lit(1), certain) <= F.least("long", "long2")) & _can_link(percent))
@@ -347,9 +357,8 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
         here = placed.drop("alone").join(by_key, "key")
         opened = None
         if turn < rounds:  # only to make components early: what is not compared here can wait
-            led = here.where((F.col("part") != F.col("lead.part")) & _sizes_fit(F.col("size"), F.col("lead.size"), percent))
-            if turn:
-                led = led.where(F.col("members") > SHORT)
+            led = _with_long(here).where(_needed(percent)) if turn else here
+            led = led.where((F.col("part") != F.col("lead.part")) & _sizes_fit(F.col("size"), F.col("lead.size"), percent))
             pairs = led.groupBy(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.min("size").alias("size"))
             if not turn:
                 pairs = pairs.where((F.col("n") >= 3) | (F.col("size") < 64))
