@@ -133,8 +133,10 @@ def train(labelled: DataFrame, *, sample_per_language: int = 500, buckets: int =
         return None
     # of each language the texts of the least hashes, each text once however often it is there
     hashed = labelled.withColumn("h", F.xxhash64("text", F.lit(11)))
-    place = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
-    drawn = hashed.select("lang", "h").distinct().withColumn("place", place).where(F.col("place") <= sample_per_language).select("lang", "h")
+    drawn = hashed.select("lang", "h").distinct()
+    for group in (("lang", F.pmod("h", F.lit(16))), ("lang",)):  # in parts first, so that a language is not one task's
+        place = F.row_number().over(Window.partitionBy(*group).orderBy("h"))
+        drawn = drawn.withColumn("place", place).where(F.col("place") <= sample_per_language).select("lang", "h")
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in textscan.slices(batches):
