@@ -7,6 +7,8 @@ key of a range partition. Two documents begin with the same token with a chance
 large the corpus, so copies and near copies share a shard; the README has measured recall. A task cuts its range into shards of ``shard_bytes`` of ids, so that memory is bounded whatever falls into a range, and
 a group of copies larger than a shard fills several.
 
+Only ids go to the shards, which count terms again: term lists beside them would double what is shuffled.
+
 A shard keeps an inverted index with impacts, of idf and mean length of the whole corpus. A window begins with a seed
 document; the index ranks the unused documents by BM25 of all the seed's tokens, and the best fill the window. A
 document that does not fit is cut, and its rest seeds the next window; when no neighbour is left, the next unused
@@ -172,12 +174,11 @@ class Packer:
         self.sequence = number << 40
         self.held: list[tuple[int | None, int, np.ndarray, int]] = []  # pieces of the window that is not full
 
-    def add(self, doc_ids: list[int | None], parts: list[np.ndarray], terms: list[np.ndarray], tfs: list[np.ndarray]) -> pa.RecordBatch:
+    def add(self, doc_ids: list[int | None], parts: list[np.ndarray]) -> pa.RecordBatch:
         """Order a shard's documents by retrieval and emit the windows that they fill."""
         size = np.array([len(x) for x in parts], np.int64)
         filled = sum(len(x[2]) for x in self.held)
-        doc = np.repeat(np.arange(len(parts)), [len(x) for x in terms])
-        index = Bm25(size, doc, np.concatenate(terms).astype(np.int64), np.concatenate(tfs).astype(np.int64), self.idf, self.mean)
+        index = Bm25(size, *term_counts(np.concatenate(parts), np.concatenate([[0], np.cumsum(size)])), self.idf, self.mean)
         final = np.array([self.final_id], np.uint32)
         order = order_by_retrieval(index, size + 1, self.window, filled)
         stream = [*self.held, *((doc_ids[i], 0, np.concatenate([parts[i], final]), len(parts[i]) + 1) for i in order)]
@@ -236,7 +237,7 @@ def pack_documents(
         for batch in textscan.slices(batches):
             ids, offset = coder.encode(*textscan.utf8(batch.column("text")))
             ids, offset = np.asarray(ids, np.uint32), np.asarray(offset, np.int64)
-            doc, term, tf = term_counts(ids, offset)
+            doc, term, _ = term_counts(ids, offset)
             first = np.searchsorted(doc, np.arange(batch.num_rows + 1))
             size = 1 << int(term.max(initial=0)).bit_length()
             some = np.flatnonzero(np.diff(first))
@@ -247,11 +248,11 @@ def pack_documents(
             # a number of its own for each row, so that equal rows can be told apart by the range partition
             tie = textscan.mix((np.uint64(number) << np.uint64(40)) + np.arange(seen, seen + batch.num_rows, dtype=np.uint64))
             seen += batch.num_rows
-            pieces = [[narrow(x[b:e]) for b, e in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)] for x, at in ((ids, offset), (term, first), (tf, first))]
+            pieces = [[narrow(x[b:e]) for b, e in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)] for x, at in ((ids, offset), (term, first))]
             columns = [batch.column("doc_id"), pa.array(tie.view(np.int64)), pa.array(np.diff(offset)), pa.array(np.diff(first)), *[pa.array(x, pa.binary()) for x in pieces], *[pa.array(x) for x in marks]]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "tie", "n_ids", "n_terms", "ids", "terms", "tf", *names])
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "tie", "n_ids", "n_terms", "ids", "terms", *names])
 
-    schema_of_tokens = "doc_id long, tie long, n_ids long, n_terms long, ids binary, terms binary, tf binary, " + ", ".join(f"{x} int" for x in names)
+    schema_of_tokens = "doc_id long, tie long, n_ids long, n_terms long, ids binary, terms binary, " + ", ".join(f"{x} int" for x in names)
     tokens = materialize(docs.mapInArrow(tokenize, schema_of_tokens), "tokens")
 
     def statistics(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -277,18 +278,16 @@ def pack_documents(
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         packer = Packer(window, final_id, sent.value, total / n, TaskContext.get().partitionId(), with_ids)
-        held: tuple[list, list, list, list] = ([], [], [], [])
+        held: tuple[list, list] = ([], [])
         size = 0
         for batch in batches:
-            counts = zip(batch.column("n_ids").to_pylist(), batch.column("n_terms").to_pylist(), strict=True)
-            for doc, (m, t), *raws in zip(batch.column("doc_id").to_pylist(), counts, *(batch.column(c) for c in ("ids", "terms", "tf")), strict=True):
-                parts = [wide(raw.as_buffer(), k).astype(np.uint32) for raw, k in zip(raws, (m, t, t), strict=True)]  # copies, that let go of the batch
-                for x, y in zip(held, (doc, *parts), strict=True):
-                    x.append(y)
+            for doc, m, raw in zip(batch.column("doc_id").to_pylist(), batch.column("n_ids").to_pylist(), batch.column("ids"), strict=True):
+                held[0].append(doc)
+                held[1].append(wide(raw.as_buffer(), m).astype(np.uint32))  # a copy, that lets go of the batch
                 size += 4 * m + 4
                 if size >= shard_bytes:
                     yield packer.add(*held)
-                    held, size = ([], [], [], []), 0
+                    held, size = ([], []), 0
         if held[0]:
             yield packer.add(*held)
         if packer.held:
@@ -296,4 +295,4 @@ def pack_documents(
 
     ranges = max(1, -(-4 * (total + n) // (SHARDS_IN_RANGE * shard_bytes)))
     dealt = tokens.repartitionByRange(ranges, *names, "tie").sortWithinPartitions(*names, "tie")
-    return dealt.select("doc_id", "n_ids", "n_terms", "ids", "terms", "tf").mapInArrow(pack, schema)
+    return dealt.select("doc_id", "n_ids", "ids").mapInArrow(pack, schema)
