@@ -35,7 +35,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sharecube.llm import bloom, components, textscan
-from sharecube.llm.common import materialize, release, two_columns
+from sharecube.llm.common import materialize, release, small_batches, two_columns
 
 INDEXED, LOOKED_UP = 1, 2
 #: One in so many segments has one-deletion neighbourhoods, and one at least.
@@ -267,7 +267,12 @@ def link_documents(docs: DataFrame, *, n: int = 5, percent: int = 80, rounds: in
     row is a hash of the id and the text's hash; root tells components apart where ids are null or repeat, and is
     null for a text without shingles.
     """
-    docs = two_columns(docs, id_col, text_col).withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
+    with small_batches(docs.sparkSession):
+        return _linked(two_columns(docs, id_col, text_col), n, percent, rounds, with_root)
+
+
+def _linked(docs: DataFrame, n: int, percent: int, rounds: int, with_root: bool) -> DataFrame:
+    docs = docs.withColumn("row", F.xxhash64("doc_id", F.xxhash64("text")))
     context = docs.sparkSession.sparkContext
     salt = 0
     while True:  # a number of 64 bits stands for a set; where two sets share one, other numbers are drawn
